@@ -56,11 +56,11 @@ def _count(text: Column, pattern: str) -> Column:
 
 def line_passes(line: Column, r: LineRules = LineRules()) -> Column:
     """Whether a line stays; a line without a word does."""
-    words = _n_words(line)
-    symbols = F.length(line) - F.length(F.translate(line, "#*$%&|<>", ""))
-    sentence = line.rlike(ENDS_SENTENCE) | ((words >= r.open_words) & line.rlike(HAS_SENTENCE_END))
+    words, symbols = _n_words(line), _count(line, SYMBOL)
+    sentence = line.rlike(ENDS_SENTENCE) | (line.rlike(HAS_SENTENCE_END) & (words >= r.open_words))
     shouted = ~line.rlike(LOWER) & (_count(line, UPPER) >= r.shout_letters)
-    good = sentence & (100 * symbols <= r.symbol_percent * words) & ~shouted & ~line.rlike(NAVIGATION) & ~line.rlike(BOILERPLATE)
+    plain = ~line.rlike(SYMBOL) | (100 * symbols <= r.symbol_percent * words)
+    good = sentence & plain & ~shouted & ~line.rlike(NAVIGATION) & ~line.rlike(BOILERPLATE)
     return good | ~line.rlike(WORD)
 
 
@@ -90,21 +90,22 @@ def _measured(df: DataFrame, text_col: str, r: LineRules) -> DataFrame:
     df = df.withColumns({"_lq_text": text, "_lq_words": F.regexp_extract_all(text, F.lit(WORD), F.lit(0)), "_lq_lines": F.split(text, "\n")})
     words, lines = F.col("_lq_words"), F.col("_lq_lines")
     windows = F.when(F.size(words) > w, F.transform(F.sequence(F.lit(1), F.size(words) - (w - 1)), lambda i: F.xxhash64(F.slice(words, i, F.lit(w))))).otherwise(F.array().cast("array<bigint>"))
-    df = df.withColumns({"_lq_windows": windows, "_lq_full": F.filter(lines, lambda x: x.rlike(WORD)), "_lq_stay": F.filter(lines, lambda x: line_passes(x, r))})
-    full, stay = F.col("_lq_full"), F.col("_lq_stay")
+    df = df.withColumns({"_lq_windows": windows, "_lq_full": F.filter(lines, lambda x: x.rlike(WORD)), "_lq_judged": F.transform(lines, lambda x: F.struct(x.alias("line"), line_passes(x, r).alias("stays")))})
+    full, judged = F.col("_lq_full"), F.col("_lq_judged")
+    chosen = lambda stays: F.transform(F.filter(judged, lambda x: x["stays"] == stays), lambda x: x["line"])
     df = df.withColumns(
         {
             "_lq_n_words": F.size(words).cast("long"),
-            "_lq_word_chars": F.length(F.regexp_replace("_lq_text", r"[\x20\x09-\x0D]+", "")).cast("long"),
-            "_lq_n_symbols": (F.length("_lq_text") - F.length(F.translate("_lq_text", "#*$%&|<>", ""))).cast("long"),
+            "_lq_word_chars": F.length(F.array_join(words, "")).cast("long"),
+            "_lq_n_symbols": _count(F.col("_lq_text"), SYMBOL).cast("long"),
             "_lq_n_dup_lines": (F.size(full) - F.size(F.array_distinct(full))).cast("long"),
             "_lq_n_repeat_words": repeated_words(words, F.col("_lq_windows"), w),
-            "_lq_cleaned": F.array_join(stay, "\n"),
+            "_lq_cleaned": F.array_join(chosen(True), "\n"),
             "_lq_n_lines": F.size(lines).cast("long"),
-            "_lq_lines_removed": (F.size(lines) - F.size(stay)).cast("long"),
+            "_lq_lines_removed": F.size(F.filter(judged, lambda x: ~x["stays"])).cast("long"),
+            "_lq_words_left": (F.size(words) - _n_words(F.array_join(chosen(False), "\n"))).cast("long"),
         }
     )
-    df = df.withColumn("_lq_words_left", _n_words(F.col("_lq_cleaned")).cast("long"))
     n, left = F.col("_lq_n_words"), F.col("_lq_words_left")
     df = df.withColumn("_lq_base_failed", (n < r.min_words) | (100 * F.col("_lq_n_repeat_words") > r.repeat_percent * n))
     return df.withColumn("_lq_kept", ~F.col("_lq_base_failed") & (100 * (n - left) <= r.lost_percent * n) & (left >= r.min_words))
