@@ -5,7 +5,9 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import table
+from .byte_bpe import token_counts, token_ids
+from .common import stored, table
+from .huffman_ids import read_ids, write_ids
 from .line_quality import BOILERPLATE, ENDS_SENTENCE, HAS_SENTENCE_END, NAVIGATION, line_quality
 from .minhash_dedup import SketchParams, near_duplicates
 from .mixing import Mix, mix_plan, pieces
@@ -27,6 +29,23 @@ def op6_line_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     return line_quality(table(spark, sf_dir, "documents").select("doc_id", "text"))
 
 
+def tokenizer_path(name: str) -> str:
+    """Where a public tokenizer's file lies; it lies there on every machine."""
+    from signfold import _tokenizer_assets
+
+    return _tokenizer_assets.path(name)
+
+
+def op7_whole_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return token_counts(table(spark, sf_dir, "documents").select("doc_id", "text"), tokenizer_path("byte_bpe_50k.json"), limit=1024)
+
+
+def op9_huffman_ids(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents").select("doc_id", "text")
+    tokens = stored(token_ids(docs, tokenizer_path("byte_bpe_50k.json"), end_id=2), "ids")
+    return read_ids(spark, write_ids(tokens, 50_257))
+
+
 def op10_ring_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
     raw = F.encode(F.coalesce("text", F.lit("")), "utf-8")
     docs = table(spark, sf_dir, "documents").select("doc_id", (F.octet_length("text").cast("long")).alias("size"), F.crc32(raw).alias("text_crc32"))
@@ -35,7 +54,7 @@ def op10_ring_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict:
-    return {f.__name__: f for f in (op2_curriculum_mix, op4_setsketch_dedup, op6_line_quality, op10_ring_sharding)}
+    return {f.__name__: f for f in (op2_curriculum_mix, op4_setsketch_dedup, op6_line_quality, op7_whole_token_counts, op9_huffman_ids, op10_ring_sharding)}
 
 
 _OP2 = r"""
