@@ -7,11 +7,13 @@ from pyspark.sql import functions as F
 
 from .byte_bpe import token_counts, token_ids
 from .common import stored, table
+from .compress_quality import Fit, fit_quality, quality_scores
 from .huffman_ids import read_ids, write_ids
 from .line_quality import BOILERPLATE, ENDS_SENTENCE, HAS_SENTENCE_END, NAVIGATION, line_quality
 from .minhash_dedup import SketchParams, near_duplicates
 from .mixing import Mix, mix_plan, pieces
 from .ring_sharding import Ring, sharded
+from .warc import Archive, read_warc, with_revisits, write_warc
 
 
 def op2_curriculum_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -25,6 +27,11 @@ def op4_setsketch_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_duplicates(docs, SketchParams(shingle=4, percent=80)).withColumnRenamed("id", "doc_id")
 
 
+def op5_compression_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents").select("doc_id", "text")
+    return quality_scores(docs, fit_quality(docs, table(spark, sf_dir, "labels").select("doc_id", "quality"), Fit()))
+
+
 def op6_line_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     return line_quality(table(spark, sf_dir, "documents").select("doc_id", "text"))
 
@@ -40,6 +47,12 @@ def op7_whole_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return token_counts(table(spark, sf_dir, "documents").select("doc_id", "text"), tokenizer_path("byte_bpe_50k.json"), limit=1024)
 
 
+def op8_dictionary_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
+    archive = Archive(least_revisit=0)
+    files = write_warc(with_revisits(table(spark, sf_dir, "pages").select("page_id", "url", "html"), archive), a=archive)
+    return read_warc(spark, files).withColumnRenamed("id", "page_id")
+
+
 def op9_huffman_ids(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents").select("doc_id", "text")
     tokens = stored(token_ids(docs, tokenizer_path("byte_bpe_50k.json"), end_id=2), "ids")
@@ -54,7 +67,7 @@ def op10_ring_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict:
-    return {f.__name__: f for f in (op2_curriculum_mix, op4_setsketch_dedup, op6_line_quality, op7_whole_token_counts, op9_huffman_ids, op10_ring_sharding)}
+    return {f.__name__: f for f in (op2_curriculum_mix, op4_setsketch_dedup, op5_compression_quality, op6_line_quality, op7_whole_token_counts, op8_dictionary_warc, op9_huffman_ids, op10_ring_sharding)}
 
 
 _OP2 = r"""
@@ -98,6 +111,17 @@ def _times() -> str:
         said += "END "
     return said
 
+_OP8 = r"""
+WITH hashed AS (SELECT page_id, coalesce(html, '') AS html, sha1(coalesce(html, '')) AS h FROM pages),
+digests AS (
+  SELECT page_id, octet_length(encode(html))::BIGINT AS payload_bytes, h, max(page_id) OVER (PARTITION BY h) AS top,
+         list_aggregate(list_transform(range(0, 32), lambda k: 'ABCDEFGHIJKLMNOPQRSTUVWXYZ234567'[
+           (((('0x' || substr(h, (1 + 5 * (k // 4))::BIGINT, 5))::BIGINT) >> (15 - 5 * (k % 4))) & 31) + 1]), 'string_agg', '') AS payload_digest FROM hashed)
+SELECT page_id, payload_bytes, payload_digest, CASE WHEN top > page_id THEN 'revisit' ELSE 'response' END AS record_type,
+       CASE WHEN top > page_id THEN top END AS refers_to
+FROM digests
+"""
+
 _OP6 = r"""
 WITH base AS (
   SELECT doc_id, coalesce(text, '') AS text, regexp_extract_all(coalesce(text, ''), '[^\x20\x09-\x0D]+') AS w,
@@ -134,4 +158,4 @@ def oracle_sql() -> dict[str, str]:
     op6 = _OP6
     for k, v in quoted.items():
         op6 = op6.replace(k, v)
-    return {"op2_curriculum_mix": _OP2.replace("@TIMES@", _times()), "op6_line_quality": op6}
+    return {"op2_curriculum_mix": _OP2.replace("@TIMES@", _times()), "op6_line_quality": op6, "op8_dictionary_warc": _OP8}
