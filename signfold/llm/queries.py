@@ -8,6 +8,7 @@ from pyspark.sql import functions as F
 from .byte_bpe import token_counts, token_ids
 from .common import stored, table
 from .compress_quality import Fit, fit_quality, quality_scores
+from .embedding_dedup import RangeJoin, near_embeddings
 from .huffman_ids import read_ids, write_ids
 from .line_quality import BOILERPLATE, ENDS_SENTENCE, HAS_SENTENCE_END, NAVIGATION, line_quality
 from .minhash_dedup import SketchParams, near_duplicates
@@ -16,6 +17,10 @@ from .ring_sharding import Ring, sharded
 from .warc import Archive, read_warc, with_revisits, write_warc
 
 
+def op1_pivot_range_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return near_embeddings(table(spark, sf_dir, "embeddings").select("vec_id", "embedding", "label"), RangeJoin(cosine=0.93))
+
+
 def op2_curriculum_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
     plan = mix_plan(table(spark, sf_dir, "documents").select("doc_id", "text", "source"), Mix())
     first = F.get("passes", F.lit(0))["position"]
@@ -67,7 +72,7 @@ def op10_ring_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict:
-    return {f.__name__: f for f in (op2_curriculum_mix, op4_setsketch_dedup, op5_compression_quality, op6_line_quality, op7_whole_token_counts, op8_dictionary_warc, op9_huffman_ids, op10_ring_sharding)}
+    return {f.__name__: f for f in (op1_pivot_range_join, op2_curriculum_mix, op4_setsketch_dedup, op5_compression_quality, op6_line_quality, op7_whole_token_counts, op8_dictionary_warc, op9_huffman_ids, op10_ring_sharding)}
 
 
 _OP2 = r"""
