@@ -6,8 +6,10 @@
 2. Documents with the same fingerprint are one class; its least id stands for it.
 3. Registers are banded; classes that agree in all registers of a band meet in a bucket.
 4. In a bucket, all members are tested against one pivot, not against each other. Buckets whose
-   members are then still in several components are tested again with another pivot, and at last
-   all pairs across components in a bucket are tested: pairs within a component change nothing.
+   members are then still in several components are tested again with their most linked member,
+   and at last all pairs across components in a bucket are tested: pairs within a component change
+   nothing. In a crowded bucket this is done in blocks of bounded size, where one product of matrices
+   counts what the sets share, and only pairs that may link leave the block.
 5. A test first asks the registers: the likelihood of the counts of lower, equal and higher registers
    is maximised over the similarity, and a pair goes on unless the threshold is far less likely
    than the maximum. What goes on is confirmed on the full shingle sets.
@@ -23,7 +25,7 @@ from functools import reduce
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from .common import stored
@@ -37,7 +39,10 @@ _U64 = np.uint64
 class SketchParams:
     """shingle: words of one. bands * rows registers. base, rate: spacing and scale of registers.
     percent: least similarity in percent. log_odds: a pair is dropped by its registers only if the
-    threshold is less likely than the best similarity by that many nats."""
+    threshold is less likely than the best similarity by that many nats. marks: most registers, as
+    marks of four bits, in which the members of a bucket may differ to be paired; a pair at the least
+    similarity differs in 24 of 128 on average, with a deviation of 4.4. crowd: a bucket with more
+    members is searched in blocks. block: members of a block."""
 
     shingle: int = 5
     percent: int = 80
@@ -46,7 +51,10 @@ class SketchParams:
     base: float = 1.001
     rate: float = 20.0
     limit: int = 65534
-    log_odds: float = 25.0
+    log_odds: float = 16.0
+    marks: int = 54
+    crowd: int = 48
+    block: int = 1024
     seed: int = 20240501
 
     @property
@@ -107,6 +115,22 @@ class Registers:
         return np.clip(np.floor(1 - np.log(least) / math.log(self.p.base)), 0, self.p.limit + 1).astype("<u2")
 
 
+def _marks(regs: np.ndarray) -> np.ndarray:
+    nibbles = _mixed(regs.astype(_U64)) & _U64(15)
+    nibbles = np.concatenate([nibbles, np.zeros(-len(nibbles) % 16, _U64)]).reshape(-1, 16)
+    return np.bitwise_or.reduce(nibbles << (_U64(4) * np.arange(16, dtype=_U64)), axis=1).view(np.int64)
+
+
+def _marks_differ(a: Column, b: Column, p: SketchParams) -> Column:
+    def one(k: int) -> Column:
+        x = F.get(a, F.lit(k)).bitwiseXOR(F.get(b, F.lit(k)))
+        x = x.bitwiseOR(F.shiftrightunsigned(x, 1))
+        x = x.bitwiseOR(F.shiftrightunsigned(x, 2))
+        return F.bit_count(x.bitwiseAND(F.lit(0x1111111111111111)))
+
+    return reduce(lambda x, y: x + y, [one(k) for k in range(-(-p.m // 16))])
+
+
 def similarity_likelihood(regs_a: np.ndarray, regs_b: np.ndarray, n_a: np.ndarray, n_b: np.ndarray, base: float):
     """(best similarity, log likelihood at it, function of a similarity) for pairs of register rows.
 
@@ -136,21 +160,24 @@ def similarity_likelihood(regs_a: np.ndarray, regs_b: np.ndarray, n_a: np.ndarra
 
 
 def sketched(docs: DataFrame, p: SketchParams, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """(id, n_shingles, set_key binary, regs binary) of each row."""
+    """(id, n_shingles, set_key binary, regs binary, marks array<long>) of each row; a mark is four
+    bits of a register, sixteen to a long."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         hashes, registers = _WordHash(), Registers(p)
         for batch in batches:
-            sizes, keys, regs = [], [], []
+            sizes, keys, regs, marks = [], [], [], []
             for text in batch.column(1):
                 s = shingle_set(text.as_py(), p.shingle, hashes)
                 sizes.append(len(s))
                 keys.append(xxhash.xxh3_128_digest(s.tobytes()) if len(s) else None)
-                regs.append(registers.of(s).tobytes() if len(s) else None)
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(sizes, pa.int64()), pa.array(keys, pa.binary()), pa.array(regs, pa.binary())], ["id", "n_shingles", "set_key", "regs"])
+                r = registers.of(s) if len(s) else None
+                regs.append(None if r is None else r.tobytes())
+                marks.append(None if r is None else _marks(r))
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(sizes, pa.int64()), pa.array(keys, pa.binary()), pa.array(regs, pa.binary()), pa.array(marks, pa.list_(pa.int64()))], ["id", "n_shingles", "set_key", "regs", "marks"])
 
     rows = docs.select(F.col(f"`{id_col}`").cast("long").alias("id"), F.col(f"`{text_col}`").alias("text"))
-    return rows.mapInArrow(run, "id long, n_shingles long, set_key binary, regs binary")
+    return rows.mapInArrow(run, "id long, n_shingles long, set_key binary, regs binary, marks array<long>")
 
 
 def shingle_sets(docs: DataFrame, p: SketchParams, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -223,20 +250,81 @@ class _Search:
         self.links = links if self.links is None else self.links.union(links)
 
     def split_buckets(self) -> DataFrame:
-        """Members of buckets that hold several components: (bucket, rep, component, low, high)."""
+        """Members of buckets that hold several components: (bucket, rep, component, degree)."""
         found = components(self.links)
-        named = self.members.select("bucket", "rep").join(found.withColumnRenamed("node", "rep"), "rep", "left").withColumn("component", F.coalesce("component", "rep"))
-        mixed = named.groupBy("bucket").agg(F.min("component").alias("least"), F.max("component").alias("most"), F.max(F.struct("rep", "component")).alias("top")).where("least < most")
-        return stored(named.join(mixed.select("bucket", "top"), "bucket"), "mixed")
+        ends = self.links.select("a").union(self.links.select("b")).groupBy(F.col("a").alias("rep")).agg(F.count("*").alias("degree"))
+        named = self.members.select("bucket", "rep").join(found.withColumnRenamed("node", "rep"), "rep", "left").join(ends, "rep", "left")
+        named = named.select("bucket", "rep", F.coalesce("component", "rep").alias("component"), F.coalesce("degree", F.lit(0)).alias("degree"))
+        mixed = named.groupBy("bucket").agg(F.min("component").alias("least"), F.max("component").alias("most"), F.count("*").alias("members"), F.max(F.struct("degree", "rep", "component")).alias("top")).where("least < most")
+        return stored(named.join(mixed.select("bucket", "top", "members"), "bucket"), "mixed")
+
+    def crowded_pairs(self, crowds: DataFrame) -> DataFrame:
+        """Pairs across components in crowded buckets that may link, one for two components and block.
+
+        The members outside the component with the bucket's most linked member, in blocks, meet all
+        members, in blocks. What they share is counted on 31 bits of each hash; three that fall
+        together are allowed for, and the pair is confirmed later on the full sets.
+        """
+        p = self.p
+        sets = self.sets.select("rep", F.transform("shingles", lambda x: x.bitwiseAND(F.lit(2**31 - 1)).cast("int")).alias("shingles"))
+        part = F.floor(F.col("members") / p.block).cast("int") + 1
+        dealt = crowds.withColumns({"parts": part, "part": F.pmod(F.xxhash64("rep"), part).cast("int"), "odd": F.col("component") != F.col("top.component")})
+        every = F.sequence(F.lit(0), F.col("parts") - 1)
+        left = dealt.where("odd").select("bucket", F.col("part").alias("i"), F.explode(every).alias("j"), F.lit(True).alias("is_left"), "rep", "component")
+        blocks = left.select("bucket", "i").distinct()
+        right = dealt.select("bucket", "part", "rep", "component").join(blocks, "bucket").select("bucket", "i", F.col("part").alias("j"), F.lit(False).alias("is_left"), "rep", "component")
+        rows = left.union(right).join(sets, "rep")
+        percent = p.percent
+
+        def meet(key: tuple, table: pa.Table) -> pa.Table:
+            is_left = table.column("is_left").to_numpy()
+            rep, component = table.column("rep").to_numpy(), table.column("component").to_numpy()
+            lists = table.column("shingles").combine_chunks()
+            sizes = lists.value_lengths().to_numpy().astype(np.int64)
+            words, inverse, counts = np.unique(lists.flatten().to_numpy(), return_inverse=True, return_counts=True)
+            row = np.repeat(np.arange(len(sizes)), sizes)
+            common = counts[inverse] > 1
+            number = np.cumsum(counts > 1) - 1
+            row, column = row[common], number[inverse[common]]
+            order = np.argsort(column, kind="stable")
+            row, column = row[order], column[order]
+            place = np.where(is_left, np.cumsum(is_left), np.cumsum(~is_left)) - 1
+            lefts, rights = np.flatnonzero(is_left), np.flatnonzero(~is_left)
+            both = np.zeros((len(lefts), len(rights)), np.float32)
+            width = 2048
+            for low in range(0, int(column[-1]) + 1 if len(column) else 0, width):
+                s, e = np.searchsorted(column, [low, low + width])
+                r, c = row[s:e], column[s:e] - low
+                a, b = np.zeros((len(lefts), width), np.float32), np.zeros((len(rights), width), np.float32)
+                a[place[r[is_left[r]]], c[is_left[r]]] = 1
+                b[place[r[~is_left[r]]], c[~is_left[r]]] = 1
+                both += a @ b.T
+            both += 3
+            total = sizes[lefts][:, None] + sizes[rights][None, :]
+            x, y = np.nonzero((100 * both >= percent * (total - both)) & (component[lefts][:, None] != component[rights][None, :]))
+            x, y = lefts[x], rights[y]
+            pairs = np.stack([np.minimum(component[x], component[y]), np.maximum(component[x], component[y])], axis=1)
+            sure = both[place[x], place[y]] - 3
+            order = np.argsort(-sure / (sizes[x] + sizes[y] - sure), kind="stable")  # the likeliest stands for its components
+            _, first = np.unique(pairs[order], axis=0, return_index=True)
+            certain = 100 * (sure - 3) >= percent * (sizes[x] + sizes[y] - sure + 3)
+            keep = np.union1d(order[first], np.flatnonzero(~certain))
+            x, y = rep[x[keep]], rep[y[keep]]
+            return pa.table({"a": np.minimum(x, y), "b": np.maximum(x, y)})
+
+        return rows.groupBy("bucket", "i", "j").applyInArrow(meet, "a long, b long")
 
     def run(self) -> DataFrame:
         pair = lambda x, y: [F.least(x, y).alias("a"), F.greatest(x, y).alias("b")]
         self.test(self.members.where("rep <> low").select(*pair("low", "rep")))
         mixed = self.split_buckets()
         self.test(mixed.where("component <> top.component").select(*pair(F.col("rep"), F.col("top.rep"))))
-        mixed = self.split_buckets().select("bucket", "rep", "component")
-        other = mixed.select("bucket", F.col("rep").alias("other"), F.col("component").alias("other_component"))
-        self.test(mixed.join(other, "bucket").where("rep < other and component <> other_component").select(F.col("rep").alias("a"), F.col("other").alias("b")))
+        mixed = self.split_buckets()
+        marked = mixed.where(F.col("members") <= self.p.crowd).join(self.classes.select("rep", "marks"), "rep").select("bucket", "rep", "component", "marks")
+        other = marked.select("bucket", *[F.col(c).alias(f"other_{c}") for c in ("rep", "component", "marks")])
+        meets = F.expr("rep < other_rep and component <> other_component") & (_marks_differ(F.col("marks"), F.col("other_marks"), self.p) <= self.p.marks)
+        self.test(marked.join(other, "bucket").where(meets).select(F.col("rep").alias("a"), F.col("other_rep").alias("b")))
+        self.test(self.crowded_pairs(mixed.where(F.col("members") > self.p.crowd)))
         return self.links
 
 
@@ -249,7 +337,7 @@ def near_duplicates(docs: DataFrame, params: SketchParams = SketchParams(), id_c
     """
     sk = stored(sketched(docs, params, id_col, text_col), "sketches")
     named = sk.where("n_shingles > 0 and id is not null")
-    classes = stored(named.groupBy("set_key").agg(F.min("id").alias("rep"), F.first("n_shingles").alias("n"), F.first("regs").alias("regs")), "classes")
+    classes = stored(named.groupBy("set_key").agg(F.min("id").alias("rep"), F.first("n_shingles").alias("n"), F.first("regs").alias("regs"), F.first("marks").alias("marks")), "classes")
     links = _Search(docs, classes, params, id_col, text_col).run()
     copies = named.join(classes.select("set_key", "rep"), "set_key").where("id <> rep").select(F.col("id").alias("a"), F.col("rep").alias("b"))
     found = components(reduce(DataFrame.union, [links, copies])).withColumnRenamed("node", "id")
