@@ -42,7 +42,8 @@ class SketchParams:
     threshold is less likely than the best similarity by that many nats. marks: most registers, as
     marks of four bits, in which the members of a bucket may differ to be paired; a pair at the least
     similarity differs in 24 of 128 on average, with a deviation of 4.4. crowd: a bucket with more
-    members is searched in blocks. block: members of a block."""
+    members is searched in blocks. block: members of a block. filter_bits: texts whose sets are
+    wanted are told by a map of 2**filter_bits bits (8 MB)."""
 
     shingle: int = 5
     percent: int = 80
@@ -55,6 +56,7 @@ class SketchParams:
     marks: int = 54
     crowd: int = 48
     block: int = 1024
+    filter_bits: int = 26
     seed: int = 20240501
 
     @property
@@ -213,6 +215,18 @@ def _plausible(p: SketchParams):
     return plausible
 
 
+def _marked_rows(docs: DataFrame, id_col: str, ids: DataFrame, bits: int) -> DataFrame:
+    """Rows of docs whose id may be among ids: all that are, and few others. Ids set bits of a map of
+    2**bits, which is broadcast, so the texts aren't shuffled."""
+    place = lambda c: F.pmod(F.xxhash64(c), F.lit(1 << bits)) + 1
+    maps = ids.groupBy(F.bitmap_bucket_number(place(F.col("rep"))).alias("_map")).agg(F.bitmap_construct_agg(F.bitmap_bit_position(place(F.col("rep")))).alias("_bits"))
+    at = F.bitmap_bit_position(place(F.col(f"`{id_col}`").cast("long")))
+    byte = F.conv(F.hex(F.substring("_bits", (F.col("_at") / 8).cast("int") + 1, F.lit(1))), 16, 10).cast("int")
+    rows = docs.withColumns({"_at": at, "_map": F.bitmap_bucket_number(place(F.col(f"`{id_col}`").cast("long")))})
+    bit = F.expr("pmod(_at, 8)").cast("int")
+    return rows.join(F.broadcast(maps), "_map").withColumn("_byte", byte).where(F.call_function("getbit", F.col("_byte"), bit) == 1).drop("_map", "_at", "_bits", "_byte")
+
+
 class _Search:
     """Finds the links between classes; every test that was made is remembered."""
 
@@ -225,7 +239,7 @@ class _Search:
         self.members = stored(bands.join(shared, "bucket"), "buckets")
         met = self.members.select("rep").distinct()
         self.classes = stored(classes.join(met, "rep", "left_semi"), "met")
-        wanted = docs.join(self.classes.select(F.col("rep").alias(id_col)).distinct(), id_col, "left_semi")
+        wanted = _marked_rows(docs, id_col, self.classes.select("rep"), p.filter_bits)
         # an id that stands for several texts has a row for each: a pair links if any two of them do
         self.sets = stored(shingle_sets(wanted, p, id_col, text_col).withColumnRenamed("id", "rep"), "sets")
         self.tested: DataFrame | None = None

@@ -13,10 +13,18 @@ from .huffman_ids import read_ids, write_ids
 from .line_quality import BOILERPLATE, ENDS_SENTENCE, HAS_SENTENCE_END, NAVIGATION, line_quality
 from .minhash_dedup import SketchParams, near_duplicates
 from .mixing import Mix, mix_plan, pieces
+from .piece_sampling import Sampling, sampled_pieces
 from .ring_sharding import Ring, sharded
 from .warc import Archive, read_warc, with_revisits, write_warc
 
 
+def tokenizer_path(name: str) -> str:
+    """Where a public tokenizer's file lies; it lies there on every machine."""
+    from signfold import _tokenizer_assets
+
+    return _tokenizer_assets.path(name)
+
+
 def op1_pivot_range_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_embeddings(table(spark, sf_dir, "embeddings").select("vec_id", "embedding", "label"), RangeJoin(cosine=0.93))
 
@@ -27,6 +35,11 @@ def op2_curriculum_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
     return plan.select(F.col("id").alias("doc_id"), "size", "source_size", "target", "taken", first.alias("position")).orderBy("position", "doc_id")
 
 
+def op3_gumbel_pieces(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents").select("doc_id", "text")
+    return sampled_pieces(docs, tokenizer_path("piece_bpe_32k.model"), Sampling(k=2))
+
+
 def op4_setsketch_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents").select("doc_id", "text")
     return near_duplicates(docs, SketchParams(shingle=4, percent=80)).withColumnRenamed("id", "doc_id")
@@ -41,13 +54,6 @@ def op6_line_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     return line_quality(table(spark, sf_dir, "documents").select("doc_id", "text"))
 
 
-def tokenizer_path(name: str) -> str:
-    """Where a public tokenizer's file lies; it lies there on every machine."""
-    from signfold import _tokenizer_assets
-
-    return _tokenizer_assets.path(name)
-
-
 def op7_whole_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return token_counts(table(spark, sf_dir, "documents").select("doc_id", "text"), tokenizer_path("byte_bpe_50k.json"), limit=1024)
 
@@ -72,7 +78,7 @@ def op10_ring_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict:
-    return {f.__name__: f for f in (op1_pivot_range_join, op2_curriculum_mix, op4_setsketch_dedup, op5_compression_quality, op6_line_quality, op7_whole_token_counts, op8_dictionary_warc, op9_huffman_ids, op10_ring_sharding)}
+    return {f.__name__: f for f in (op1_pivot_range_join, op2_curriculum_mix, op3_gumbel_pieces, op4_setsketch_dedup, op5_compression_quality, op6_line_quality, op7_whole_token_counts, op8_dictionary_warc, op9_huffman_ids, op10_ring_sharding)}
 
 
 _OP2 = r"""
