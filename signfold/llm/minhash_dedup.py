@@ -215,16 +215,16 @@ def _plausible(p: SketchParams):
     return plausible
 
 
-def _marked_rows(docs: DataFrame, id_col: str, ids: DataFrame, bits: int) -> DataFrame:
-    """Rows of docs whose id may be among ids: all that are, and few others. Ids set bits of a map of
-    2**bits, which is broadcast, so the texts aren't shuffled."""
+def _pointed_at(rows: DataFrame, id_col: str, ids: DataFrame, bits: int) -> DataFrame:
+    """rows with _nd_hit: whether the id may be among ids (column rep): true for all that are, and few
+    others. Ids set bits of a map of 2**bits, which is broadcast, so the rows aren't shuffled."""
     place = lambda c: F.pmod(F.xxhash64(c), F.lit(1 << bits)) + 1
-    maps = ids.groupBy(F.bitmap_bucket_number(place(F.col("rep"))).alias("_map")).agg(F.bitmap_construct_agg(F.bitmap_bit_position(place(F.col("rep")))).alias("_bits"))
-    at = F.bitmap_bit_position(place(F.col(f"`{id_col}`").cast("long")))
-    byte = F.conv(F.hex(F.substring("_bits", (F.col("_at") / 8).cast("int") + 1, F.lit(1))), 16, 10).cast("int")
-    rows = docs.withColumns({"_at": at, "_map": F.bitmap_bucket_number(place(F.col(f"`{id_col}`").cast("long")))})
-    bit = F.expr("pmod(_at, 8)").cast("int")
-    return rows.join(F.broadcast(maps), "_map").withColumn("_byte", byte).where(F.call_function("getbit", F.col("_byte"), bit) == 1).drop("_map", "_at", "_bits", "_byte")
+    maps = ids.groupBy(F.bitmap_bucket_number(place(F.col("rep"))).alias("_nd_map")).agg(F.bitmap_construct_agg(F.bitmap_bit_position(place(F.col("rep")))).alias("_nd_bits"))
+    own = place(F.col(f"`{id_col}`").cast("long"))
+    rows = rows.withColumns({"_nd_at": F.bitmap_bit_position(own), "_nd_map": F.bitmap_bucket_number(own)}).join(F.broadcast(maps), "_nd_map", "left")
+    byte = F.conv(F.hex(F.substring("_nd_bits", (F.col("_nd_at") / 8).cast("int") + 1, F.lit(1))), 16, 10).cast("int")
+    hit = F.call_function("getbit", byte, F.pmod("_nd_at", F.lit(8)).cast("int")) == 1
+    return rows.withColumn("_nd_hit", F.coalesce(hit, F.lit(False))).drop("_nd_map", "_nd_at", "_nd_bits")
 
 
 class _Search:
@@ -239,7 +239,7 @@ class _Search:
         self.members = stored(bands.join(shared, "bucket"), "buckets")
         met = self.members.select("rep").distinct()
         self.classes = stored(classes.join(met, "rep", "left_semi"), "met")
-        wanted = _marked_rows(docs, id_col, self.classes.select("rep"), p.filter_bits)
+        wanted = _pointed_at(docs.select(F.col(f"`{id_col}`"), F.col(f"`{text_col}`")), id_col, self.classes.select("rep"), p.filter_bits).where("_nd_hit")
         # an id that stands for several texts has a row for each: a pair links if any two of them do
         self.sets = stored(shingle_sets(wanted, p, id_col, text_col).withColumnRenamed("id", "rep"), "sets")
         self.tested: DataFrame | None = None
@@ -357,3 +357,20 @@ def near_duplicates(docs: DataFrame, params: SketchParams = SketchParams(), id_c
     found = components(reduce(DataFrame.union, [links, copies])).withColumnRenamed("node", "id")
     component = F.coalesce("component", "id")
     return sk.join(found, "id", "left").select("id", "n_shingles", component.alias("component_id"), F.coalesce(F.col("id") == component, F.lit(True)).alias("kept"))
+
+
+def without_near_duplicates(docs: DataFrame, params: SketchParams = SketchParams(), id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """The rows of docs that near_duplicates() keeps, all columns as they are: the least id of each group.
+    Rows with the same id are one document and stay or go together.
+
+    Ids that go set bits of a broadcast map of fixed size; only rows that it points at are joined, so
+    the other texts aren't shuffled.
+    """
+    found = near_duplicates(docs, params, id_col, text_col)
+    gone = stored(found.where("not kept").select(F.col("id").alias("rep")).distinct(), "gone")
+    names = docs.columns
+    rows = docs.select(F.col(f"`{id_col}`").cast("long").alias("_nd_id"), F.struct(*[F.col(f"`{c}`") for c in names]).alias("_nd_row"))
+    pointed = _pointed_at(rows, "_nd_id", gone, params.filter_bits)
+    suspects = pointed.where("_nd_hit").join(gone, F.col("_nd_id") == F.col("rep"), "left_anti")
+    kept = pointed.where("not _nd_hit").select("_nd_row").union(suspects.select("_nd_row"))
+    return kept.select(*[F.col("_nd_row")[c].alias(c) for c in names])
