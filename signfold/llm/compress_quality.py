@@ -148,10 +148,8 @@ def fit_quality(docs: DataFrame, labels: DataFrame, fit: Fit = Fit(), id_col: st
 
 def quality_scores(docs: DataFrame, model: Model, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """id, held_out, score and predicted of each row, over its whole text; null texts count as empty."""
-    known = docs.sparkSession.sparkContext.broadcast(model)  # two dictionaries and a few weights
-
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        m = known.value
+        m = model  # travels with the function: two dictionaries and a few weights
         compressors = Compressors(m) if m.good and m.bad else None
         for batch in batches:
             if compressors and batch.num_rows:
@@ -167,10 +165,8 @@ def quality_scores(docs: DataFrame, model: Model, id_col: str = "doc_id", text_c
 
 def keep_good(docs: DataFrame, model: Model, text_col: str = "text") -> DataFrame:
     """The rows of docs whose score reaches the threshold, columns as they are."""
-    known = docs.sparkSession.sparkContext.broadcast(model)
-
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        m = known.value
+        m = model  # travels with the function: two dictionaries and a few weights
         compressors = Compressors(m) if m.good and m.bad else None
         for batch in batches:
             if not batch.num_rows:

@@ -39,19 +39,24 @@ class Sampling:
     k: int = 2
     temperature: float = 1.0
     seed: int = 5
-    most_edges: int = 6_000_000
+    most_edges: int = 8_000_000
     batch_units: int = 150_000
 
 
-def _hash01(*keys: np.ndarray) -> np.ndarray:
-    """Uniform numbers inside (0, 1) from integers, by splitmix steps."""
+def _mixed(*keys: np.ndarray) -> np.ndarray:
+    """Integers to one hash each, by splitmix steps."""
     h = np.zeros(1, _U64)
     for k in keys:
-        h = (h ^ np.asarray(k).astype(_U64)) + _U64(0x9E3779B97F4A7C15)
+        h = (h ^ np.asarray(k).astype(_U64, copy=False)) + _U64(0x9E3779B97F4A7C15)
         h = (h ^ (h >> _U64(30))) * _U64(0xBF58476D1CE4E5B9)
         h = (h ^ (h >> _U64(27))) * _U64(0x94D049BB133111EB)
         h = h ^ (h >> _U64(31))
-    return ((h >> _U64(11)).astype(np.float64) + 0.5) * 2.0**-53
+    return h
+
+
+def _hash01(*keys: np.ndarray) -> np.ndarray:
+    """Uniform numbers inside (0, 1) from integers."""
+    return ((_mixed(*keys) >> _U64(11)).astype(np.float64) + 0.5) * 2.0**-53
 
 
 def gumbel_below(top: float, location: float, u: float) -> float:
@@ -82,12 +87,36 @@ class Pieces:
         self.unknown = sp.unk_id()
         self.byte_log = (min(v for _, v in self.log.values()) - 1.0 / temperature) if self.log else -1.0
         self.longest = max(map(len, self.log), default=1)
-        self.starts = {name[:k] for name in self.log for k in range(1, len(name) + 1)}
+        self._trie()
         self.size = n
         self.value = [self.names[i].replace(SPACE, " ").encode() if i in order else b"" for i in range(n)]
         for b, i in self.bytes.items():
             self.value[i] = bytes([b])
 
+    def _trie(self) -> None:
+        """Pieces as a table of steps (node, character) to node, sorted, and each node's piece."""
+        steps: dict[tuple[int, str], int] = {}
+        piece, weight = [-1], [0.0]
+        for name, (number, w) in self.log.items():
+            node = 0
+            for c in name:
+                if (node, c) not in steps:
+                    steps[node, c] = len(piece)
+                    piece.append(-1)
+                    weight.append(0.0)
+                node = steps[node, c]
+            piece[node], weight[node] = number, w
+        keys = np.array([(n << 21) | ord(c) for n, c in steps], np.int64)
+        order = np.argsort(keys)
+        self.step_keys, self.step_to = np.append(keys[order], np.int64(2**62)), np.append(np.array(list(steps.values()), np.int64)[order], 0)
+        self.node_piece, self.node_weight = np.array(piece, np.int64), np.array(weight)
+
+    def stepped(self, node: np.ndarray, char: np.ndarray) -> np.ndarray:
+        """The node after each step, 0 where there is none."""
+        key = (node << 21) | char
+        at = np.searchsorted(self.step_keys, key)
+        return np.where(self.step_keys[at] == key, self.step_to[at], 0)
+
     def spelled(self, char: str) -> list[int]:
         if self.bytes:
             return [self.bytes[b] for b in char.encode("utf-8", "surrogatepass")]
@@ -112,74 +141,105 @@ class Lattices:
 
     def reset(self) -> None:
         self.start: dict[str, int] = {}
-        self.first, self.total = array("q", [0, 0]), array("d", [0.0])  # edges of state s: first[s] to first[s + 1]
+        self.first = array("q", [0, 0])  # edges of state s: first[s] to first[s + 1]
         self.sum, self.next, self.id, self.log = array("d"), array("q"), array("q"), array("d")
 
-    def add(self, unit: str) -> int:
-        """The state in which a unit starts. States of a unit are numbered from its end, so that the mass
-        of what follows is known."""
-        p, n = self.pieces, len(unit)
-        look, starts, longest = p.log.get, p.starts, p.longest
-        state = [0] * (n + 1)
-        beta = [0.0] * (n + 1)
-        dead = -math.inf
-        for i in range(n - 1, -1, -1):
-            edges, j = [], i + 1
-            while j <= n and j - i <= longest:
-                said = unit[i:j]
-                if said not in starts:
-                    break
-                found = look(said)
-                if found is not None and beta[j] > dead:
-                    edges.append((found[0], state[j], found[1] + beta[j]))
-                j += 1
-            if unit[i] not in p.log:
-                spelled = p.spelled(unit[i])
-                edges.append((p.size + ord(unit[i]), state[i + 1], p.byte_log * len(spelled) + beta[i + 1]))
-            top = max(e[2] for e in edges)
-            mass = top + math.log(sum(math.exp(e[2] - top) for e in edges))
-            beta[i], s = mass, len(self.first) - 1
-            state[i], run = s, 0.0
-            for number, after, w in edges:
-                q = math.exp(w - mass)
-                run += q
-                self.sum.append(s + run)
-                self.next.append(after)
-                self.id.append(number)
-                self.log.append(w - mass)
-            self.sum[-1] = s + 1.0
-            self.first.append(len(self.sum))
-            self.total.append(mass)
-        self.start[unit] = state[0]
-        return state[0]
+    def add(self, names: list[str]) -> None:
+        """Builds the lattices of new units together.
+
+        A state is a place in a unit, numbered by how far the end is, so that edges lead to lower
+        numbers of the same build and the mass of what follows is known: it is summed for all units at
+        once, one distance after the other.
+        """
+        p = self.pieces
+        sizes = np.array([len(x) for x in names], np.int64)
+        chars = np.frombuffer("".join(names).encode("utf-32-le", "surrogatepass"), np.uint32).astype(np.int64)
+        left = np.repeat(np.cumsum(sizes), sizes) - np.arange(len(chars))  # characters to the unit's end
+        order = np.argsort(left, kind="stable")
+        base = len(self.first) - 1
+        number = np.empty(len(chars) + 1, np.int64)
+        number[order] = base + np.arange(len(chars))
+
+        at, node, found = np.arange(len(chars)), np.zeros(len(chars), np.int64), []
+        for k in range(p.longest):
+            fits = left[at] > k
+            at, node = at[fits], node[fits]
+            node = p.stepped(node, chars[at + k])
+            alive = node > 0
+            at, node = at[alive], node[alive]
+            ends = p.node_piece[node] >= 0
+            found.append((at[ends], np.full(int(ends.sum()), k + 1), p.node_piece[node[ends]], p.node_weight[node[ends]]))
+            if not len(at):
+                break
+        single = np.zeros(len(chars), bool)
+        single[found[0][0]] = True
+        odd = np.flatnonzero(~single)
+        width = 1 + (chars[odd] > 0x7F) + (chars[odd] > 0x7FF) + (chars[odd] > 0xFFFF) if p.bytes else np.ones(len(odd), np.int64)
+        found.append((odd, np.ones(len(odd), np.int64), p.size + chars[odd], p.byte_log * width))
+        start, length, piece, weight = (np.concatenate(c) for c in zip(*found, strict=True))
+        state = number[start]
+        by_state = np.argsort(state, kind="stable")
+        start, length, piece, weight, state = start[by_state], length[by_state], piece[by_state], weight[by_state], state[by_state]
+        after = np.where(left[start] == length, 0, number[np.minimum(start + length, len(chars))])
+
+        first = np.searchsorted(state, base + np.arange(len(chars) + 1))
+        mass = np.zeros(len(chars) + 1)  # by state, from base on; the end's is 0 and kept last
+        total = np.empty(len(state))
+        cuts = np.searchsorted(left[order], np.arange(1, int(left.max(initial=0)) + 2))
+        for low, high in zip(cuts[:-1].tolist(), cuts[1:].tolist(), strict=True):
+            if low == high:
+                continue
+            e0, e1 = first[low], first[high]
+            to = after[e0:e1]
+            w = weight[e0:e1] + mass[np.where(to == 0, len(chars), to - base)]
+            begin = first[low:high] - e0
+            top = np.maximum.reduceat(w, begin)
+            many = first[low + 1 : high + 1] - first[low:high]
+            m = top + np.log(np.add.reduceat(np.exp(w - np.repeat(top, many)), begin))
+            mass[low:high] = m
+            total[e0:e1] = w - np.repeat(m, many)
+        many = np.diff(first)
+        run = np.cumsum(np.exp(total))
+        run -= np.repeat(run[first[:-1]] - np.exp(total[first[:-1]]), many)
+        cumulated = np.minimum(run, 1.0)
+        cumulated[first[1:] - 1] = 1.0
+        for kept, new in ((self.sum, cumulated), (self.log, total)):
+            kept.frombytes(new.tobytes())
+        for kept, new in ((self.next, after), (self.id, piece), (self.first, first[1:] + self.first[-1])):
+            kept.frombytes(new.astype(np.int64).tobytes())
+        self.start.update(zip(names, number[np.cumsum(sizes) - sizes].tolist(), strict=True))
 
     def states(self, names: list[str]) -> np.ndarray:
+        """The state in which each unit starts."""
         get = self.start.get
         out = [get(x) for x in names]
         if None in out:
-            out = [self.start[x] if x in self.start else self.add(x) for x in names]
+            self.add(list(dict.fromkeys(x for x, s in zip(names, out, strict=True) if s is None)))
+            out = [get(x) for x in names]
         return np.array(out, np.int64)
 
     def arrays(self) -> None:
         """Views for the walk; no unit may be added while they live."""
-        self.a_first, self.a_total = np.frombuffer(self.first, np.int64), np.frombuffer(self.total, np.float64)
+        self.a_first = np.frombuffer(self.first, np.int64)
         self.a_sum, self.a_next = np.frombuffer(self.sum, np.float64), np.frombuffer(self.next, np.int64)
         self.a_id, self.a_log = np.frombuffer(self.id, np.int64), np.frombuffer(self.log, np.float64)
 
     def release(self) -> None:
-        self.a_first = self.a_total = self.a_sum = self.a_next = self.a_id = self.a_log = None
+        self.a_first = self.a_sum = self.a_next = self.a_id = self.a_log = None
 
 
-def walk(t: Lattices, state: np.ndarray, seed: np.ndarray, place: np.ndarray, draw: int) -> tuple[np.ndarray, np.ndarray]:
+def walk(t: Lattices, state: np.ndarray, seed: np.ndarray, draw: int) -> tuple[np.ndarray, np.ndarray]:
     """From each state to the end of its unit by the edges' probabilities: (walker, edge), each walker's
     edges together and in order."""
-    who, at, walkers, edges, step = np.arange(len(state)), state.copy(), [], [], 0
-    live = at > 0
-    who, at = who[live], at[live]
+    who = np.flatnonzero(state > 0)
+    at, walkers, edges, step = state[who], [], [], 0
     while len(who):
-        u = _hash01(seed[who], place[who], np.array([draw * 4096 + step]))
-        e = np.searchsorted(t.a_sum, at + u, "right")
-        e = np.minimum(np.maximum(e, t.a_first[at]), t.a_first[at + 1] - 1)
+        u = _hash01(seed[who], np.array([draw * 4096 + step]))
+        e = t.a_first[at]
+        behind = np.flatnonzero(t.a_sum[e] <= u)  # the last edge's sum is 1
+        while len(behind):
+            e[behind] += 1
+            behind = behind[t.a_sum[e[behind]] <= u[behind]]
         walkers.append(who)
         edges.append(e)
         at = t.a_next[e]
@@ -211,12 +271,12 @@ class Search:
         self.bounds = np.concatenate([[0], np.cumsum(sizes)])
         self.states = t.states([u for x in names for u in x])
         t.arrays()
-        self.seed = np.repeat(keys ^ _U64(p.seed * 0x9E3779B97F4A7C15 % 2**64), sizes)
-        self.keys, self.place = keys, np.arange(len(self.states)) - np.repeat(self.bounds[:-1], sizes)
+        place = np.arange(len(self.states)) - np.repeat(self.bounds[:-1], sizes)
+        self.keys, self.seed = keys, _mixed(np.repeat(keys ^ _U64(p.seed * 0x9E3779B97F4A7C15 % 2**64), sizes), place)
 
     def run(self) -> list[list[Found]]:
         n = len(self.bounds) - 1
-        who, edges = walk(self.t, self.states, self.seed, self.place, 0)
+        who, edges = walk(self.t, self.states, self.seed, 0)
         cut = np.searchsorted(who, self.bounds)
         unit = who - np.repeat(self.bounds[:-1], np.diff(cut))
         found: list[list[Found]] = [[] for _ in range(n)]
@@ -242,13 +302,20 @@ class Search:
         need = self.k - s  # sets that can still be popped, and the one above which nothing is
         if need < 1:
             return
-        with np.errstate(divide="ignore"):
-            location = before[fresh:-1] + np.log(np.maximum(-np.expm1(log[fresh:]), 0))
-        u = _hash01(self.keys[d : d + 1], np.array([(2 << 40) + s]), np.arange(fresh, len(edges)))
-        g = -np.logaddexp(-top, -(location - np.log(-np.log(u))))
-        for k in np.argsort(-g, kind="stable")[:need].tolist():
-            if g[k] > -math.inf:
-                heapq.heappush(heap, (-float(g[k]), s, fresh + k, int(unit[fresh + k]), (int(edges[fresh + k]),)))
+        best: list[tuple[float, int]] = []
+        for low in range(fresh, len(edges), 256):
+            # a Gumbel variable of these numbers is at most 38 above its location, which falls along the path
+            if len(best) == need and before[low] + 38 < best[-1][0]:
+                break
+            part = slice(low, min(low + 256, len(edges)))
+            with np.errstate(divide="ignore"):
+                location = before[part] + np.log(np.maximum(-np.expm1(log[part]), 0))
+            u = _hash01(self.keys[d : d + 1], np.array([(2 << 40) + s]), np.arange(part.start, part.stop))
+            g = -np.logaddexp(-top, -(location - np.log(-np.log(u))))
+            best = sorted(best + [(float(g[k]), low + k) for k in np.argsort(-g, kind="stable")[:need].tolist()], reverse=True)[:need]
+        for g, k in best:
+            if g > -math.inf:
+                heapq.heappush(heap, (-g, s, k, int(unit[k]), (int(edges[k]),)))
         if rest is not None:
             at, mass, prefix, out = rest
             if mass > 1e-15:
@@ -257,7 +324,7 @@ class Search:
 
     def _next(self, s: int, found: list, heaps: list) -> None:
         """The next path of each text: an edge that the best set doesn't exclude, then a fresh walk."""
-        t, chosen, starts, seeds, places = self.t, [], [], [], []
+        t, chosen, starts, seeds = self.t, [], [], []
         for d in range(len(found)):
             if not heaps[d] or len(found[d]) != s:
                 continue
@@ -279,11 +346,10 @@ class Search:
             chosen.append((d, -g, old[:at], pick, at, unit, out, left, low + unit))
             starts.append(np.concatenate([[t.a_next[pick]], self.states[low + unit + 1 : high]]))
             seeds.append(self.seed[low + unit : high])
-            places.append(self.place[low + unit : high])
         if not chosen:
             return
         sizes = np.concatenate([[0], np.cumsum([len(x) for x in starts])])
-        who, edges = walk(t, np.concatenate(starts), np.concatenate(seeds), np.concatenate(places), s)
+        who, edges = walk(t, np.concatenate(starts), np.concatenate(seeds), s)
         cut = np.searchsorted(who, sizes)
         for k, (d, top, prefix, pick, at, unit, out, left, _) in enumerate(chosen):
             new = edges[cut[k] : cut[k + 1]]
