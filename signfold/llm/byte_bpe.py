@@ -9,9 +9,9 @@ from __future__ import annotations
 
 import json
 import re
+from array import array
 from collections.abc import Iterator
 
-import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -73,7 +73,7 @@ class Encoder:
     """Encodes texts as the library does without added special tokens. `of` turns a list of ids of one
     pre-token into what is kept of it; encode() gives these in order."""
 
-    def __init__(self, path: str, whole: dict[str, int], of, most: int = 600_000):
+    def __init__(self, path: str, whole: dict[str, int], of, most: int = 1_000_000):
         import regex
         from tokenizers import Tokenizer
 
@@ -122,18 +122,20 @@ def token_counts(docs: DataFrame, path: str, limit: int = 1024, id_col: str = "d
     return out.withColumn("over_limit", F.col("n_tokens") > limit)
 
 
-def token_ids(docs: DataFrame, path: str, end_id: int | None = None, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """id, n_tokens and ids (binary, little-endian unsigned 32-bit) of each row, end_id appended."""
+def token_ids(docs: DataFrame, path: str, end_id: int | None = None, id_bytes: int = 4, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """id, n_tokens, ids (binary, little-endian unsigned ints of id_bytes 2 or 4) and tie (a hash of ids)
+    of each row, end_id appended. Two bytes hold the ids of a vocabulary of up to 65536."""
     whole = docs.sparkSession.sparkContext.broadcast(whole_tokens(path))
+    letter = {2: "H", 4: "I"}[id_bytes]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        encoder = Encoder(path, whole.value, lambda ids: np.array(ids, "<u4").tobytes())
-        end = b"" if end_id is None else np.array([end_id], "<u4").tobytes()
+        encoder = Encoder(path, whole.value, lambda ids: array(letter, ids).tobytes())
+        end = b"" if end_id is None else array(letter, [end_id]).tobytes()
         for batch in batches:
             for k in range(0, batch.num_rows, 512):
                 part = batch.slice(k, 512)
                 ids = [b"".join(encoder.encode(value.as_py() or "")) + end for value in part.column(1)]
-                yield pa.RecordBatch.from_arrays([part.column(0), pa.array([len(x) // 4 for x in ids], pa.int64()), pa.array(ids, pa.binary())], [id_col, "n_tokens", "ids"])
+                yield pa.RecordBatch.from_arrays([part.column(0), pa.array([len(x) // id_bytes for x in ids], pa.int64()), pa.array(ids, pa.binary())], [id_col, "n_tokens", "ids"])
 
     rows = docs.select(F.col(f"`{id_col}`").cast("long").alias(id_col), F.col(f"`{text_col}`"))
-    return rows.mapInArrow(run, f"`{id_col}` long, n_tokens long, ids binary")
+    return rows.mapInArrow(run, f"`{id_col}` long, n_tokens long, ids binary").withColumn("tie", F.xxhash64("ids"))

@@ -119,12 +119,14 @@ class Table:
 @dataclass(frozen=True)
 class Layout:
     """longest: bits of a code at most (25 at most, for the decoder's window). block: ids of a block.
-    step: ids from one checkpoint to the next. gather: blocks that are decoded at once."""
+    step: ids from one checkpoint to the next. gather: blocks that are decoded at once. id_bytes: bytes of an id in the
+    tables that are written from."""
 
     longest: int = 18
     block: int = 1 << 16
     step: int = 256
     gather: int = 32
+    id_bytes: int = 4
 
 
 def write_file(out, documents: Iterator[tuple[int | None, np.ndarray]], lengths: np.ndarray, layout: Layout) -> tuple[int, int]:
@@ -213,15 +215,16 @@ def read_file(source, layout: Layout = Layout()) -> Iterator[tuple[int | None, i
                 yield from empty()
 
 
-def id_counts(tokens: DataFrame, vocabulary: int, ids_col: str = "ids") -> np.ndarray:
+def id_counts(tokens: DataFrame, vocabulary: int, ids_col: str = "ids", id_bytes: int = 4) -> np.ndarray:
     """How often each id occurs in the whole table: one partial count for a task, then sums."""
+    kind = f"<u{id_bytes}"
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         counts = np.zeros(vocabulary, np.int64)
         for batch in batches:
             for value in batch.column(0):
                 if value.is_valid:
-                    counts += np.bincount(np.frombuffer(value.as_buffer(), "<u4"), minlength=vocabulary)
+                    counts += np.bincount(np.frombuffer(value.as_buffer(), kind), minlength=vocabulary)
         used = np.flatnonzero(counts)
         yield pa.RecordBatch.from_arrays([pa.array(used, pa.int64()), pa.array(counts[used])], ["id", "n"])
 
@@ -232,15 +235,16 @@ def id_counts(tokens: DataFrame, vocabulary: int, ids_col: str = "ids") -> np.nd
 
 
 def write_ids(tokens: DataFrame, vocabulary: int, path: str | None = None, layout: Layout = Layout(), id_col: str = "doc_id") -> DataFrame:
-    """Writes tokens (id, ids binary) in ascending id order, a file for each range of ids, and returns
+    """Writes tokens (id, ids binary, tie) in ascending id order, a file for each range of ids, and returns
     the files in order: (file, part, n_docs, n_ids, start).
 
     tokens is read twice, so it should be a written table. Null ids come first, equal ids in the order
-    of a hash of their tokens. An empty table gives no documents.
+    of tie. An empty table gives no documents.
     """
     spark = tokens.sparkSession
     folder = path or fresh_path(spark, "huffman")
-    lengths = code_lengths(id_counts(tokens, vocabulary), layout.longest)
+    lengths = code_lengths(id_counts(tokens, vocabulary, id_bytes=layout.id_bytes), layout.longest)
+    kind = f"<u{layout.id_bytes}"
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         from pyspark import TaskContext
@@ -251,14 +255,13 @@ def write_ids(tokens: DataFrame, vocabulary: int, path: str | None = None, layou
         def documents():
             for batch in batches:
                 for name, ids in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
-                    yield name, np.frombuffer(ids.as_buffer(), "<u4")
+                    yield name, np.frombuffer(ids.as_buffer(), kind)
 
         commit_file(uri, lambda out: got.append(write_file(out, documents(), lengths, layout)))
         n_docs, n_ids = got[-1]
         yield pa.RecordBatch.from_pydict({"file": [uri], "part": [part], "n_docs": [n_docs], "n_ids": [n_ids]}, pa.schema([("file", pa.string()), ("part", pa.int32()), ("n_docs", pa.int64()), ("n_ids", pa.int64())]))
 
-    tie = F.xxhash64("ids").alias("tie")
-    ordered = tokens.select(F.col(f"`{id_col}`").alias("id"), "ids", tie).repartitionByRange("id", "tie").sortWithinPartitions("id", "tie").select("id", "ids")
+    ordered = tokens.select(F.col(f"`{id_col}`").alias("id"), "ids", "tie").repartitionByRange("id", "tie").sortWithinPartitions("id", "tie").select("id", "ids")
     files = stored(ordered.mapInArrow(run, "file string, part int, n_docs long, n_ids long"), "huffman-files")
     start, rows = 0, []
     for r in sorted(files.collect(), key=lambda r: r["part"]):  # a row for each file

@@ -127,7 +127,8 @@ def line_quality(docs: DataFrame, rules: LineRules = LineRules(), id_col: str =
 def clean_documents(docs: DataFrame, rules: LineRules = LineRules(), text_col: str = "text", length_col: str | None = "n_chars") -> DataFrame:
     """docs without the rejected rows, each text without its failed lines; every other column
     stays, and length_col, if docs has it, follows the text."""
-    out = _measured(docs, text_col, rules).where("_lq_kept")
+    # the row number keeps Catalyst from moving the filter, with all that it rests on, into the expressions below
+    out = _measured(docs, text_col, rules).withColumn("_lq_row", F.monotonically_increasing_id()).where("_lq_kept and _lq_row >= 0")
     new = {text_col: F.col("_lq_cleaned")}
     if length_col in docs.columns:
         new[length_col] = F.length("_lq_cleaned").cast(docs.schema[length_col].dataType)

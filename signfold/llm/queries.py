@@ -9,7 +9,7 @@ from .byte_bpe import token_counts, token_ids
 from .common import stored, table
 from .compress_quality import Fit, fit_quality, quality_scores
 from .embedding_dedup import RangeJoin, near_embeddings
-from .huffman_ids import read_ids, write_ids
+from .huffman_ids import Layout, read_ids, write_ids
 from .line_quality import BOILERPLATE, ENDS_SENTENCE, HAS_SENTENCE_END, NAVIGATION, line_quality
 from .minhash_dedup import SketchParams, near_duplicates
 from .mixing import Mix, mix_plan, pieces
@@ -66,8 +66,8 @@ def op8_dictionary_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def op9_huffman_ids(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents").select("doc_id", "text")
-    tokens = stored(token_ids(docs, tokenizer_path("byte_bpe_50k.json"), end_id=2), "ids")
-    return read_ids(spark, write_ids(tokens, 50_257))
+    tokens = stored(token_ids(docs, tokenizer_path("byte_bpe_50k.json"), end_id=2, id_bytes=2), "ids")
+    return read_ids(spark, write_ids(tokens, 50_257, layout=Layout(id_bytes=2)))
 
 
 def op10_ring_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
