@@ -16,11 +16,17 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .common import per_process
+
 #: Fixed value: the pre-token pattern of byte-level BPE with contractions.
 PATTERN = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
 #: Fixed value: code points whose letter, number and space classes are the same in every version of Unicode
 #: that the regex module and the library may hold; other texts are cut by the library itself.
 SURE = re.compile("[\x00-՗֐-ת‐-⁞₠-₵←-⇿─-◿　-〿ぁ-ゖ゠-ヿ一-龥가-힣]*")
+#: Letters, numbers and white space among the first 256 code points, as those classes have them.
+_LETTER, _NUMBER, _WHITE = "A-Za-z\xaa\xb5\xba\xc0-\xd6\xd8-\xf6\xf8-\xff", "0-9\xb2\xb3\xb9\xbc-\xbe", "\t-\r \x85\xa0"
+#: The pattern over these code points only; plain sets make it twice as fast.
+LATIN = re.compile(f"'s|'t|'re|'ve|'m|'ll|'d| ?[{_LETTER}]+| ?[{_NUMBER}]+| ?[^{_WHITE}{_LETTER}{_NUMBER}]+|[{_WHITE}]+(?![^{_WHITE}])|[{_WHITE}]+")
 
 
 def byte_letters() -> list[str]:
@@ -89,14 +95,25 @@ class Encoder:
         self.find = regex.compile(PATTERN).findall
         self.merged = _Merged(whole, self.tokenizer, of, most)
 
+    def _cutter(self, text: str):
+        """What cuts this text into pre-tokens; None if only the library may."""
+        if not self.plain:
+            return None
+        try:
+            text.encode("latin-1")
+            return LATIN.findall
+        except UnicodeEncodeError:
+            return self.find if SURE.fullmatch(text) else None
+
     def encode(self, text: str) -> list:
-        if not self.plain or not (text.isascii() or SURE.fullmatch(text)):
+        cut = self._cutter(text)
+        if cut is None:
             return [self.of(self.tokenizer.encode(text, add_special_tokens=False).ids)]
         if self.split is None or not any(s in text for s in self.special):
-            return list(map(self.merged.__getitem__, self.find(text)))
+            return list(map(self.merged.__getitem__, cut(text)))
         out = []
         for k, part in enumerate(self.split.split(text)):
-            out += [self.special[part]] if k % 2 else map(self.merged.__getitem__, self.find(part))
+            out += [self.special[part]] if k % 2 else map(self.merged.__getitem__, cut(part))
         return out
 
 
@@ -108,12 +125,12 @@ def token_counts(docs: DataFrame, path: str, limit: int = 1024, id_col: str = "d
     whole = docs.sparkSession.sparkContext.broadcast(whole_tokens(path))  # at most the vocabulary
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        encoder = Encoder(path, whole.value, len)
+        encoder = per_process(("count", path), lambda: Encoder(path, whole.value, len))
         for batch in batches:
             sizes, counts = [], []
             for value in batch.column(1):
                 text = value.as_py() or ""
-                sizes.append(len(text.encode("utf-8", "surrogatepass")))
+                sizes.append(len(text) if text.isascii() else len(text.encode("utf-8", "surrogatepass")))
                 counts.append(sum(encoder.encode(text)))
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(sizes, pa.int64()), pa.array(counts, pa.int64())], [id_col, "n_bytes", "n_tokens"])
 
@@ -129,7 +146,7 @@ def token_ids(docs: DataFrame, path: str, end_id: int | None = None, id_bytes: i
     letter = {2: "H", 4: "I"}[id_bytes]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        encoder = Encoder(path, whole.value, lambda ids: array(letter, ids).tobytes())
+        encoder = per_process((letter, path), lambda: Encoder(path, whole.value, lambda ids: array(letter, ids).tobytes()))
         end = b"" if end_id is None else array(letter, [end_id]).tobytes()
         for batch in batches:
             for k in range(0, batch.num_rows, 512):

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import builtins
 import tempfile
 import uuid
 from collections.abc import Iterable
@@ -61,6 +62,15 @@ def only(df: DataFrame, names: Iterable[str]) -> DataFrame:
     return df.select(*[F.col(f"`{n}`") for n in names])
 
 
+def per_process(key, make):
+    """make()'s value, kept as long as the worker process, which serves one task after the other. For
+    caches that change no result."""
+    kept = builtins.__dict__.setdefault("_signfold_kept", {})
+    if key not in kept:
+        kept[key] = make()
+    return kept[key]
+
+
 def open_shared(uri: str):
     """(pyarrow file system, path) for a URI in the shared folder; works for any store that
     pyarrow knows (local, HDFS, S3, GCS)."""
