@@ -39,8 +39,8 @@ class Sampling:
     k: int = 2
     temperature: float = 1.0
     seed: int = 5
-    most_edges: int = 8_000_000
-    batch_units: int = 150_000
+    most_edges: int = 4_000_000
+    batch_units: int = 100_000
 
 
 def _mixed(*keys: np.ndarray) -> np.ndarray:
@@ -59,6 +59,22 @@ def _hash01(*keys: np.ndarray) -> np.ndarray:
     return ((_mixed(*keys) >> _U64(11)).astype(np.float64) + 0.5) * 2.0**-53
 
 
+def _one01(h: int, key: int) -> float:
+    """_hash01 of one hash and one key."""
+    h = ((h ^ key) + 0x9E3779B97F4A7C15) % 2**64
+    h = (h ^ (h >> 30)) * 0xBF58476D1CE4E5B9 % 2**64
+    h = (h ^ (h >> 27)) * 0x94D049BB133111EB % 2**64
+    return (((h ^ (h >> 31)) >> 11) + 0.5) * 2.0**-53
+
+
+def _steps01(h: np.ndarray, keys: np.ndarray) -> np.ndarray:
+    """_hash01 of hashes that are mixed already and keys."""
+    h = (h ^ keys) + _U64(0x9E3779B97F4A7C15)
+    h = (h ^ (h >> _U64(30))) * _U64(0xBF58476D1CE4E5B9)
+    h = (h ^ (h >> _U64(27))) * _U64(0x94D049BB133111EB)
+    return (((h ^ (h >> _U64(31))) >> _U64(11)).astype(np.float64) + 0.5) * 2.0**-53
+
+
 def gumbel_below(top: float, location: float, u: float) -> float:
     """A Gumbel variable at a location given that it is below top."""
     return -float(np.logaddexp(-top, -(location - math.log(-math.log(u)))))
@@ -109,6 +125,10 @@ class Pieces:
         keys = np.array([(n << 21) | ord(c) for n, c in steps], np.int64)
         order = np.argsort(keys)
         self.step_keys, self.step_to = np.append(keys[order], np.int64(2**62)), np.append(np.array(list(steps.values()), np.int64)[order], 0)
+        self.first_step = np.zeros(0x110000, np.int64)
+        for (node, c), to in steps.items():
+            if node == 0:
+                self.first_step[ord(c)] = to
         self.node_piece, self.node_weight = np.array(piece, np.int64), np.array(weight)
 
     def stepped(self, node: np.ndarray, char: np.ndarray) -> np.ndarray:
@@ -142,20 +162,21 @@ class Lattices:
     def reset(self) -> None:
         self.start: dict[str, int] = {}
         self.first = array("q", [0, 0])  # edges of state s: first[s] to first[s + 1]
-        self.sum, self.next, self.id, self.log = array("d"), array("q"), array("q"), array("d")
+        self.sum, self.next, self.id, self.log = array("d"), array("i"), array("i"), array("d")
+        self.kept = (2, 0)
 
-    def add(self, names: list[str]) -> None:
-        """Builds the lattices of new units together.
+    def add(self, names: list[str]) -> list[int]:
+        """Builds the lattices of new units together and gives the states in which they start.
 
         A state is a place in a unit, numbered by how far the end is, so that edges lead to lower
         numbers of the same build and the mass of what follows is known: it is summed for all units at
         once, one distance after the other.
         """
         p = self.pieces
-        sizes = np.array([len(x) for x in names], np.int64)
+        sizes = np.fromiter(map(len, names), np.int64, len(names))
         chars = np.frombuffer("".join(names).encode("utf-32-le", "surrogatepass"), np.uint32).astype(np.int64)
         left = np.repeat(np.cumsum(sizes), sizes) - np.arange(len(chars))  # characters to the unit's end
-        order = np.argsort(left, kind="stable")
+        order = np.argsort(left.astype(np.uint16) if len(left) and left.max() < 1 << 16 else left, kind="stable")
         base = len(self.first) - 1
         number = np.empty(len(chars) + 1, np.int64)
         number[order] = base + np.arange(len(chars))
@@ -164,27 +185,36 @@ class Lattices:
         for k in range(p.longest):
             fits = left[at] > k
             at, node = at[fits], node[fits]
-            node = p.stepped(node, chars[at + k])
+            node = p.stepped(node, chars[at + k]) if k else p.first_step[chars]
             alive = node > 0
             at, node = at[alive], node[alive]
             ends = p.node_piece[node] >= 0
-            found.append((at[ends], np.full(int(ends.sum()), k + 1), p.node_piece[node[ends]], p.node_weight[node[ends]]))
+            found.append((at[ends], k + 1, p.node_piece[node[ends]], p.node_weight[node[ends]]))
             if not len(at):
                 break
         single = np.zeros(len(chars), bool)
         single[found[0][0]] = True
         odd = np.flatnonzero(~single)
         width = 1 + (chars[odd] > 0x7F) + (chars[odd] > 0x7FF) + (chars[odd] > 0xFFFF) if p.bytes else np.ones(len(odd), np.int64)
-        found.append((odd, np.ones(len(odd), np.int64), p.size + chars[odd], p.byte_log * width))
-        start, length, piece, weight = (np.concatenate(c) for c in zip(*found, strict=True))
-        state = number[start]
-        by_state = np.argsort(state, kind="stable")
-        start, length, piece, weight, state = start[by_state], length[by_state], piece[by_state], weight[by_state], state[by_state]
-        after = np.where(left[start] == length, 0, number[np.minimum(start + length, len(chars))])
-
-        first = np.searchsorted(state, base + np.arange(len(chars) + 1))
+        found.append((odd, 1, p.size + chars[odd], p.byte_log * width))
+        # edges are laid out by state, shorter ones first: counted, then put in their places
+        many = np.zeros(len(chars), np.int64)
+        for start, *_ in found:
+            many[start] += 1
+        first = np.zeros(len(chars) + 1, np.int64)
+        np.cumsum(many[order], out=first[1:])
+        free = np.empty(len(chars), np.int64)
+        free[order] = first[:-1]
+        size = int(first[-1])
+        after, piece, weight = np.empty(size, np.int64), np.empty(size, np.int64), np.empty(size)
+        for start, length, its_piece, its_weight in found:
+            at = free[start]
+            after[at] = np.where(left[start] == length, 0, number[start + length])
+            piece[at], weight[at] = its_piece, its_weight
+            free[start] = at + 1
+
         mass = np.zeros(len(chars) + 1)  # by state, from base on; the end's is 0 and kept last
-        total = np.empty(len(state))
+        total = np.empty(size)
         cuts = np.searchsorted(left[order], np.arange(1, int(left.max(initial=0)) + 2))
         for low, high in zip(cuts[:-1].tolist(), cuts[1:].tolist(), strict=True):
             if low == high:
@@ -203,29 +233,45 @@ class Lattices:
         run -= np.repeat(run[first[:-1]] - np.exp(total[first[:-1]]), many)
         cumulated = np.minimum(run, 1.0)
         cumulated[first[1:] - 1] = 1.0
-        for kept, new in ((self.sum, cumulated), (self.log, total)):
-            kept.frombytes(new.tobytes())
-        for kept, new in ((self.next, after), (self.id, piece), (self.first, first[1:] + self.first[-1])):
-            kept.frombytes(new.astype(np.int64).tobytes())
-        self.start.update(zip(names, number[np.cumsum(sizes) - sizes].tolist(), strict=True))
+        for kept, new, kind in ((self.sum, cumulated, np.float64), (self.log, total, np.float64), (self.next, after, np.int32), (self.id, piece, np.int32), (self.first, first[1:] + self.first[-1], np.int64)):
+            kept.frombytes(new.astype(kind).tobytes())
+        return number[np.cumsum(sizes) - sizes].tolist()
 
     def states(self, names: list[str]) -> np.ndarray:
-        """The state in which each unit starts."""
-        get = self.start.get
-        out = [get(x) for x in names]
-        if None in out:
-            self.add(list(dict.fromkeys(x for x, s in zip(names, out, strict=True) if s is None)))
-            out = [get(x) for x in names]
+        """The state in which each unit starts. Units that are met once only are built for this call and
+        the walks that follow it; forget() takes them off again."""
+        out = list(map(self.start.get, names))
+        gaps = [k for k, s in enumerate(out) if s is None]
+        if gaps:
+            often: dict[str, int] = {}
+            for k in gaps:
+                often[names[k]] = often.get(names[k], 0) + 1
+            stay = [x for x, n in often.items() if n > 1]
+            pass_by = [x for x, n in often.items() if n == 1]
+            if stay:
+                self.start.update(zip(stay, self.add(stay), strict=True))
+            self.kept = (len(self.first), len(self.sum))
+            brief = dict(zip(pass_by, self.add(pass_by), strict=True)) if pass_by else {}
+            for k in gaps:
+                out[k] = brief[names[k]] if names[k] in brief else self.start[names[k]]
         return np.array(out, np.int64)
 
+    def forget(self) -> None:
+        """Takes off what was built to be used once, or everything if there is too much of it."""
+        self.a_first = self.a_sum = self.a_next = self.a_id = self.a_log = None
+        states, edges = self.kept
+        if edges > self.most:
+            self.reset()
+            return
+        del self.first[states:]
+        for kept in (self.sum, self.next, self.id, self.log):
+            del kept[edges:]
+
     def arrays(self) -> None:
         """Views for the walk; no unit may be added while they live."""
         self.a_first = np.frombuffer(self.first, np.int64)
-        self.a_sum, self.a_next = np.frombuffer(self.sum, np.float64), np.frombuffer(self.next, np.int64)
-        self.a_id, self.a_log = np.frombuffer(self.id, np.int64), np.frombuffer(self.log, np.float64)
-
-    def release(self) -> None:
-        self.a_first = self.a_sum = self.a_next = self.a_id = self.a_log = None
+        self.a_sum, self.a_log = np.frombuffer(self.sum, np.float64), np.frombuffer(self.log, np.float64)
+        self.a_next, self.a_id = np.frombuffer(self.next, np.int32), np.frombuffer(self.id, np.int32)
 
 
 def walk(t: Lattices, state: np.ndarray, seed: np.ndarray, draw: int) -> tuple[np.ndarray, np.ndarray]:
@@ -234,7 +280,7 @@ def walk(t: Lattices, state: np.ndarray, seed: np.ndarray, draw: int) -> tuple[n
     who = np.flatnonzero(state > 0)
     at, walkers, edges, step = state[who], [], [], 0
     while len(who):
-        u = _hash01(seed[who], np.array([draw * 4096 + step]))
+        u = _steps01(seed[who], _U64(draw << 32 | step))
         e = t.a_first[at]
         behind = np.flatnonzero(t.a_sum[e] <= u)  # the last edge's sum is 1
         while len(behind):
@@ -257,6 +303,8 @@ class Found:
     """A sampled segmentation: its edges, log probability, perturbed log probability and inclusion."""
 
     edges: np.ndarray
+    ids: np.ndarray
+    logs: np.ndarray
     log: float
     perturbed: float
     inclusion: float = 1.0
@@ -272,18 +320,22 @@ class Search:
         self.states = t.states([u for x in names for u in x])
         t.arrays()
         place = np.arange(len(self.states)) - np.repeat(self.bounds[:-1], sizes)
+        mixed = lambda what: _mixed(keys, np.array([what], _U64))
+        self.aside = [(mixed(2 << 40 | s), mixed(3 << 40 | s), mixed(4 << 40 | s)) for s in range(p.k)]
         self.keys, self.seed = keys, _mixed(np.repeat(keys ^ _U64(p.seed * 0x9E3779B97F4A7C15 % 2**64), sizes), place)
 
     def run(self) -> list[list[Found]]:
         n = len(self.bounds) - 1
         who, edges = walk(self.t, self.states, self.seed, 0)
+        ids, logs = self.t.a_id[edges], self.t.a_log[edges]
         cut = np.searchsorted(who, self.bounds)
         unit = who - np.repeat(self.bounds[:-1], np.diff(cut))
         found: list[list[Found]] = [[] for _ in range(n)]
         heaps: list[list] = [[] for _ in range(n)]
         tops = -np.log(-np.log(_hash01(self.keys, np.array([1 << 40]))))
         for d in range(n):
-            self._popped(d, found[d], heaps[d], edges[cut[d] : cut[d + 1]], unit[cut[d] : cut[d + 1]], float(tops[d]), 0, None)
+            own = slice(cut[d], cut[d + 1])
+            self._popped(d, found[d], heaps[d], edges[own], ids[own], logs[own], unit[own], float(tops[d]), 0, None)
         for s in range(1, self.k):
             self._next(s, found, heaps)
         for d in range(n):
@@ -292,39 +344,40 @@ class Search:
                 f.inclusion = -math.expm1(-math.exp(min(f.log - bound, 700.0))) if bound > -math.inf else 1.0
         return found
 
-    def _popped(self, d: int, found: list, heap: list, edges: np.ndarray, unit: np.ndarray, top: float, fresh: int, rest: tuple | None) -> None:
+    def _popped(self, d: int, found: list, heap: list, edges: np.ndarray, ids: np.ndarray, log: np.ndarray, unit: np.ndarray, top: float, fresh: int, rest: tuple | None) -> None:
         """Takes up a path; what else its prefixes lead to becomes sets, from edge `fresh` on. rest is
         what stays of the set that the path came from: (log mass before, state, excluded)."""
-        log = self.t.a_log[edges]
-        before = np.concatenate([[0.0], np.cumsum(log)])
+        before = np.zeros(len(log) + 1)
+        np.cumsum(log, out=before[1:])
         s = len(found)
-        found.append(Found(edges, float(before[-1]), top))
+        found.append(Found(edges, ids, log, float(before[-1]), top))
         need = self.k - s  # sets that can still be popped, and the one above which nothing is
         if need < 1:
             return
         best: list[tuple[float, int]] = []
-        for low in range(fresh, len(edges), 256):
+        for low in range(fresh, len(edges), 128):
             # a Gumbel variable of these numbers is at most 38 above its location, which falls along the path
             if len(best) == need and before[low] + 38 < best[-1][0]:
                 break
-            part = slice(low, min(low + 256, len(edges)))
+            part = slice(low, min(low + 128, len(edges)))
             with np.errstate(divide="ignore"):
                 location = before[part] + np.log(np.maximum(-np.expm1(log[part]), 0))
-            u = _hash01(self.keys[d : d + 1], np.array([(2 << 40) + s]), np.arange(part.start, part.stop))
+            u = _steps01(self.aside[s][0][d], np.arange(part.start, part.stop, dtype=_U64))
             g = -np.logaddexp(-top, -(location - np.log(-np.log(u))))
-            best = sorted(best + [(float(g[k]), low + k) for k in np.argsort(-g, kind="stable")[:need].tolist()], reverse=True)[:need]
+            top_few = range(len(g)) if len(g) <= need else np.argpartition(-g, need - 1)[:need].tolist()
+            best = sorted(best + [(float(g[k]), low + k) for k in top_few], reverse=True)[:need]
         for g, k in best:
             if g > -math.inf:
                 heapq.heappush(heap, (-g, s, k, int(unit[k]), (int(edges[k]),)))
         if rest is not None:
             at, mass, prefix, out = rest
             if mass > 1e-15:
-                v = float(_hash01(self.keys[d : d + 1], np.array([(3 << 40) + s]), np.array([at]))[0])
+                v = _one01(int(self.aside[s][1][d]), at)
                 heapq.heappush(heap, (-gumbel_below(top, prefix + math.log(mass), v), s, at, int(unit[at]), out))
 
     def _next(self, s: int, found: list, heaps: list) -> None:
         """The next path of each text: an edge that the best set doesn't exclude, then a fresh walk."""
-        t, chosen, starts, seeds = self.t, [], [], []
+        t, chosen, parents, starts, seeds = self.t, [], [], [], []
         for d in range(len(found)):
             if not heaps[d] or len(found[d]) != s:
                 continue
@@ -333,7 +386,7 @@ class Search:
             first, last = self._edges_of(int(old[at]))
             options = [e for e in range(first, last) if e not in out]
             q = [math.exp(t.a_log[e]) for e in options]
-            u = float(_hash01(self.keys[d : d + 1], np.array([(4 << 40) + s]), np.array([at]))[0]) * sum(q)
+            u = _one01(int(self.aside[s][2][d]), at) * sum(q)
             pick, run = options[-1], 0.0
             for e, w in zip(options, q, strict=True):
                 run += w
@@ -343,6 +396,7 @@ class Search:
             out = (*out, pick)
             left = sum(w for e, w in zip(options, q, strict=True) if e != pick)
             low, high = int(self.bounds[d]), int(self.bounds[d + 1])
+            parents.append(parent)
             chosen.append((d, -g, old[:at], pick, at, unit, out, left, low + unit))
             starts.append(np.concatenate([[t.a_next[pick]], self.states[low + unit + 1 : high]]))
             seeds.append(self.seed[low + unit : high])
@@ -350,13 +404,16 @@ class Search:
             return
         sizes = np.concatenate([[0], np.cumsum([len(x) for x in starts])])
         who, edges = walk(t, np.concatenate(starts), np.concatenate(seeds), s)
+        ids, logs = t.a_id[edges], t.a_log[edges]
         cut = np.searchsorted(who, sizes)
         for k, (d, top, prefix, pick, at, unit, out, left, _) in enumerate(chosen):
-            new = edges[cut[k] : cut[k + 1]]
-            path = np.concatenate([prefix, [pick], new]).astype(np.int64)
-            names = np.concatenate([self._units_of(d, prefix), [unit], who[cut[k] : cut[k + 1]] - sizes[k] + unit]).astype(np.int64)
-            before = float(t.a_log[prefix].sum())
-            self._popped(d, found[d], heaps[d], path, names, top, at + 1, (at, left, before, out))
+            own, old = slice(cut[k], cut[k + 1]), found[d][parents[k]]
+            path = np.concatenate([prefix, [pick], edges[own]]).astype(np.int64)
+            its_ids = np.concatenate([old.ids[:at], [t.a_id[pick]], ids[own]])
+            its_logs = np.concatenate([old.logs[:at], [t.a_log[pick]], logs[own]])
+            names = np.concatenate([self._units_of(d, prefix), [unit], who[own] - sizes[k] + unit]).astype(np.int64)
+            before = float(old.logs[:at].sum())
+            self._popped(d, found[d], heaps[d], path, its_ids, its_logs, names, top, at + 1, (at, left, before, out))
 
     def _edges_of(self, edge: int) -> tuple[int, int]:
         state = int(np.searchsorted(self.t.a_first, edge, "right")) - 1
@@ -378,22 +435,22 @@ def sample_texts(texts: list[str | None], keys: list[int | None], t: Lattices, p
             names.append(units(texts[k] or ""))
             size += len(names[-1])
             k += 1
-        if len(t.id) > t.most:
-            t.reset()
         search = Search(t, names, hashed[low:k], p)
-        found = [[(_ids(t, f.edges), f) for f in of] for of in search.run()]
-        t.release()
+        found = [[(_ids(t.pieces, f.ids), f) for f in of] for of in search.run()]
+        t.forget()
         yield from found
 
 
-def _ids(t: Lattices, edges: np.ndarray) -> np.ndarray:
-    ids = t.a_id[edges]
-    if len(ids) and int(ids.max()) >= t.pieces.size:
-        out: list[int] = []
-        for i in ids.tolist():
-            out += [i] if i < t.pieces.size else t.pieces.spelled(chr(i - t.pieces.size))
-        return np.array(out, np.int64)
-    return ids
+def _ids(pieces: Pieces, ids: np.ndarray) -> np.ndarray:
+    """The model's ids: characters without a piece are spelled out."""
+    odd = np.flatnonzero(ids >= pieces.size)
+    if not len(odd):
+        return ids
+    out, at = [], 0
+    for k in odd.tolist():
+        out += [ids[at:k], pieces.spelled(chr(int(ids[k]) - pieces.size))]
+        at = k + 1
+    return np.concatenate([*out, ids[at:]])
 
 
 SAMPLE = "sample int, n_pieces long, ids_crc32 long, log_prob double, perturbed double, inclusion double, round_trip boolean"
