@@ -154,19 +154,20 @@ class Power(Scheme):
         return max(0, self.k - 2)
 
     def _multiply(self, x: str, y: str, d: Dialect, name: str) -> list[dict[str, str]]:
-        """Layers that leave the product as `name`: one shift and one reduction for each bit, from the
-        highest of y on."""
-        layers, before, top = [], None, d.long(1 << self.n)
+        """Layers that leave the product as `name`: for each bit of y from the highest on, the sum so far is
+        doubled, reduced by the field's polynomial, and x is added if the bit is set."""
+        def step(acc: str, k: str) -> str:
+            doubled = d.shl(acc, 1)
+            reduced = d.xor(doubled, f"({d.long(FIELD[self.n])} * ({d.shr(acc, self.n - 1)} & 1))")
+            return d.xor(reduced, f"({x} * ({d.shr(y, k)} & 1))")
+
+        if d.name == "spark":  # one expression; as columns, each step would be copied into the next
+            return [{name: f"aggregate(sequence({self.n - 1}, 0, -1), {d.long(0)}, (acc, k) -> {step('acc', 'k')})"}]
+        layers, before = [], d.long(0)
         for k in range(self.n - 1, -1, -1):
-            picked = f"({x} * ({d.shr(y, k)} & 1))"
-            if before is None:
-                now = picked
-            else:
-                doubled = d.shl(before, 1)
-                reduced = d.xor(doubled, f"({d.long(FIELD[self.n])} * ({d.shr(f'({doubled} & {top})', self.n)}))")
-                now = d.xor(reduced, picked)
-            before = name if k == 0 else f"{name}_{k}"
-            layers.append({before: now})
+            now = name if k == 0 else f"{name}_{k}"
+            layers.append({now: step(before, k)})
+            before = now
         return layers
 
     def terms(self, key: str, d: Dialect = SPARK) -> list[dict[str, str]]:

@@ -83,12 +83,6 @@ def asof_join(left: DataFrame, right: DataFrame, ts: str, by: Sequence[str], val
 def rollup_counters(sketch: DataFrame, dims: Sequence[str], kind: str = "rollup") -> DataFrame:
     """Counters by rollup or cube of dimensions, from the finest sketches: they are linear, so rows
     aren't read again. Each dimension's column is null in totals; grouping_id tells which."""
-    # seeds are grouped too, but are never rolled up: the totals over them are dropped
-    grouped = getattr(sketch, kind)(*dims, "grp", "copy") if kind == "rollup" else sketch.cube(*dims, "grp", "copy")
-    return _only_dims(sketch, grouped, dims, kind)
-
-
-def _only_dims(sketch: DataFrame, grouped, dims: Sequence[str], kind: str) -> DataFrame:
     struct = F.struct("grp", "copy").alias("seed")
     rows = sketch.select(*dims, struct, "x")
     if kind == "cube":

@@ -24,8 +24,7 @@ def sketch_points_2d(df: DataFrame, x: str, y: str, scheme: Scheme, first: Seque
     """Counters of products of the two coordinates' signs, with seeds of their own for each dimension."""
     inside = F.col(x).between(0, scheme.mask) & F.col(y).between(0, scheme.mask)
     cells = df.where(inside).groupBy(*by, F.col(x).cast("bigint").alias("kx"), F.col(y).cast("bigint").alias("ky")).agg(F.count("*").alias("w"))
-    a, b = f"{'kx'}", "ky"
-    for key, p in ((a, "x_"), (b, "y_")):
+    for key, p in (("kx", "x_"), ("ky", "y_")):
         for layer in scheme.terms(key):
             cells = cells.withColumns({p + k: F.expr(v) for k, v in layer.items()})
     seeds = _pair_seeds(df, first, second)

@@ -79,8 +79,8 @@ def sketch_intervals(df: DataFrame, lo: str, hi: str, scheme: Scheme, seeds: Seq
         return accumulate(rows, seeds, range_sum(scheme, "lo", "hi", form="cover" if method == "cover_fused" else "scan"), by)
     if method == "cover_sum":
         cover = quaternary_cover if isinstance(scheme, PairOr3) else dyadic_cover
-        blocks = rows.select(*by, F.inline(cover("lo", "hi", scheme.n)), "w").groupBy(*by, "level", "q").agg(F.sum("w").alias("w"))
-        return accumulate(blocks, seeds, block_sum(scheme, F.col("level"), F.col("q")), by)
+        blocks = rows.select(*by, F.inline(cover("lo", "hi", scheme.n)).alias("level", "block"), "w").groupBy(*by, "level", "block").agg(F.sum("w").alias("w"))
+        return accumulate(blocks, seeds, block_sum(scheme, F.col("level"), F.col("block")), by)
     raise ValueError(method)
 
 
