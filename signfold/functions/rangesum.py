@@ -9,7 +9,7 @@ from pyspark.sql import Column
 from pyspark.sql import functions as F
 
 from .dialect import SPARK, Dialect
-from .dyadic import dyadic_cover, prefix_cover, quaternary_cover
+from .dyadic import dyadic_cover, prefix_cover, python_cover, quaternary_cover
 from .schemes import WORD_BITS, AndOrder, Linear2, Linear3, PairOr3, Scheme, Toeplitz2
 
 
@@ -36,7 +36,7 @@ def prefix_linear(scheme: Scheme, g: str, seed: str = "", d: Dialect = SPARK) ->
     of the last is m points, of which those past its half have the other sign.
     """
     a, s0 = _mask_columns(scheme, seed), _constant(scheme, seed)
-    low = f"{seed}low" if not isinstance(scheme, Toeplitz2) else f"(CASE WHEN {a} = 0 THEN {scheme.n} ELSE bit_count((({a}) & -({a})) - 1) END)"
+    low = f"{seed}low" if not isinstance(scheme, Toeplitz2) else f"(CASE WHEN {a} = 0 THEN {scheme.n + 1} ELSE bit_count((({a}) & -({a})) - 1) END)"
     block = d.shl(d.long(1), f"({low} + 1)")
     m = f"({g} & ({block} - 1))"
     past = f"({d.shr(g, low)} & 1)"
@@ -189,8 +189,6 @@ def quad7_block_sum(scheme: AndOrder, seed: dict, level: int, q: int) -> int:
 
 
 def quad7_range_sum(scheme: AndOrder, seed: dict, lo: int, hi: int) -> int:
-    from .dyadic import python_cover
-
     return sum(quad7_block_sum(scheme, seed, j, q) for j, q in python_cover(lo, hi, scheme.n))
 
 

@@ -24,11 +24,10 @@ def mixed(x: int) -> int:
 
 
 def derived(scheme: Scheme, seed: dict) -> dict:
-    """seed with what sums need of it: low, the number of trailing zeros of a (n if a is 0), and
-    zmask, whose bit k is the parity of zero pairs of a among pairs below k."""
-    a, low, z, parity = seed["a"], 0, 0, 0
-    while low < scheme.n and not a >> low & 1:
-        low += 1
+    """seed with what sums need of it: low, the number of trailing zeros of a (n + 1 if a is 0, a bit
+    that no end of an interval reaches), and zmask, whose bit k is the parity of zero pairs of a among pairs below k."""
+    a, z, parity = seed["a"], 0, 0
+    low = (a & -a).bit_length() - 1 if a else scheme.n + 1
     for k in range(scheme.n // 2 + 1):
         z |= parity << k
         parity ^= (a >> 2 * k & 3) == 0

@@ -702,11 +702,11 @@ def zipf_datasource(spark, d):
     return spark.read.format("zipf").option("rows", 20000).option("z", 1.0).option("bits", 10).load().groupBy("key").agg(F.count("*").alias("rows"))
 
 
-def _stream(spark, d):
+def _stream(spark, d, late="60 days"):
     from ..streaming import stream
 
-    path = f"{d.rstrip('/')}/events.parquet"
-    return stream.with_time(stream.replay(spark, path, spark.read.parquet(path).schema), late="60 days")
+    events = W.read(spark, d, "events", "user_id", "ts", "event_type")
+    return stream.with_time(stream.replay(spark, stream.replay_files(events, "ts"), events.schema), late=late)
 
 
 def stream_running(spark, d):
@@ -742,7 +742,7 @@ def stream_sessions(spark, d):
 
     s = scheme_of("pairor3", W.SECOND)
     path = fresh_path(spark, "sessions")
-    stream.session_sketch(stream.with_time(_stream(spark, d), late="1 hour"), "user_id", "ts", "3 hours", s, make_seeds(s, 4, 1), path)
+    stream.session_sketch(_stream(spark, d, "1 hour"), "user_id", "ts", "3 hours", s, make_seeds(s, 4, 1), path)
     return stream.merged(spark, path)
 
 
@@ -761,3 +761,61 @@ def stream_array_state(spark, d):
 
 _types = f"SELECT event_type, grp, copy, sum(w * {_P.sign_sql('key', '', DUCK)})::BIGINT AS x FROM (SELECT *, {_P.terms('key', DUCK)[0]['h']} AS h FROM (SELECT event_type, user_id AS key, count(*)::BIGINT AS w FROM events GROUP BY event_type, key)), ({seeds_sql(PS[:4])}) AS s(grp, copy, s0, a, b, q, low, zmask) GROUP BY event_type, grp, copy"
 add("stream_array_state", stream_array_state, f"SELECT event_type, (row_number() OVER (PARTITION BY event_type ORDER BY grp, copy) - 1)::INT AS place, x FROM ({_types})")
+
+# ---- further uses ----
+
+
+def _lines_of(spark, d, even):
+    rows = W.read(spark, d, "lineitem", "l_partkey", "l_linenumber").where(f"l_linenumber % 2 = {0 if even else 1}")
+    return sketch.frequencies(rows, "l_partkey")
+
+
+def _even_odd(d, spark, exact):
+    from ..operators import extras
+
+    a, b = _lines_of(spark, d, True), _lines_of(spark, d, False)
+    return extras.exact_l1(a, b) if exact else extras.l1_difference(a, b, _P, PS, 10, S1)
+
+
+_half = lambda k: f"SELECT l_partkey AS key, count(*)::BIGINT AS w FROM lineitem WHERE l_linenumber % 2 = {k} GROUP BY key"
+_blocks = lambda k: f"SELECT key * 1024 AS lo, key * 1024 + w - 1 AS hi FROM ({_half(k)})"
+_diff = f"SELECT a.grp, a.copy, a.x - b.x AS x FROM ({sketch_sql(visited_sql(_blocks(0)), _P, PS)}) a JOIN ({sketch_sql(visited_sql(_blocks(1)), _P, PS)}) b ON a.grp = b.grp AND a.copy = b.copy"
+add("l1_exact", lambda spark, d: _even_odd(d, spark, True), f"SELECT sum(abs(coalesce(a.w, 0) - coalesce(b.w, 0)))::BIGINT AS size FROM ({_half(0)}) a FULL JOIN ({_half(1)}) b USING (key)")
+add("l1_estimate", lambda spark, d: _even_odd(d, spark, False), estimate_sql(_diff, _diff, S1))
+
+
+def count_sketch(spark, d):
+    from ..operators import extras
+
+    return extras.count_sketch(W.part_keys(spark, d), "key", _P, 5, 6)
+
+
+def _count_sketch_sql() -> str:
+    from ..functions.schemes import Toeplitz2
+
+    t = Toeplitz2(_P.n, 6)
+    signs, hashes = seeds_sql(make_seeds(_P, 5, 1)), seeds_sql(make_seeds(t, 5, 1, seed=31))
+    seeds = f"SELECT s.copy, s.s0, s.a, t.q AS t_q FROM ({signs}) AS s(grp, copy, s0, a, b, q, low, zmask) JOIN ({hashes}) AS t(grp, copy, s0, a, b, q, low, zmask) ON s.copy = t.copy"
+    return f"SELECT copy, ({t.value_sql('key', 't_', DUCK)})::BIGINT AS bucket, sum(w * {_P.sign_sql('key', '', DUCK)})::BIGINT AS x FROM (SELECT *, {_P.terms('key', DUCK)[0]['h']} AS h FROM ({freq_sql(POINTS['partkey'][1])})), ({seeds}) GROUP BY copy, bucket"
+
+
+add("count_sketch", count_sketch, _count_sketch_sql())
+
+
+def count_sketch_selfjoin(spark, d):
+    from ..operators import extras
+
+    x = count_sketch(spark, d)
+    return extras.count_sketch_join(x, x)
+
+
+add("count_sketch_selfjoin", count_sketch_selfjoin, f"SELECT median(p) AS estimate FROM (SELECT copy, sum(x::HUGEINT * x)::HUGEINT::DOUBLE AS p FROM ({_count_sketch_sql()}) GROUP BY copy)")
+
+
+def change_detection(spark, d):
+    from ..operators import extras
+
+    return extras.window_changes(relops.pane_delta(_panes(spark, d), "week"), "week")
+
+
+add("change_detection", change_detection, f"SELECT week, sum(c::HUGEINT * c)::HUGEINT::DOUBLE / count(*) AS change FROM (SELECT week, x - coalesce(lag(x) OVER (PARTITION BY grp, copy ORDER BY week), 0) AS c FROM ({_pane_sql})) GROUP BY week")

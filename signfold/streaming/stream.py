@@ -21,6 +21,22 @@ def replay(spark: SparkSession, path: str, schema, files_each: int = 1) -> DataF
     return spark.readStream.schema(schema).option("maxFilesPerTrigger", files_each).parquet(path)
 
 
+def replay_files(events: DataFrame, ts: str, batches: int = 4) -> str:
+    """Writes a table as files in time order, one after the other, and returns their folder: the file
+    source takes files in the order in which they were written."""
+    spark = events.sparkSession
+    path = fresh_path(spark, "replay")
+    t = F.col(ts).cast("timestamp")
+    low, high = events.agg(F.min(F.unix_seconds(t)), F.max(F.unix_seconds(t))).first()
+    if low is None:
+        events.limit(0).write.parquet(path)
+        return path
+    part = F.least(F.floor((F.unix_seconds(t) - low) * batches / (high - low + 1)), F.lit(batches - 1))
+    for k in range(batches):
+        events.where(part == k).write.mode("append").parquet(path)
+    return path
+
+
 def with_time(events: DataFrame, ts: str = "ts", late: str = "2 hours") -> DataFrame:
     """ts as a TIMESTAMP with a watermark; tables may store it without a time zone."""
     return events.withColumn(ts, F.col(ts).cast("timestamp")).withWatermark(ts, late)

@@ -4,7 +4,6 @@ import itertools
 from collections import Counter
 
 import pytest
-from pyspark.sql import functions as F
 
 from signfold.functions.dialect import DUCK
 from signfold.functions.schemes import FIELD, PRIME, SCHEMES, AndOrder, Poly, Power, Tab, field_multiply
@@ -116,7 +115,6 @@ def test_seeds_are_stable_and_told_apart():
     s = SCHEMES["pairor3"](12)
     assert make_seeds(s, 4, 2) == make_seeds(s, 4, 2) != make_seeds(s, 4, 2, seed=2)
     assert fingerprint(s, make_seeds(s, 4, 2)) != fingerprint(s, make_seeds(s, 4, 2, seed=2))
-    assert derived(s, {"a": 0, "s0": 0, "b": 0, "q": []})["low"] == 12
+    assert derived(s, {"a": 0, "s0": 0, "b": 0, "q": []})["low"] == 13
     with pytest.raises(ValueError, match="even"):
         SCHEMES["pairor3"](11)
-    assert F is not None
