@@ -19,6 +19,7 @@ import re
 from array import array
 from collections.abc import Iterator
 from dataclasses import dataclass
+from operator import itemgetter
 
 import numpy as np
 import pyarrow as pa
@@ -26,6 +27,8 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .common import per_process
+
 SPACE = "▁"
 _UNIT = re.compile(f"{SPACE}*[^{SPACE}]+|{SPACE}+")
 _U64 = np.uint64
@@ -142,9 +145,9 @@ class Pieces:
             return [self.bytes[b] for b in char.encode("utf-8", "surrogatepass")]
         return [self.unknown]
 
-    def decode(self, ids: Iterator[int]) -> str:
+    def decode(self, ids: list[int]) -> str:
         """The text of ids; the space that encoding puts in front is taken off."""
-        raw = b"".join(map(self.value.__getitem__, ids))
+        raw = b"".join(itemgetter(*ids)(self.value)) if len(ids) > 1 else b"".join(self.value[i] for i in ids)
         return (raw[1:] if raw[:1] == b" " else raw).decode("utf-8", "replace")
 
 
@@ -470,8 +473,8 @@ def sampled_pieces(docs: DataFrame, path: str, p: Sampling = Sampling(), id_col:
     kinds = f"`{id_col}` long, {SAMPLE}" + ", ids array<int>" * with_ids
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        pieces = Pieces(path, p.temperature)
-        t = Lattices(pieces, p.most_edges)
+        t = per_process(("lattices", path, p.temperature, p.most_edges), lambda: Lattices(Pieces(path, p.temperature), p.most_edges))
+        pieces = t.pieces
         for whole in batches:
             for low in range(0, whole.num_rows, 1000):
                 batch = whole.slice(low, 1000)
