@@ -131,16 +131,24 @@ def mix_plan(docs: DataFrame, mix: Mix = Mix(), id_col: str = "doc_id", text_col
 
 def mixed(docs: DataFrame, mix: Mix = Mix(), id_col: str = "doc_id", text_col: str = "text", source_col: str = "source", length_col: str | None = "n_chars") -> DataFrame:
     """The training sequence: rows of docs, each as often as the mix takes it, in range order of
-    their training times; the text of a document that is cut ends with its last taken word."""
+    their training times; the text of a document that is cut ends with its last taken word.
+
+    The plan is made without the texts. It finds them again by two hashes of the whole row; equal rows
+    stand for each other, so one of them is kept for all their places. Texts are shuffled to meet the
+    plan, and once more into range order.
+    """
     names = docs.columns
-    carried = docs.select(F.struct(*[F.col(f"`{c}`") for c in names]).alias("_mix_row"), F.col(f"`{id_col}`").alias("_mix_id"), F.col(f"`{text_col}`").alias("_mix_text"), F.col(f"`{source_col}`").alias("_mix_source"))
-    plan = mix_plan(carried, mix, "_mix_id", "_mix_text", "_mix_source", carry=["_mix_row"])
-    rows = plan.select("size", "id", F.inline("passes"), "_mix_row").orderBy("position", "id")
+    key = [F.xxhash64(F.lit(k), *[F.struct(F.col(f"`{c}`").isNull(), F.col(f"`{c}`")) for c in names]).alias(f"_mix_key{k}") for k in (1, 2)]
+    keyed = docs.select(*key, F.col(f"`{id_col}`").alias("_mix_id"), F.col(f"`{text_col}`").alias("_mix_text"), F.col(f"`{source_col}`").alias("_mix_source"))
+    keys = ["_mix_key1", "_mix_key2"]
+    plan = mix_plan(keyed, mix, "_mix_id", "_mix_text", "_mix_source", carry=keys)
+    places = stored(plan.select("id", "size", *keys, F.inline("passes")), "places")
+    rows = docs.select(*key, F.struct(*[F.col(f"`{c}`") for c in names]).alias("_mix_row")).groupBy(*keys).agg(F.first("_mix_row").alias("_mix_row"))
+    placed = places.join(rows, keys).select("id", "words", "size", "position", "_mix_row").orderBy("position", "id")
     text = F.col("_mix_row")[text_col]
     cut = F.array_join(F.slice(F.regexp_extract_all(text, F.lit(r"[\x20\x09-\x0D]*[^\x20\x09-\x0D]+"), F.lit(0)), F.lit(1), F.col("words").cast("int")), "")
-    new = {text_col: F.when(F.col("words") < F.col("size"), cut).otherwise(text)}
-    rows = rows.select("_mix_row", new[text_col].alias("_mix_new"))
+    new = placed.select("_mix_row", F.when(F.col("words") < F.col("size"), cut).otherwise(text).alias("_mix_new"))
     out = {text_col: F.col("_mix_new")}
     if length_col in names:
         out[length_col] = F.length("_mix_new").cast(docs.schema[length_col].dataType)
-    return rows.select(*[(out.get(c, F.col("_mix_row")[c])).alias(c) for c in names])
+    return new.select(*[(out.get(c, F.col("_mix_row")[c])).alias(c) for c in names])
