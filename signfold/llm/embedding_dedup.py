@@ -61,7 +61,9 @@ def _join_block(key: tuple, table: pa.Table, cosine: float) -> pa.Table:
     """Rows of a block: is_left, class, rep, copies, vector. On the diagonal the right is the left."""
     column = table.column("vector").combine_chunks()
     unit, is_left = _matrix(column), table.column("is_left").to_numpy()
-    name, rep, copies = (table.column(c).to_numpy() for c in ("class", "rep", "copies"))
+    name, copies = table.column("class").to_numpy(), table.column("copies").to_numpy()
+    named = table.column("rep").is_valid().to_numpy()
+    rep = table.column("rep").fill_null(0).to_numpy()
     diagonal = key[-2].as_py() == key[-1].as_py()
     left = np.flatnonzero(is_left)
     right = left if diagonal else np.flatnonzero(~is_left)
@@ -73,15 +75,18 @@ def _join_block(key: tuple, table: pa.Table, cosine: float) -> pa.Table:
     if not diagonal:
         counts[right] += linked.T @ copies[left]
     met = np.flatnonzero(counts)
-    square = np.zeros((len(met), len(met)), bool)
-    if len(met):
+    nodes = met[named[met]]  # a class without an id counts but connects nothing
+    root = np.arange(len(unit))
+    if len(nodes):
         place = np.full(len(unit), -1)
-        place[met] = np.arange(len(met))
+        place[nodes] = np.arange(len(nodes))
         a, b = np.nonzero(linked)
         a, b = place[left[a]], place[right[b]]
-        square[a, b] = square[b, a] = True
-    root = met[_forest(square)] if len(met) else met
-    return pa.table({"class": pa.array(name[met], pa.string()), "links": counts[met], "a": rep[met], "b": rep[root]})
+        both = (a >= 0) & (b >= 0)
+        square = np.zeros((len(nodes), len(nodes)), bool)
+        square[a[both], b[both]] = square[b[both], a[both]] = True
+        root[nodes] = nodes[_forest(square)]
+    return pa.table({"class": pa.array(name[met], pa.string()), "links": counts[met], "a": rep[met], "b": rep[root[met]]})
 
 
 def near_embeddings(vectors: DataFrame, join: RangeJoin = RangeJoin(), id_col: str = "vec_id", vector_col: str = "embedding", label_col: str = "label") -> DataFrame:
@@ -90,7 +95,8 @@ def near_embeddings(vectors: DataFrame, join: RangeJoin = RangeJoin(), id_col: s
     Only vectors with the same label that isn't null and as many components are compared. A vector that is
     null, empty, zero or has a null or non-finite component links with nothing. Copies of a vector are
     one class, compared once, and each other copy counts as a link. Rows with the same id share a
-    component. A null id counts as a link to others but has a null component and is kept.
+    component. A null id counts as a link to others, but connects
+    nothing, has a null component and is kept.
     """
     spark = vectors.sparkSession
     v = F.col("vector")
