@@ -5,8 +5,9 @@ order: the code lengths, blocks that decode alone, and a footer with the documen
 and, inside blocks, the bit offset of every `step`-th id. Decoding looks up `longest` bits in a
 table, at all checkpoints at once.
 
-Layout: magic, u32 longest, u32 vocabulary, lengths (u8 each), blocks, footer arrays, then six u64
-(documents, ids, blocks, checkpoints, block size, offset of the footer), u32 CRC of the footer, magic.
+Layout: magic, u32 longest, u32 vocabulary, lengths (u8 each), blocks, footer arrays (null ids, ids, sizes,
+block offsets, checkpoints, block CRCs), then six u64 (documents, ids, blocks, checkpoints, block size, offset
+of the footer), u32 CRC of the footer and these, magic.
 """
 
 from __future__ import annotations
@@ -24,7 +25,7 @@ from pyspark.sql import functions as F
 from .common import commit_file, fresh_path, open_shared, stored
 
 MAGIC = b"HUFFIDS1"
-_TAIL = "<6QI8s"
+_TAIL, _NUMBERS = "<6QI8s", "<6Q"
 
 
 def code_lengths(counts: np.ndarray, longest: int = 18) -> np.ndarray:
@@ -134,7 +135,7 @@ def write_file(out, documents: Iterator[tuple[int | None, np.ndarray]], lengths:
     codes = canonical_codes(lengths)
     out.write(MAGIC + struct.pack("<II", layout.longest, len(lengths)) + lengths.tobytes())
     at = len(MAGIC) + 8 + len(lengths)
-    names, sizes, offsets, marks, total = [], [], [at], [], 0
+    names, sizes, offsets, marks, sums, total = [], [], [at], [], [], 0
     waiting: list[np.ndarray] = []
     held = 0
 
@@ -146,6 +147,7 @@ def write_file(out, documents: Iterator[tuple[int | None, np.ndarray]], lengths:
             out.write(data)
             at += len(data)
             offsets.append(at)
+            sums.append(zlib.crc32(data))
             marks.append(begins[:: layout.step].astype("<u4"))
         waiting, held = [every[n:]], len(every) - n
 
@@ -159,9 +161,10 @@ def write_file(out, documents: Iterator[tuple[int | None, np.ndarray]], lengths:
             flush(held // layout.block * layout.block)
     if held:
         flush(held)
-    parts = [np.array([n is None for n in names], "<u1"), np.array([n or 0 for n in names], "<i8"), np.array(sizes, "<i8"), np.array(offsets, "<u8"), np.concatenate(marks) if marks else np.zeros(0, "<u4")]
+    parts = [np.array([n is None for n in names], "<u1"), np.array([n or 0 for n in names], "<i8"), np.array(sizes, "<i8"), np.array(offsets, "<u8"), np.concatenate(marks) if marks else np.zeros(0, "<u4"), np.array(sums, "<u4")]
     footer = b"".join(p.tobytes() for p in parts)
-    out.write(footer + struct.pack(_TAIL, len(names), total, len(offsets) - 1, len(parts[4]), layout.block, at, zlib.crc32(footer), MAGIC))
+    numbers = struct.pack(_NUMBERS, len(names), total, len(offsets) - 1, len(parts[4]), layout.block, at)
+    out.write(footer + numbers + struct.pack("<I8s", zlib.crc32(footer + numbers), MAGIC))
     return len(names), total
 
 
@@ -170,18 +173,20 @@ def read_file(source, layout: Layout = Layout()) -> Iterator[tuple[int | None, i
     stream; a long document comes in parts."""
     end = source.seek(0, 2)
     source.seek(end - struct.calcsize(_TAIL))
-    n_docs, total, n_blocks, n_marks, block, footer_at, crc, magic = struct.unpack(_TAIL, source.read(struct.calcsize(_TAIL)))
-    source.seek(footer_at)
-    footer = source.read(end - struct.calcsize(_TAIL) - footer_at)
-    if magic != MAGIC or zlib.crc32(footer) != crc:
+    tail = source.read(struct.calcsize(_TAIL))
+    n_docs, total, n_blocks, n_marks, block, footer_at, crc, magic = struct.unpack(_TAIL, tail)
+    source.seek(min(footer_at, end))
+    footer = source.read(max(0, end - struct.calcsize(_TAIL) - footer_at))
+    if magic != MAGIC or zlib.crc32(footer + tail[: struct.calcsize(_NUMBERS)]) != crc:
         raise ValueError("not a whole file of ids")
     source.seek(0)
     head = source.read(len(MAGIC) + 8)
     longest, vocabulary = struct.unpack("<II", head[len(MAGIC) :])
     table = Table(np.frombuffer(source.read(vocabulary), np.uint8), longest)
-    cut = np.cumsum([0, n_docs, 8 * n_docs, 8 * n_docs, 8 * (n_blocks + 1), 4 * n_marks])
+    cut = np.cumsum([0, n_docs, 8 * n_docs, 8 * n_docs, 8 * (n_blocks + 1), 4 * n_marks, 4 * n_blocks])
     get = lambda k, kind: np.frombuffer(footer[cut[k] : cut[k + 1]], kind)
     nulls, names, sizes, offsets, marks = get(0, "<u1"), get(1, "<i8"), get(2, "<i8"), get(3, "<u8").astype(np.int64), get(4, "<u4")
+    sums = get(5, "<u4")
     per = -(-block // layout.step)
     doc, done = 0, 0
 
@@ -196,6 +201,9 @@ def read_file(source, layout: Layout = Layout()) -> Iterator[tuple[int | None, i
         last = min(k + layout.gather, n_blocks)
         source.seek(int(offsets[k]))
         data = source.read(int(offsets[last] - offsets[k]))
+        for b in range(k, last):
+            if zlib.crc32(data[int(offsets[b] - offsets[k]) : int(offsets[b + 1] - offsets[k])]) != sums[b]:
+                raise ValueError("not a whole file of ids: a block differs")
         here = marks[k * per : min(last * per, n_marks)].astype(np.int64)
         begins = here + 8 * (offsets[k + np.arange(len(here)) // per] - offsets[k])
         amount = min(last * block, total) - k * block

@@ -54,9 +54,10 @@ def test_file_round_trip(sizes):
             got.append((name, whole.tolist()))
             part = []
     assert got == [(n, d.tolist()) for n, d in documents]
-    broken = bytearray(out.getvalue())
-    broken[-60] ^= 1
-    if sizes:
+    places = [-61, -60, -20] + [8 + 8 + 100] * bool(sum(sizes))  # footer, numbers, and the first block
+    for place in places if sizes else []:
+        broken = bytearray(out.getvalue())
+        broken[place] ^= 1
         with pytest.raises(ValueError, match="whole"):
             list(read_file(io.BytesIO(bytes(broken)), layout))
 
