@@ -231,3 +231,37 @@ def poly2_prefix_sum(seed: dict, g: int, p: int) -> int:
 def prefix_terms(end: str, n: int) -> Column:
     """Blocks of [0, end), for the form that sums a block at a time."""
     return prefix_cover(end, n)
+
+
+# ---- any scheme whose form has degree two ----
+
+
+def quadratic_form(scheme: Scheme, seed: dict) -> tuple[int, int, list[int]]:
+    """(constant, linear part, pairs) of a form of degree two at most, from its values at 0, at single bits
+    and at pairs of bits. The field cube is such a form: squaring is linear, so a cube is a product of two
+    linear parts."""
+    f = lambda i: scheme.python_bit(i, seed)
+    constant, n = f(0), scheme.n
+    single = [f(1 << u) ^ constant for u in range(n)]
+    rows = [0] * n
+    for u in range(n):
+        for v in range(u + 1, n):
+            rows[u] |= (f(1 << u | 1 << v) ^ constant ^ single[u] ^ single[v]) << v
+    return constant, sum(b << u for u, b in enumerate(single)), rows
+
+
+def quadratic_range_sum(scheme: Scheme, seed: dict, lo: int, hi: int) -> int:
+    """Our own: a block at a time as for the quadratic scheme, for cubic5 too. Wrong for wider forms, which
+    degree() tells."""
+    constant, linear, rows = quadratic_form(scheme, seed)
+    total = 0
+    for j, q in python_cover(lo, hi, scheme.n):
+        high, low = q << j, (1 << j) - 1
+        part = linear & low
+        for u in range(j):
+            part ^= (bin(rows[u] & high).count("1") & 1) << u
+        value = constant ^ bin(linear & high).count("1") & 1
+        for u in range(j, scheme.n):
+            value ^= (high >> u & 1) & (bin(rows[u] & high).count("1") & 1)
+        total += quadratic_sum(value, part, [r & low for r in rows[:j]], j)
+    return total

@@ -115,3 +115,13 @@ def test_edges_are_left_out(spark, rows):
     for method in ("range_sum", "prefix_sum", "cover_sum", "cover_fused", "enumerate"):
         got = {r["copy"]: r["x"] for r in sketch_intervals(df, "lo", "hi", pair, seeds, method).collect()}
         assert got == (want if good else {}), method
+
+
+def test_field_cubes_are_quadratic_and_so_summable():
+    for name in ("cubic5", "quad7", "pairor3", "linear3"):
+        scheme = SCHEMES[name](6)
+        for s in make_seeds(scheme, 6, 1):
+            assert R.degree(scheme, s) <= 2
+            signs = [1 - 2 * scheme.python_bit(i, s) for i in range(64)]
+            for lo, hi in itertools.combinations_with_replacement(range(0, 64, 3), 2):
+                assert R.quadratic_range_sum(scheme, s, lo, hi) == sum(signs[lo : hi + 1])
