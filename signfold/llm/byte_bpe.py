@@ -16,7 +16,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import per_process
+from .common import in_small_batches, per_process
 
 #: Fixed value: the pre-token pattern of byte-level BPE with contractions.
 PATTERN = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
@@ -135,7 +135,7 @@ def token_counts(docs: DataFrame, path: str, limit: int = 1024, id_col: str = "d
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(sizes, pa.int64()), pa.array(counts, pa.int64())], [id_col, "n_bytes", "n_tokens"])
 
     rows = docs.select(F.col(f"`{id_col}`").cast("long").alias(id_col), F.col(f"`{text_col}`"))
-    out = rows.mapInArrow(run, f"`{id_col}` long, n_bytes long, n_tokens long")
+    out = in_small_batches(rows).mapInArrow(run, f"`{id_col}` long, n_bytes long, n_tokens long")
     return out.withColumn("over_limit", F.col("n_tokens") > limit)
 
 
@@ -155,4 +155,4 @@ def token_ids(docs: DataFrame, path: str, end_id: int | None = None, id_bytes: i
                 yield pa.RecordBatch.from_arrays([part.column(0), pa.array([len(x) // id_bytes for x in ids], pa.int64()), pa.array(ids, pa.binary())], [id_col, "n_tokens", "ids"])
 
     rows = docs.select(F.col(f"`{id_col}`").cast("long").alias(id_col), F.col(f"`{text_col}`"))
-    return rows.mapInArrow(run, f"`{id_col}` long, n_tokens long, ids binary").withColumn("tie", F.xxhash64("ids"))
+    return in_small_batches(rows).mapInArrow(run, f"`{id_col}` long, n_tokens long, ids binary").withColumn("tie", F.xxhash64("ids"))

@@ -46,6 +46,15 @@ def only(df: DataFrame, names: Iterable[str]) -> DataFrame:
     return df.select(*[F.col(f"`{n}`") for n in names])
 
 
+def in_small_batches(df: DataFrame, rows: int = 1000) -> DataFrame:
+    """df itself, after the session's Arrow batches were lowered to so many rows, if they held more: rows of
+    texts are long, and a batch lies in the executor's and in the worker's memory at once."""
+    conf, key = df.sparkSession.conf, "spark.sql.execution.arrow.maxRecordsPerBatch"
+    if not 0 < int(conf.get(key)) <= rows:
+        conf.set(key, str(rows))
+    return df
+
+
 def per_process(key, make):
     """make()'s value, kept as long as the worker process, which serves one task after the other. For
     caches that change no result."""

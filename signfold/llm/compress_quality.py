@@ -17,6 +17,8 @@ import zstandard
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from .common import in_small_batches
+
 
 @dataclass(frozen=True)
 class Fit:
@@ -159,7 +161,7 @@ def quality_scores(docs: DataFrame, model: Model, id_col: str = "doc_id", text_c
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(scores, pa.float64())], [id_col, "score"])
 
     rows = docs.select(F.col(f"`{id_col}`").cast("long").alias(id_col), F.col(f"`{text_col}`"))
-    out = rows.mapInArrow(run, f"`{id_col}` long, score double")
+    out = in_small_batches(rows).mapInArrow(run, f"`{id_col}` long, score double")
     return out.select(F.col(f"`{id_col}`"), held_out(F.col(f"`{id_col}`")).alias("held_out"), "score", (F.col("score") >= model.fit.threshold).cast("int").alias("predicted"))
 
 
@@ -175,4 +177,4 @@ def keep_good(docs: DataFrame, model: Model, text_col: str = "text") -> DataFram
             scores = _probability(np.array([compressors.features(t.as_py()) for t in batch.column(at)]), m) if compressors else np.full(batch.num_rows, m.prior)
             yield batch.filter(pa.array(scores >= m.fit.threshold))
 
-    return docs.mapInArrow(run, docs.schema)
+    return in_small_batches(docs).mapInArrow(run, docs.schema)

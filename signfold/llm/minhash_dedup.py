@@ -28,7 +28,7 @@ import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import stored
+from .common import forget, in_small_batches, stored
 from .components import components
 
 _LOWER = bytes.maketrans(b"ABCDEFGHIJKLMNOPQRSTUVWXYZ", b"abcdefghijklmnopqrstuvwxyz")
@@ -68,7 +68,7 @@ class _WordHash(dict):
     """Hashes of words, bounded by being emptied."""
 
     def __missing__(self, word: bytes) -> int:
-        if len(self) > 400_000:
+        if len(self) > 200_000:
             self.clear()
         value = self[word] = xxhash.xxh64_intdigest(word)
         return value
@@ -179,7 +179,7 @@ def sketched(docs: DataFrame, p: SketchParams, id_col: str = "doc_id", text_col:
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(sizes, pa.int64()), pa.array(keys, pa.binary()), pa.array(regs, pa.binary()), pa.array(marks, pa.list_(pa.int64()))], ["id", "n_shingles", "set_key", "regs", "marks"])
 
     rows = docs.select(F.col(f"`{id_col}`").cast("long").alias("id"), F.col(f"`{text_col}`").alias("text"))
-    return rows.mapInArrow(run, "id long, n_shingles long, set_key binary, regs binary, marks array<long>")
+    return in_small_batches(rows).mapInArrow(run, "id long, n_shingles long, set_key binary, regs binary, marks array<long>")
 
 
 def shingle_sets(docs: DataFrame, p: SketchParams, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -196,7 +196,7 @@ def shingle_sets(docs: DataFrame, p: SketchParams, id_col: str = "doc_id", text_
                 yield pa.RecordBatch.from_arrays([part.column(0), pa.ListArray.from_arrays(pa.array(offsets), values)], ["id", "shingles"])
 
     rows = docs.select(F.col(f"`{id_col}`").cast("long").alias("id"), F.col(f"`{text_col}`").alias("text"))
-    return rows.mapInArrow(run, "id long, shingles array<long>")
+    return in_small_batches(rows).mapInArrow(run, "id long, shingles array<long>")
 
 
 def _plausible(p: SketchParams):
@@ -242,6 +242,7 @@ class _Search:
         wanted = _pointed_at(docs.select(F.col(f"`{id_col}`"), F.col(f"`{text_col}`")), id_col, self.classes.select("rep"), p.filter_bits).where("_nd_hit")
         # an id that stands for several texts has a row for each: a pair links if any two of them do
         self.sets = stored(shingle_sets(wanted, p, id_col, text_col).withColumnRenamed("id", "rep"), "sets")
+        self.scratch = [self.members, self.classes, self.sets]
         self.tested: DataFrame | None = None
         self.links: DataFrame | None = None
 
@@ -259,6 +260,7 @@ class _Search:
         sb = self.sets.select(F.col("rep").alias("b"), F.col("shingles").alias("in_b"))
         both = F.size(F.array_intersect("in_a", "in_b")).cast("long")
         met = likely.join(sb, "b").join(sa, "a").select("a", "b", (F.size("in_a") + F.size("in_b")).cast("long").alias("n"), both.alias("both"))
+        self.scratch.append(likely)
         links = stored(met.where(100 * F.col("both") >= p.percent * (F.col("n") - F.col("both"))).select("a", "b"), "links")
         self.tested = likely if self.tested is None else self.tested.union(likely)
         self.links = links if self.links is None else self.links.union(links)
@@ -270,7 +272,8 @@ class _Search:
         named = self.members.select("bucket", "rep").join(found.withColumnRenamed("node", "rep"), "rep", "left").join(ends, "rep", "left")
         named = named.select("bucket", "rep", F.coalesce("component", "rep").alias("component"), F.coalesce("degree", F.lit(0)).alias("degree"))
         mixed = named.groupBy("bucket").agg(F.min("component").alias("least"), F.max("component").alias("most"), F.count("*").alias("members"), F.max(F.struct("degree", "rep", "component")).alias("top")).where("least < most")
-        return stored(named.join(mixed.select("bucket", "top", "members"), "bucket"), "mixed")
+        self.scratch.append(stored(named.join(mixed.select("bucket", "top", "members"), "bucket"), "mixed"))
+        return self.scratch[-1]
 
     def crowded_pairs(self, crowds: DataFrame) -> DataFrame:
         """Pairs across components in crowded buckets that may link, one for two components and block.
@@ -352,9 +355,11 @@ def near_duplicates(docs: DataFrame, params: SketchParams = SketchParams(), id_c
     sk = stored(sketched(docs, params, id_col, text_col), "sketches")
     named = sk.where("n_shingles > 0 and id is not null")
     classes = stored(named.groupBy("set_key").agg(F.min("id").alias("rep"), F.first("n_shingles").alias("n"), F.first("regs").alias("regs"), F.first("marks").alias("marks")), "classes")
-    links = _Search(docs, classes, params, id_col, text_col).run()
+    search = _Search(docs, classes, params, id_col, text_col)
+    links = search.run()
     copies = named.join(classes.select("set_key", "rep"), "set_key").where("id <> rep").select(F.col("id").alias("a"), F.col("rep").alias("b"))
     found = components(reduce(DataFrame.union, [links, copies])).withColumnRenamed("node", "id")
+    forget(classes, *search.scratch)
     component = F.coalesce("component", "id")
     return sk.join(found, "id", "left").select("id", "n_shingles", component.alias("component_id"), F.coalesce(F.col("id") == component, F.lit(True)).alias("kept"))
 

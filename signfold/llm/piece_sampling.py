@@ -27,7 +27,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import per_process
+from .common import in_small_batches, per_process
 
 SPACE = "▁"
 _UNIT = re.compile(f"{SPACE}*[^{SPACE}]+|{SPACE}+")
@@ -42,8 +42,8 @@ class Sampling:
     k: int = 2
     temperature: float = 1.0
     seed: int = 5
-    most_edges: int = 4_000_000
-    batch_units: int = 100_000
+    most_edges: int = 2_000_000
+    batch_units: int = 60_000
 
 
 def _mixed(*keys: np.ndarray) -> np.ndarray:
@@ -128,7 +128,7 @@ class Pieces:
         keys = np.array([(n << 21) | ord(c) for n, c in steps], np.int64)
         order = np.argsort(keys)
         self.step_keys, self.step_to = np.append(keys[order], np.int64(2**62)), np.append(np.array(list(steps.values()), np.int64)[order], 0)
-        self.first_step = np.zeros(0x110000, np.int64)
+        self.first_step = np.zeros(0x110000, np.int32)
         for (node, c), to in steps.items():
             if node == 0:
                 self.first_step[ord(c)] = to
@@ -188,7 +188,7 @@ class Lattices:
         for k in range(p.longest):
             fits = left[at] > k
             at, node = at[fits], node[fits]
-            node = p.stepped(node, chars[at + k]) if k else p.first_step[chars]
+            node = p.stepped(node, chars[at + k]) if k else p.first_step[chars].astype(np.int64)
             alive = node > 0
             at, node = at[alive], node[alive]
             ends = p.node_piece[node] >= 0
@@ -490,4 +490,4 @@ def sampled_pieces(docs: DataFrame, path: str, p: Sampling = Sampling(), id_col:
                 yield pa.RecordBatch.from_arrays([pa.array(c, kind) for c, kind in zip(columns, types, strict=True)], fields)
 
     rows = docs.select(F.col(f"`{id_col}`").cast("long").alias(id_col), F.col(f"`{text_col}`"))
-    return rows.mapInArrow(run, kinds)
+    return in_small_batches(rows).mapInArrow(run, kinds)

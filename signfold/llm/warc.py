@@ -20,7 +20,7 @@ import zstandard
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import commit_file, fresh_path, open_shared, stored
+from .common import commit_file, fresh_path, in_small_batches, open_shared, stored
 
 #: The skippable frame that marks a dictionary, the frame that a compressed one starts with,
 #: and the profile of revisits to an identical payload.
@@ -186,7 +186,7 @@ def write_warc(rows: DataFrame, path: str | None = None, a: Archive = Archive())
             files.append((uri, counted[0]))
         yield pa.RecordBatch.from_arrays([pa.array([f for f, _ in files], pa.string()), pa.array([n for _, n in files], pa.int64())], ["file", "n_records"])
 
-    return stored(rows.mapInArrow(run, "file string, n_records long"), "warc-files")
+    return stored(in_small_batches(rows).mapInArrow(run, "file string, n_records long"), "warc-files")
 
 
 def read_warc(spark: SparkSession, files: DataFrame, with_payload: bool = False) -> DataFrame:
