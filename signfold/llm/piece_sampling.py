@@ -17,9 +17,10 @@ import heapq
 import math
 import re
 from array import array
+from collections import Counter
 from collections.abc import Iterator
 from dataclasses import dataclass
-from operator import itemgetter
+from itertools import repeat
 
 import numpy as np
 import pyarrow as pa
@@ -42,8 +43,8 @@ class Sampling:
     k: int = 2
     temperature: float = 1.0
     seed: int = 5
-    most_edges: int = 2_000_000
-    batch_units: int = 60_000
+    most_edges: int = 6_000_000
+    batch_units: int = 80_000
 
 
 def _mixed(*keys: np.ndarray) -> np.ndarray:
@@ -111,6 +112,7 @@ class Pieces:
         self.value = [self.names[i].replace(SPACE, " ").encode() if i in order else b"" for i in range(n)]
         for b, i in self.bytes.items():
             self.value[i] = bytes([b])
+        self.values = np.array(self.value, object)
 
     def _trie(self) -> None:
         """Pieces as a table of steps (node, character) to node, sorted, and each node's piece."""
@@ -145,14 +147,19 @@ class Pieces:
             return [self.bytes[b] for b in char.encode("utf-8", "surrogatepass")]
         return [self.unknown]
 
-    def decode(self, ids: list[int]) -> str:
+    def decode(self, ids: np.ndarray | list[int]) -> str:
         """The text of ids; the space that encoding puts in front is taken off."""
-        raw = b"".join(itemgetter(*ids)(self.value)) if len(ids) > 1 else b"".join(self.value[i] for i in ids)
+        raw = b"".join(self.values[ids].tolist()) if len(ids) else b""
         return (raw[1:] if raw[:1] == b" " else raw).decode("utf-8", "replace")
 
 
 def units(text: str) -> list[str]:
-    return _UNIT.findall(SPACE + text.replace(" ", SPACE)) if text else []
+    """The text with a space in front, cut before each run of spaces."""
+    if not text:
+        return []
+    if text[0] != " " and text[-1] != " " and "  " not in text and SPACE not in text:
+        return (SPACE + text.replace(" ", " " + SPACE)).split(" ")
+    return _UNIT.findall(SPACE + text.replace(" ", SPACE))
 
 
 class Lattices:
@@ -167,6 +174,7 @@ class Lattices:
         self.first = array("q", [0, 0])  # edges of state s: first[s] to first[s + 1]
         self.sum, self.next, self.id, self.log = array("d"), array("i"), array("i"), array("d")
         self.kept = (2, 0)
+        self.met: set[str] = set()  # units that were built for one call
 
     def add(self, names: list[str]) -> list[int]:
         """Builds the lattices of new units together and gives the states in which they start.
@@ -241,23 +249,26 @@ class Lattices:
         return number[np.cumsum(sizes) - sizes].tolist()
 
     def states(self, names: list[str]) -> np.ndarray:
-        """The state in which each unit starts. Units that are met once only are built for this call and
-        the walks that follow it; forget() takes them off again."""
-        out = list(map(self.start.get, names))
-        gaps = [k for k, s in enumerate(out) if s is None]
-        if gaps:
-            often: dict[str, int] = {}
-            for k in gaps:
-                often[names[k]] = often.get(names[k], 0) + 1
-            stay = [x for x, n in often.items() if n > 1]
-            pass_by = [x for x, n in often.items() if n == 1]
-            if stay:
-                self.start.update(zip(stay, self.add(stay), strict=True))
+        """The state in which each unit starts. A unit that is met for the first time is built for this call
+        and the walks that follow it only; forget() takes it off again."""
+        out = np.fromiter(map(self.start.get, names, repeat(-1)), np.int64, len(names))
+        gaps = np.flatnonzero(out < 0)
+        if len(gaps):
+            lacking = [names[k] for k in gaps.tolist()]
+            counted, before = Counter(lacking), self.met
+            stay = [x for x, n in counted.items() if n > 1 or x in before]
+            made = dict(zip(stay, self.add(stay), strict=True)) if stay else {}
+            self.start.update(made)
             self.kept = (len(self.first), len(self.sum))
-            brief = dict(zip(pass_by, self.add(pass_by), strict=True)) if pass_by else {}
-            for k in gaps:
-                out[k] = brief[names[k]] if names[k] in brief else self.start[names[k]]
-        return np.array(out, np.int64)
+            pass_by = list(counted.keys() - made.keys())
+            if len(before) > self.most // 20:
+                before.clear()
+            before.difference_update(stay)
+            before.update(pass_by)
+            if pass_by:
+                made.update(zip(pass_by, self.add(pass_by), strict=True))
+            out[gaps] = np.fromiter(map(made.__getitem__, lacking), np.int64, len(lacking))
+        return out
 
     def forget(self) -> None:
         """Takes off what was built to be used once, or everything if there is too much of it."""
@@ -481,9 +492,8 @@ def sampled_pieces(docs: DataFrame, path: str, p: Sampling = Sampling(), id_col:
                 names, texts, rows = batch.column(0).to_pylist(), batch.column(1).to_pylist(), []
                 for name, text, of in zip(names, texts, sample_texts(texts, names, t, p), strict=True):
                     for s, (ids, f) in enumerate(of):
-                        listed = ids.tolist()
-                        row = (name, s, len(listed), zlib.crc32(ids.astype("<u4").tobytes()), f.log, f.perturbed, f.inclusion, pieces.decode(listed) == (text or ""))
-                        rows.append((*row, listed) if with_ids else row)
+                        row = (name, s, len(ids), zlib.crc32(ids.astype("<u4").tobytes()), f.log, f.perturbed, f.inclusion, pieces.decode(ids) == (text or ""))
+                        rows.append((*row, ids.tolist()) if with_ids else row)
                 columns = list(zip(*rows, strict=True)) or [[]] * (8 + with_ids)
                 types = [pa.int64(), pa.int32(), pa.int64(), pa.int64(), pa.float64(), pa.float64(), pa.float64(), pa.bool_()] + [pa.list_(pa.int32())] * with_ids
                 fields = [id_col, *[x.split(" ")[0] for x in SAMPLE.split(", ")]] + ["ids"] * with_ids
