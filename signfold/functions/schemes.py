@@ -40,6 +40,9 @@ class Scheme:
     independence = 0
     summable = False
 
+    def __post_init__(self):
+        """Schemes with demands on n check them here."""
+
     @property
     def mask(self) -> int:
         return (1 << self.n) - 1
