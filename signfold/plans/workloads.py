@@ -135,11 +135,11 @@ def zipf_table(z: float, bits: int = 14, permuted: bool = False) -> list[tuple[i
 
 
 def zipf_points(spark: SparkSession, d: str, z: float, permuted: bool = False) -> DataFrame:
-    """100,000 lines at most, by rank in a mix of their columns, drawn onto a Zipf law over 2^14 keys. The
-    law's table has 2^14 rows."""
+    """All lines, by a mix of their columns, drawn onto a Zipf law over 2^14 keys. The law's table has 2^14
+    rows."""
     a = F.col("l_orderkey") * 1000003 + F.col("l_partkey") * 10007 + F.col("l_suppkey") * 101 + F.col("l_linenumber")
     u = F.pmod(F.pmod(a, F.lit(2147483647)) * 48271, F.lit(2147483647))
-    lines = read(spark, d, "lineitem", "l_orderkey", "l_partkey", "l_suppkey", "l_linenumber").select(u.alias("u")).orderBy("u").limit(100_000)
+    lines = read(spark, d, "lineitem", "l_orderkey", "l_partkey", "l_suppkey", "l_linenumber").select(u.alias("u"))
     law = spark.createDataFrame(zipf_table(z, permuted=permuted), "low long, high long, key long")
     # a bucket of the unit interval narrows the search to a few rows of the law
     part = lambda c: F.call_function("shiftright", c, F.lit(17))
