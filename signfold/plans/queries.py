@@ -102,6 +102,13 @@ def scheme_of(name: str, n: int) -> Scheme:
     return SCHEMES[name](n)
 
 
+def fitted(scheme: Scheme, *relations: DataFrame) -> Scheme:
+    """scheme, or the same with the domain of all keys if one of the relations has keys beyond its own. The
+    SQL is written for the smaller domain, in which small tables stay."""
+    beyond = F.col("key") >= 1 << scheme.n
+    return scheme if scheme.n >= W.KEY or all(r.where(beyond).isEmpty() for r in relations) else scheme_of(scheme.name, W.KEY)
+
+
 # ---- exact sizes ----
 
 for _name, (_r, _s) in {"lineitem_orders": ("orderkey", "orders"), "orders_customer": ("custkey", "customers"), "lineitem_part": ("partkey", "parts"), "orderday_shipday": ("orderday", "shipday")}.items():
@@ -133,8 +140,10 @@ GENERATED = {"linear3": ("partkey", 30), "linear2": ("partkey", 30), "pairor3":
 
 def generated(spark, d, name):
     relation, n = GENERATED[name]
-    scheme = scheme_of(name, n)
-    keys = POINTS[relation][0](spark, d).distinct()
+    points, scheme = POINTS[relation][0](spark, d), scheme_of(name, n)
+    if POINTS[relation][2] > n:
+        scheme = fitted(scheme, points)
+    keys = points.distinct()
     return sketch.sketch_points(keys, "key", scheme, make_seeds(scheme, 4 if name.startswith("tab") else S1, 2))
 
 
@@ -294,8 +303,12 @@ add("f_evaluations", f_evaluations, f"""SELECT count(*) AS sums, sum(n)::BIGINT
 
 
 def _estimate(spark, d, r, s, scheme, seeds, s1):
-    a = sketch.sketch_points(POINTS[r][0](spark, d), "key", scheme, seeds)
-    b = a if r == s else sketch.sketch_points(POINTS[s][0](spark, d), "key", scheme, seeds)
+    points = {k: POINTS[k][0](spark, d) for k in (r, s)}
+    wide = fitted(scheme, *points.values())
+    if wide is not scheme:
+        scheme, seeds = wide, make_seeds(wide, s1, len(seeds) // s1)
+    a = sketch.sketch_points(points[r], "key", scheme, seeds)
+    b = a if r == s else sketch.sketch_points(points[s], "key", scheme, seeds)
     return sketch.estimate(a, b, s1)
 
 

@@ -1,8 +1,11 @@
 """Workloads are whole: nothing is capped, sampled or left out as tables grow."""
 
+import pytest
 from pyspark.sql import functions as F
 
+from signfold.functions.seeds import make_seeds
 from signfold.plans import workloads as W
+from signfold.plans.queries import QUERIES, S1, S2, scheme_of
 
 
 def test_zipf_points_draws_every_line(spark, tmp_path):
@@ -12,3 +15,29 @@ def test_zipf_points_draws_every_line(spark, tmp_path):
     assert flat["n"] == 120_000 and flat["keys"] > 15_000 and flat["last"] > 16_300
     steep = W.zipf_points(spark, str(tmp_path), 2.0)
     assert steep.count() == 120_000 and steep.where("key > 0").count() > 40_000
+
+
+def signs(scheme, seeds, keys):
+    return {(s["grp"], s["copy"]): sum(w * (1 - 2 * scheme.python_bit(k, s)) for k, w in keys.items()) for s in seeds}
+
+
+@pytest.mark.parametrize("name", ["cubic5", "cubic5_int"])
+def test_cubic5_counts_keys_beyond_20_bits(spark, tmp_path, name):
+    keys = {5: 1, 9: 3, 1 << 20: 2, (1 << 20) + 77: 1, (1 << 29) + 3: 4}
+    rows = [(k, k) for k, w in keys.items() for _ in range(w)]
+    spark.createDataFrame(rows, "l_orderkey long, l_partkey long").write.parquet(f"{tmp_path}/lineitem.parquet")
+    scheme = scheme_of(name, W.KEY)
+    seeds = make_seeds(scheme, S1, 2)
+    got = {(r["grp"], r["copy"]): r["x"] for r in QUERIES[f"gen_{name}"](spark, str(tmp_path)).collect()}
+    assert got == signs(scheme, seeds, dict.fromkeys(keys, 1))
+
+
+def test_joinsize_cubic5_counts_keys_beyond_20_bits(spark, tmp_path):
+    lines, orders = {3: 2, (1 << 20) + 1: 5, (1 << 21) + 9: 4}, {3: 1, (1 << 20) + 1: 1, (1 << 21) + 9: 1}
+    spark.createDataFrame([(k,) for k, w in lines.items() for _ in range(w)], "l_orderkey long").write.parquet(f"{tmp_path}/lineitem.parquet")
+    spark.createDataFrame([(k,) for k in orders], "o_orderkey long").write.parquet(f"{tmp_path}/orders.parquet")
+    scheme = scheme_of("cubic5", W.KEY)
+    seeds = make_seeds(scheme, S1, S2)
+    x, y = signs(scheme, seeds, lines), signs(scheme, seeds, orders)
+    means = sorted(sum(x[g, c] * y[g, c] for c in range(S1)) / S1 for g in range(S2))
+    assert QUERIES["joinsize_cubic5_lineitem_orders"](spark, str(tmp_path)).first()["estimate"] == means[S2 // 2]
