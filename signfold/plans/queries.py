@@ -618,6 +618,10 @@ _few_sql = f"SELECT DISTINCT lo, hi FROM ({INTERVALS['span'][1]}) WHERE lo % 50
 _ij = f"SELECT lo, hi, count(*) AS rows FROM ({_few_sql}) i JOIN ({POINTS['orderday'][1]}) p ON p.key BETWEEN i.lo AND i.hi GROUP BY lo, hi"
 for _strategy in ("dyadic", "bins", "loop"):
     add(f"interval_join_{_strategy}", lambda spark, d, s=_strategy: relops.interval_join(W.order_days(spark, d), _few(spark, d), "key", "lo", "hi", s, n=W.DAY).groupBy("lo", "hi").agg(F.count("*").alias("rows")), _ij)
+# the same joins with every span; the order days are summed first, so that pairs are spans by days
+_all_sql = f"SELECT lo, hi, sum(w)::BIGINT AS rows FROM (SELECT DISTINCT lo, hi FROM ({INTERVALS['span'][1]})) i JOIN ({freq_sql(POINTS['orderday'][1])}) p ON p.key BETWEEN i.lo AND i.hi GROUP BY lo, hi"
+for _strategy in ("dyadic", "bins", "loop"):
+    add(f"interval_join_all_{_strategy}", lambda spark, d, s=_strategy: relops.interval_join(sketch.frequencies(W.order_days(spark, d), "key"), W.customer_spans(spark, d).distinct(), "key", "lo", "hi", s, n=W.DAY).groupBy("lo", "hi").agg(F.sum("w").cast("bigint").alias("rows")), _all_sql)
 add("semi_anti_keys", lambda spark, d: relops.semi_join(W.read(spark, d, "orders", "o_orderkey"), W.read(spark, d, "lineitem", "l_orderkey"), F.expr("o_orderkey = l_orderkey")).agg(F.count("*").alias("n")).select(F.lit("with lines").alias("what"), "n").union(relops.anti_join(W.read(spark, d, "orders", "o_orderkey"), W.read(spark, d, "lineitem", "l_orderkey"), F.expr("o_orderkey = l_orderkey")).agg(F.count("*").alias("n")).select(F.lit("without").alias("what"), "n")), "SELECT 'with lines' AS what, count(*) AS n FROM orders WHERE o_orderkey IN (SELECT l_orderkey FROM lineitem) UNION ALL SELECT 'without', count(*) FROM orders WHERE o_orderkey NOT IN (SELECT l_orderkey FROM lineitem)")
 for _how in ("left", "full"):
     add(f"outer_join_{_how}", lambda spark, d, h=_how: relops.join(W.read(spark, d, "customer", "c_custkey"), W.read(spark, d, "orders", "o_custkey"), F.expr("c_custkey = o_custkey"), h, "merge").agg(F.count("*").alias("rows"), F.count("o_custkey").alias("met")), f"SELECT count(*) AS rows, count(o_custkey) AS met FROM customer {_how.upper()} JOIN orders ON c_custkey = o_custkey")

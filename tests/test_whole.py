@@ -1,11 +1,14 @@
 """Workloads are whole: nothing is capped, sampled or left out as tables grow."""
 
+from datetime import date, timedelta
+
+import duckdb
 import pytest
 from pyspark.sql import functions as F
 
 from signfold.functions.seeds import make_seeds
 from signfold.plans import workloads as W
-from signfold.plans.queries import QUERIES, S1, S2, scheme_of
+from signfold.plans.queries import ORACLES, QUERIES, S1, S2, scheme_of
 
 
 def test_zipf_points_draws_every_line(spark, tmp_path):
@@ -41,3 +44,21 @@ def test_joinsize_cubic5_counts_keys_beyond_20_bits(spark, tmp_path):
     x, y = signs(scheme, seeds, lines), signs(scheme, seeds, orders)
     means = sorted(sum(x[g, c] * y[g, c] for c in range(S1)) / S1 for g in range(S2))
     assert QUERIES["joinsize_cubic5_lineitem_orders"](spark, str(tmp_path)).first()["estimate"] == means[S2 // 2]
+
+
+@pytest.mark.parametrize("strategy", ["dyadic", "bins", "loop"])
+def test_interval_join_all_joins_every_span(spark, tmp_path, strategy):
+    days = {1: [0, 7, 7, 40], 2: [13, 13], 3: [1, 99], 4: [50, 60], 5: [1, 99, 30]}
+    rows = [(c, date(1995, 1, 1) + timedelta(t)) for c, ts in days.items() for t in ts]
+    spark.createDataFrame(rows, "o_custkey long, o_orderdate date").write.parquet(f"{tmp_path}/orders.parquet")
+    every = [t for ts in days.values() for t in ts]
+    want = {(min(ts), max(ts)): sum(min(ts) <= t <= max(ts) for t in every) for ts in days.values()}
+    got = QUERIES[f"interval_join_all_{strategy}"](spark, str(tmp_path)).collect()
+    assert {(r["lo"], r["hi"]): r["rows"] for r in got} == want and len(got) == len(want)
+
+
+def test_interval_join_all_equals_its_sql(spark, small):
+    con = duckdb.connect()
+    con.execute(f"CREATE VIEW orders AS SELECT * FROM '{small}/orders.parquet'")
+    want = sorted(con.execute(ORACLES["interval_join_all_dyadic"]).fetchall())
+    assert sorted(tuple(r) for r in QUERIES["interval_join_all_dyadic"](spark, small).select("lo", "hi", "rows").collect()) == want
