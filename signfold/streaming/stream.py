@@ -16,25 +16,39 @@ from ..operators.sketch import merge, sketch_intervals
 from ..sources.shared import fresh_path
 
 
-def replay(spark: SparkSession, path: str, schema, files_each: int = 1) -> DataFrame:
-    """Parquet files as a stream, in the order in which they were written."""
-    return spark.readStream.schema(schema).option("maxFilesPerTrigger", files_each).parquet(path)
+def replay(spark: SparkSession, path: str, schema, files_each: int | None = 1) -> DataFrame:
+    """Parquet files as a stream, in the order in which they were written; without files_each, all that are
+    there are one micro-batch."""
+    reader = spark.readStream.schema(schema)
+    return (reader.option("maxFilesPerTrigger", files_each) if files_each else reader).parquet(path)
 
 
-def replay_files(events: DataFrame, ts: str, batches: int = 4) -> str:
-    """Writes a table as files in time order, one after the other, and returns their folder: the file
-    source takes files in the order in which they were written."""
+def replay_chunks(events: DataFrame, ts: str, batches: int = 4, flush: int | None = None) -> Iterator[str]:
+    """Writes a table in chunks of time, one after the other, and yields their folder after each. A chunk may
+    have many files, in no order. flush: a last chunk has one row of nulls, so many seconds after the
+    table's last, to move watermarks beyond it."""
     spark = events.sparkSession
     path = fresh_path(spark, "replay")
     t = F.col(ts).cast("timestamp")
     low, high = events.agg(F.min(F.unix_seconds(t)), F.max(F.unix_seconds(t))).first()
     if low is None:
         events.limit(0).write.parquet(path)
-        return path
+        yield path
+        return
     part = F.least(F.floor((F.unix_seconds(t) - low) * batches / (high - low + 1)), F.lit(batches - 1))
     for k in range(batches):
         events.where(part == k).write.mode("append").parquet(path)
-    return path
+        yield path
+    if flush is not None:
+        end = F.timestamp_seconds(F.lit(high + flush))
+        spark.range(1).select(*[(end if f.name == ts else F.lit(None)).cast(f.dataType).alias(f.name) for f in events.schema]).write.mode("append").parquet(path)
+        yield path
+
+
+def replay_files(events: DataFrame, ts: str, batches: int = 4) -> str:
+    """Writes a table as files in time order, one after the other, and returns their folder: the file
+    source takes files in the order in which they were written."""
+    return list(replay_chunks(events, ts, batches))[-1]
 
 
 def with_time(events: DataFrame, ts: str = "ts", late: str = "2 hours") -> DataFrame:
@@ -77,18 +91,19 @@ def run_to_memory(df: DataFrame, name: str, mode: str = "complete") -> DataFrame
     return spark.table(name)
 
 
-def run_each_batch(df: DataFrame, each: Callable[[DataFrame, int], None], mode: str = "update") -> None:
+def run_each_batch(df: DataFrame, each: Callable[[DataFrame, int], None], mode: str = "update", checkpoint: str | None = None) -> None:
     spark = df.sparkSession
-    q = df.writeStream.outputMode(mode).foreachBatch(each).option("checkpointLocation", fresh_path(spark, "each")).trigger(availableNow=True).start()
+    q = df.writeStream.outputMode(mode).foreachBatch(each).option("checkpointLocation", checkpoint or fresh_path(spark, "each")).trigger(availableNow=True).start()
     q.awaitTermination()
 
 
-def session_sketch(stream: DataFrame, user: str, ts: str, gap: str, scheme: Scheme, seeds: Sequence[dict], path: str) -> None:
-    """Closed sessions' range sums, a sketch written for each micro-batch; merging them gives the whole."""
+def session_sketch(stream: DataFrame, user: str, ts: str, gap: str, scheme: Scheme, seeds: Sequence[dict], path: str, checkpoint: str | None = None) -> None:
+    """Closed sessions' range sums, a sketch written for each micro-batch; merging them gives the whole. With a
+    checkpoint, a later call goes on where the last one has ended."""
     def each(batch: DataFrame, number: int) -> None:
         sketch_intervals(batch, "lo", "hi", scheme, seeds).withColumn("batch", F.lit(number)).write.mode("overwrite").parquet(f"{path}/batch={number}")
 
-    run_each_batch(session_intervals(stream, user, ts, gap), each, "append")
+    run_each_batch(session_intervals(stream, user, ts, gap), each, "append", checkpoint)
 
 
 def merged(spark: SparkSession, path: str) -> DataFrame:

@@ -1,12 +1,13 @@
 """Workloads are whole: nothing is capped, sampled or left out as tables grow."""
 
-from datetime import date, timedelta
+from datetime import date, datetime, timedelta
 
 import duckdb
 import pytest
 from pyspark.sql import functions as F
 
 from signfold.functions.seeds import make_seeds
+from signfold.operators import sketch
 from signfold.plans import workloads as W
 from signfold.plans.queries import ORACLES, QUERIES, S1, S2, scheme_of
 
@@ -62,3 +63,15 @@ def test_interval_join_all_equals_its_sql(spark, small):
     con.execute(f"CREATE VIEW orders AS SELECT * FROM '{small}/orders.parquet'")
     want = sorted(con.execute(ORACLES["interval_join_all_dyadic"]).fetchall())
     assert sorted(tuple(r) for r in QUERIES["interval_join_all_dyadic"](spark, small).select("lo", "hi", "rows").collect()) == want
+
+
+def test_stream_sessions_are_those_of_the_batch(spark, tmp_path):
+    """Files of a chunk out of order in time, and sessions that are open at the end."""
+    rows = [(u, datetime(2024, 1, 1) + timedelta(hours=7 * k + u, minutes=11 * (k % 5))) for u in range(6) for k in range(40)]
+    rows += [(u, t + timedelta(minutes=50)) for u, t in rows]
+    events = spark.createDataFrame([(u, t, "view") for u, t in sorted(rows, key=lambda r: r[1], reverse=True)], "user_id long, ts timestamp_ntz, event_type string")
+    events.repartition(3).sortWithinPartitions(F.desc("ts")).write.parquet(f"{tmp_path}/events.parquet")
+    scheme = scheme_of("pairor3", W.SECOND)
+    want = sketch.sketch_intervals(W.sessions(spark, str(tmp_path)), "lo", "hi", scheme, make_seeds(scheme, 4, 1))
+    got = QUERIES["stream_sessions_intervals"](spark, str(tmp_path))
+    assert sorted(map(tuple, got.select("grp", "copy", "x").collect())) == sorted(map(tuple, want.select("grp", "copy", "x").collect()))
