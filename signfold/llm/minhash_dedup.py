@@ -279,8 +279,9 @@ class _Search:
         """Pairs across components in crowded buckets that may link, one for two components and block.
 
         The members outside the component with the bucket's most linked member, in blocks, meet all
-        members, in blocks. What they share is counted on 31 bits of each hash; three that fall
-        together are allowed for, and the pair is confirmed later on the full sets.
+        members, in blocks. What they share is counted on 31 bits of each hash. Hashes of a set that
+        fall together lower the count by no more than the set has lost by them, which is added; hashes of
+        two sets that fall together raise it. The pair is confirmed later on the full sets.
         """
         p = self.p
         sets = self.sets.select("rep", F.transform("shingles", lambda x: x.bitwiseAND(F.lit(2**31 - 1)).cast("int")).alias("shingles"))
@@ -305,6 +306,7 @@ class _Search:
             row, column = row[common], number[inverse[common]]
             order = np.argsort(column, kind="stable")
             row, column = row[order], column[order]
+            lost = np.bincount(row[1:][(row[1:] == row[:-1]) & (column[1:] == column[:-1])], minlength=len(sizes))
             place = np.where(is_left, np.cumsum(is_left), np.cumsum(~is_left)) - 1
             lefts, rights = np.flatnonzero(is_left), np.flatnonzero(~is_left)
             both = np.zeros((len(lefts), len(rights)), np.float32)
@@ -316,15 +318,17 @@ class _Search:
                 a[place[r[is_left[r]]], c[is_left[r]]] = 1
                 b[place[r[~is_left[r]]], c[~is_left[r]]] = 1
                 both += a @ b.T
-            both += 3
+            sure = both.astype(np.float64)
+            both = sure + 3 + np.minimum(lost[lefts][:, None], lost[rights][None, :])
             total = sizes[lefts][:, None] + sizes[rights][None, :]
             x, y = np.nonzero((100 * both >= percent * (total - both)) & (component[lefts][:, None] != component[rights][None, :]))
             x, y = lefts[x], rights[y]
             pairs = np.stack([np.minimum(component[x], component[y]), np.maximum(component[x], component[y])], axis=1)
-            sure = both[place[x], place[y]] - 3
+            sure = sure[place[x], place[y]]
+            over = 3 + 4 * (sizes[x] * sizes[y] / 2**31)
             order = np.argsort(-sure / (sizes[x] + sizes[y] - sure), kind="stable")  # the likeliest stands for its components
             _, first = np.unique(pairs[order], axis=0, return_index=True)
-            certain = 100 * (sure - 3) >= percent * (sizes[x] + sizes[y] - sure + 3)
+            certain = 100 * (sure - over) >= percent * (sizes[x] + sizes[y] - sure + over)
             keep = np.union1d(order[first], np.flatnonzero(~certain))
             x, y = rep[x[keep]], rep[y[keep]]
             return pa.table({"a": np.minimum(x, y), "b": np.maximum(x, y)})
