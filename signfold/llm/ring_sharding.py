@@ -81,7 +81,7 @@ def sharded(docs: DataFrame, ring: Ring = Ring(), law: str = "rows", key_col: st
 
     law 'rows': the load is rows and rooms differ by one at most, so counts do too.
     law 'bytes': the load is `size` and each room is (1 + slack) times the mean; a row belongs to the
-    shard where its bytes begin. law 'key': loads aren't bounded, so the key and the ring decide
+    shard where its bytes begin; a row without bytes counts as one, as it would meet no cut. law 'key': loads aren't bounded, so the key and the ring decide
     alone, and grown_shard is the shard when there is one more. Rows with equal keys are neighbours
     on the ring and are told apart by their columns shard them in a stable order; a null key is
     a key like others. An empty table gives an empty one. Columns of docs named like the new ones
@@ -91,7 +91,7 @@ def sharded(docs: DataFrame, ring: Ring = Ring(), law: str = "rows", key_col: st
         raise ValueError(law)
     spark, own = docs.sparkSession, [c for c in docs.columns if c not in ("shard", "slot", "grown_shard") and not c.startswith("_ring_")]
     place, order = place_of(F.col(f"`{key_col}`"), ring)
-    load = F.lit(1).cast("long") if law == "rows" or size is None else size
+    load = F.lit(1).cast("long") if law == "rows" or size is None else F.greatest(F.coalesce(size, F.lit(0)), F.lit(1))
     df = docs.select(*[F.col(f"`{c}`") for c in own], place.alias("_ring_place"), order.alias("_ring_order"), load.alias("_ring_load"))
     owners = ring.owners()
     ties = [F.col("_ring_order")] + [F.col(f"`{c}`") for c in own if dict(docs.dtypes)[c] in ("bigint", "int", "string", "double")]
