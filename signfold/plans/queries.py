@@ -417,6 +417,15 @@ def xor_and_degree(spark, d):
     return spark.createDataFrame([(k, max(degree(scheme_of(k, 6), s) for s in make_seeds(scheme_of(k, 6), 8, 1))) for k in names], "scheme string, degree long")
 
 
+@query("xor_and_degree_all")
+def xor_and_degree_all(spark, d):
+    """The same for every scheme of the comparison, those without fast range sums among them."""
+    from ..functions.rangesum import degree
+
+    names = ("linear3", "pairor3", "quad7", "cubic5", "cubic5_int", "poly4")
+    return spark.createDataFrame([(k, max(degree(scheme_of(k, 6), s) for s in make_seeds(scheme_of(k, 6), 8, 1))) for k in names], "scheme string, degree long")
+
+
 @query("approx_rangesum")
 def approx_rangesum(spark, d):
     """Range sums from random points beside the exact ones; wide intervals need very many trials."""

@@ -91,3 +91,16 @@ def test_ring_keeps_rows_without_bytes(spark):
     docs = spark.createDataFrame([(k, [0, None, 5][k % 3] if k % 2 else 0) for k in range(300)], "doc_id long, n long")
     got = ring_sharding.sharded(docs, law="bytes", size=F.col("n"))
     assert sorted(r["doc_id"] for r in got.collect()) == list(range(300))
+
+
+def test_degrees_of_all_six_schemes(spark, small):
+    """By the sum over all inputs below a mask, for each mask: the coefficients of the polynomial."""
+    want = {}
+    for name in ("linear3", "pairor3", "quad7", "cubic5", "cubic5_int", "poly4"):
+        scheme = scheme_of(name, 6)
+        for s in make_seeds(scheme, 8, 1):
+            table = [scheme.python_bit(k, s) & 1 for k in range(64)]
+            wide = [m.bit_count() for m in range(64) if sum(table[k] for k in range(64) if k & m == k) % 2]
+            want[name] = max(want.get(name, 0), *wide, 0)
+    assert {r["scheme"]: r["degree"] for r in QUERIES["xor_and_degree_all"](spark, small).collect()} == want
+    assert want["cubic5"] == 2 and want["cubic5_int"] > 2 and want["poly4"] > 2
