@@ -28,7 +28,7 @@ import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import forget, in_small_batches, stored
+from .common import forget, hot_keys, in_small_batches, long_id, pointed_at, salted_join, stored
 from .components import components
 
 _LOWER = bytes.maketrans(b"ABCDEFGHIJKLMNOPQRSTUVWXYZ", b"abcdefghijklmnopqrstuvwxyz")
@@ -42,8 +42,8 @@ class SketchParams:
     threshold is less likely than the best similarity by that many nats. marks: most registers, as
     marks of four bits, in which the members of a bucket may differ to be paired; a pair at the least
     similarity differs in 24 of 128 on average, with a deviation of 4.4. crowd: a bucket with more
-    members is searched in blocks. block: members of a block. filter_bits: texts whose sets are
-    wanted are told by a map of 2**filter_bits bits (8 MB)."""
+    members is searched in blocks. block: members of a block, about. block_shingles: shingles of all of
+    them, about. filter_bits: texts whose sets are wanted are told by a map of 2**filter_bits bits (8 MB)."""
 
     shingle: int = 5
     percent: int = 80
@@ -56,6 +56,7 @@ class SketchParams:
     marks: int = 54
     crowd: int = 48
     block: int = 1024
+    block_shingles: int = 2_000_000
     filter_bits: int = 26
     seed: int = 20240501
 
@@ -163,7 +164,10 @@ def similarity_likelihood(regs_a: np.ndarray, regs_b: np.ndarray, n_a: np.ndarra
 
 def sketched(docs: DataFrame, p: SketchParams, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """(id, n_shingles, set_key binary, regs binary, marks array<long>) of each row; a mark is four
-    bits of a register, sixteen to a long."""
+    bits of a register, sixteen to a long.
+
+    Null and wordless texts have 0 shingles and null columns else. Repeated rows each give a row; an id
+    that is no number is null; an empty table gives an empty one."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         hashes, registers = _WordHash(), Registers(p)
@@ -178,12 +182,12 @@ def sketched(docs: DataFrame, p: SketchParams, id_col: str = "doc_id", text_col:
                 marks.append(None if r is None else _marks(r))
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(sizes, pa.int64()), pa.array(keys, pa.binary()), pa.array(regs, pa.binary()), pa.array(marks, pa.list_(pa.int64()))], ["id", "n_shingles", "set_key", "regs", "marks"])
 
-    rows = docs.select(F.col(f"`{id_col}`").cast("long").alias("id"), F.col(f"`{text_col}`").alias("text"))
+    rows = docs.select(long_id(id_col).alias("id"), F.col(f"`{text_col}`").alias("text"))
     return in_small_batches(rows).mapInArrow(run, "id long, n_shingles long, set_key binary, regs binary, marks array<long>")
 
 
 def shingle_sets(docs: DataFrame, p: SketchParams, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """(id, shingles array<long>) of each row."""
+    """(id, shingles array<long>) of each row; none for null and wordless texts. Repeated rows each give a row."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         hashes = _WordHash()
@@ -195,7 +199,7 @@ def shingle_sets(docs: DataFrame, p: SketchParams, id_col: str = "doc_id", text_
                 values = pa.array(np.concatenate(sets))
                 yield pa.RecordBatch.from_arrays([part.column(0), pa.ListArray.from_arrays(pa.array(offsets), values)], ["id", "shingles"])
 
-    rows = docs.select(F.col(f"`{id_col}`").cast("long").alias("id"), F.col(f"`{text_col}`").alias("text"))
+    rows = docs.select(long_id(id_col).alias("id"), F.col(f"`{text_col}`").alias("text"))
     return in_small_batches(rows).mapInArrow(run, "id long, shingles array<long>")
 
 
@@ -215,18 +219,6 @@ def _plausible(p: SketchParams):
     return plausible
 
 
-def _pointed_at(rows: DataFrame, id_col: str, ids: DataFrame, bits: int) -> DataFrame:
-    """rows with _nd_hit: whether the id may be among ids (column rep): true for all that are, and few
-    others. Ids set bits of a map of 2**bits, which is broadcast, so the rows aren't shuffled."""
-    place = lambda c: F.pmod(F.xxhash64(c), F.lit(1 << bits)) + 1
-    maps = ids.groupBy(F.bitmap_bucket_number(place(F.col("rep"))).alias("_nd_map")).agg(F.bitmap_construct_agg(F.bitmap_bit_position(place(F.col("rep")))).alias("_nd_bits"))
-    own = place(F.col(f"`{id_col}`").cast("long"))
-    rows = rows.withColumns({"_nd_at": F.bitmap_bit_position(own), "_nd_map": F.bitmap_bucket_number(own)}).join(F.broadcast(maps), "_nd_map", "left")
-    byte = F.conv(F.hex(F.substring("_nd_bits", (F.col("_nd_at") / 8).cast("int") + 1, F.lit(1))), 16, 10).cast("int")
-    hit = F.call_function("getbit", byte, F.pmod("_nd_at", F.lit(8)).cast("int")) == 1
-    return rows.withColumn("_nd_hit", F.coalesce(hit, F.lit(False))).drop("_nd_map", "_nd_at", "_nd_bits")
-
-
 class _Search:
     """Finds the links between classes; every test that was made is remembered."""
 
@@ -235,33 +227,41 @@ class _Search:
         width = 2 * p.rows
         keys = F.transform(F.sequence(F.lit(0), F.lit(p.bands - 1)), lambda k: F.xxhash64(k, F.substring(F.col("regs"), k * width + 1, F.lit(width))))
         bands = classes.select("rep", F.explode(keys).alias("bucket"))
-        shared = bands.groupBy("bucket").agg(F.min("rep").alias("low"), F.max("rep").alias("high")).where("low < high")
-        self.members = stored(bands.join(shared, "bucket"), "buckets")
+        shared = bands.groupBy("bucket").agg(F.min("rep").alias("low"), F.max("rep").alias("high"), F.count("*").alias("n")).where("low < high")
+        shared = stored(shared.select("bucket", "low", "n"), "shared")
+        self.hot = hot_keys(shared.select("bucket", "n"), classes.count() * p.bands)
+        self.members = stored(salted_join(bands, shared.select("bucket", "low"), "bucket", "rep", self.hot), "buckets")
         met = self.members.select("rep").distinct()
         self.classes = stored(classes.join(met, "rep", "left_semi"), "met")
-        wanted = _pointed_at(docs.select(F.col(f"`{id_col}`"), F.col(f"`{text_col}`")), id_col, self.classes.select("rep"), p.filter_bits).where("_nd_hit")
+        texts = docs.select(long_id(id_col).alias("id"), F.col(f"`{text_col}`").alias("text"))
+        wanted = pointed_at(texts, F.col("id"), self.classes.select("rep"), p.filter_bits).where("_hit")
         # an id that stands for several texts has a row for each: a pair links if any two of them do
-        self.sets = stored(shingle_sets(wanted, p, id_col, text_col).withColumnRenamed("id", "rep"), "sets")
-        self.scratch = [self.members, self.classes, self.sets]
+        self.sets = stored(shingle_sets(wanted, p, "id", "text").withColumnRenamed("id", "rep"), "sets")
+        self.scratch = [shared, self.members, self.classes, self.sets]
         self.tested: DataFrame | None = None
         self.links: DataFrame | None = None
 
     def test(self, pairs: DataFrame) -> None:
-        """pairs (a, b) with a < b."""
+        """pairs (a, b) with a < b. A pivot is in the pairs of a whole bucket, so its pairs are salted."""
         p, side = self.p, self.classes.select("rep", "n", "regs")
         pairs = pairs.distinct()
         if self.tested is not None:
             pairs = pairs.join(self.tested, ["a", "b"], "left_anti")
-        a = side.select(F.col("rep").alias("a"), F.col("n").alias("n_a"), F.col("regs").alias("regs_a"))
+        pairs = stored(pairs, "pairs")
+        ends = pairs.select(F.explode(F.array("a", "b")).alias("rep")).groupBy("rep").agg(F.count("*").alias("n"))
+        hot = hot_keys(ends, 2 * pairs.count())
         b = side.select(F.col("rep").alias("b"), F.col("n").alias("n_b"), F.col("regs").alias("regs_b"))
-        sized = pairs.join(a, "a").join(b, "b").where(100 * F.least("n_a", "n_b") >= p.percent * F.greatest("n_a", "n_b"))
+        a = side.select(F.col("rep").alias("a"), F.col("n").alias("n_a"), F.col("regs").alias("regs_a"))
+        met = salted_join(salted_join(pairs, a, "a", "b", hot), b, "b", "a", hot)
+        sized = met.where(100 * F.least("n_a", "n_b") >= p.percent * F.greatest("n_a", "n_b"))
         likely = stored(sized.where(_plausible(p)("regs_a", "regs_b", "n_a", "n_b")).select("a", "b").distinct(), "likely")
-        sa = self.sets.select(F.col("rep").alias("a"), F.col("shingles").alias("in_a"))
-        sb = self.sets.select(F.col("rep").alias("b"), F.col("shingles").alias("in_b"))
+        in_a = self.sets.select(F.col("rep").alias("a"), F.col("shingles").alias("in_a"))
+        in_b = self.sets.select(F.col("rep").alias("b"), F.col("shingles").alias("in_b"))
         both = F.size(F.array_intersect("in_a", "in_b")).cast("long")
-        met = likely.join(sb, "b").join(sa, "a").select("a", "b", (F.size("in_a") + F.size("in_b")).cast("long").alias("n"), both.alias("both"))
-        self.scratch.append(likely)
+        met = salted_join(salted_join(likely, in_b, "b", "a", hot), in_a, "a", "b", hot)
+        met = met.select("a", "b", (F.size("in_a") + F.size("in_b")).cast("long").alias("n"), both.alias("both"))
         links = stored(met.where(100 * F.col("both") >= p.percent * (F.col("n") - F.col("both"))).select("a", "b"), "links")
+        self.scratch += [pairs, likely, links]
         self.tested = likely if self.tested is None else self.tested.union(likely)
         self.links = links if self.links is None else self.links.union(links)
 
@@ -269,10 +269,14 @@ class _Search:
         """Members of buckets that hold several components: (bucket, rep, component, degree)."""
         found = components(self.links)
         ends = self.links.select("a").union(self.links.select("b")).groupBy(F.col("a").alias("rep")).agg(F.count("*").alias("degree"))
-        named = self.members.select("bucket", "rep").join(found.withColumnRenamed("node", "rep"), "rep", "left").join(ends, "rep", "left")
-        named = named.select("bucket", "rep", F.coalesce("component", "rep").alias("component"), F.coalesce("degree", F.lit(0)).alias("degree"))
-        mixed = named.groupBy("bucket").agg(F.min("component").alias("least"), F.max("component").alias("most"), F.count("*").alias("members"), F.max(F.struct("degree", "rep", "component")).alias("top")).where("least < most")
-        self.scratch.append(stored(named.join(mixed.select("bucket", "top", "members"), "bucket"), "mixed"))
+        sizes = self.classes.select("rep", F.col("n").alias("size"))
+        named = self.members.select("bucket", "rep").join(found.withColumnRenamed("node", "rep"), "rep", "left").join(ends, "rep", "left").join(sizes, "rep")
+        named = named.select("bucket", "rep", "size", F.coalesce("component", "rep").alias("component"), F.coalesce("degree", F.lit(0)).alias("degree"))
+        mixed = named.groupBy("bucket").agg(
+            F.min("component").alias("least"), F.max("component").alias("most"), F.count("*").alias("members"), F.sum("size").alias("shingles"), F.max(F.struct("degree", "rep", "component")).alias("top")
+        ).where("least < most")
+        both = salted_join(named, mixed.select("bucket", "top", "members", "shingles"), "bucket", "rep", self.hot)
+        self.scratch.append(stored(both, "mixed"))
         return self.scratch[-1]
 
     def crowded_pairs(self, crowds: DataFrame) -> DataFrame:
@@ -285,7 +289,8 @@ class _Search:
         """
         p = self.p
         sets = self.sets.select("rep", F.transform("shingles", lambda x: x.bitwiseAND(F.lit(2**31 - 1)).cast("int")).alias("shingles"))
-        part = F.floor(F.col("members") / p.block).cast("int") + 1
+        # as many blocks as bound both the members of one and their shingles
+        part = F.greatest(F.floor(F.col("members") / p.block), F.floor(F.col("shingles") / p.block_shingles)).cast("int") + 1
         dealt = crowds.withColumns({"parts": part, "part": F.pmod(F.xxhash64("rep"), part).cast("int"), "odd": F.col("component") != F.col("top.component")})
         every = F.sequence(F.lit(0), F.col("parts") - 1)
         left = dealt.where("odd").select("bucket", F.col("part").alias("i"), F.explode(every).alias("j"), F.lit(True).alias("is_left"), "rep", "component")
@@ -358,28 +363,36 @@ def near_duplicates(docs: DataFrame, params: SketchParams = SketchParams(), id_c
     """
     sk = stored(sketched(docs, params, id_col, text_col), "sketches")
     named = sk.where("n_shingles > 0 and id is not null")
-    classes = stored(named.groupBy("set_key").agg(F.min("id").alias("rep"), F.first("n_shingles").alias("n"), F.first("regs").alias("regs"), F.first("marks").alias("marks")), "classes")
+    classes = stored(
+        named.groupBy("set_key").agg(F.min("id").alias("rep"), F.count("*").alias("copies"), F.first("n_shingles").alias("n"), F.first("regs").alias("regs"), F.first("marks").alias("marks")), "classes"
+    )
     search = _Search(docs, classes, params, id_col, text_col)
     links = search.run()
-    copies = named.join(classes.select("set_key", "rep"), "set_key").where("id <> rep").select(F.col("id").alias("a"), F.col("rep").alias("b"))
+    hot = hot_keys(classes.select("set_key", F.col("copies").alias("n")), sk.count())
+    copies = salted_join(named.select("set_key", "id"), classes.select("set_key", "rep"), "set_key", "id", hot).where("id <> rep").select(F.col("id").alias("a"), F.col("rep").alias("b"))
     found = components(reduce(DataFrame.union, [links, copies])).withColumnRenamed("node", "id")
     forget(classes, *search.scratch)
+    # rows without an id meet nothing; a join would bring all of them to one task
+    met = sk.where("id is not null").join(found, "id", "left")
+    met = met.select("id", "n_shingles", "component").union(sk.where("id is null").select("id", "n_shingles", F.lit(None).cast("long")))
     component = F.coalesce("component", "id")
-    return sk.join(found, "id", "left").select("id", "n_shingles", component.alias("component_id"), F.coalesce(F.col("id") == component, F.lit(True)).alias("kept"))
+    return met.select("id", "n_shingles", component.alias("component_id"), F.coalesce(F.col("id") == component, F.lit(True)).alias("kept"))
 
 
 def without_near_duplicates(docs: DataFrame, params: SketchParams = SketchParams(), id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """The rows of docs that near_duplicates() keeps, all columns as they are: the least id of each group.
-    Rows with the same id are one document and stay or go together.
+    Rows with the same id are one document and stay or go together. Rows with a null id stay.
 
     Ids that go set bits of a broadcast map of fixed size; only rows that it points at are joined, so
     the other texts aren't shuffled.
     """
     found = near_duplicates(docs, params, id_col, text_col)
-    gone = stored(found.where("not kept").select(F.col("id").alias("rep")).distinct(), "gone")
+    gone = stored(found.where("not kept").groupBy(F.col("id").alias("rep")).agg(F.count("*").alias("n")), "gone")
+    hot = hot_keys(gone, gone.agg(F.sum("n")).first()[0] or 0)
     names = docs.columns
-    rows = docs.select(F.col(f"`{id_col}`").cast("long").alias("_nd_id"), F.struct(*[F.col(f"`{c}`") for c in names]).alias("_nd_row"))
-    pointed = _pointed_at(rows, "_nd_id", gone, params.filter_bits)
-    suspects = pointed.where("_nd_hit").join(gone, F.col("_nd_id") == F.col("rep"), "left_anti")
-    kept = pointed.where("not _nd_hit").select("_nd_row").union(suspects.select("_nd_row"))
+    rows = docs.select(long_id(id_col).alias("_nd_id"), F.struct(*[F.col(f"`{c}`") for c in names]).alias("_nd_row"))
+    pointed = pointed_at(rows, F.col("_nd_id"), gone.select("rep"), params.filter_bits)
+    suspects = pointed.where("_hit").select(F.col("_nd_id").alias("rep"), "_nd_row")
+    stay = salted_join(suspects, gone.select("rep"), "rep", "_nd_row", hot, "left_anti")
+    kept = pointed.where("not _hit").select("_nd_row").union(stay.select("_nd_row"))
     return kept.select(*[F.col("_nd_row")[c].alias(c) for c in names])
