@@ -28,7 +28,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import in_small_batches, per_process
+from .common import in_small_batches, long_id, per_process
 
 SPACE = "▁"
 _UNIT = re.compile(f"{SPACE}*[^{SPACE}]+|{SPACE}+")
@@ -79,6 +79,14 @@ def _steps01(h: np.ndarray, keys: np.ndarray) -> np.ndarray:
     return (((h ^ (h >> _U64(31))) >> _U64(11)).astype(np.float64) + 0.5) * 2.0**-53
 
 
+def _log_sum(logs: np.ndarray) -> float:
+    """The log of the sum of masses that are given as logs; minus infinity for none."""
+    if not len(logs):
+        return -math.inf
+    top = float(logs.max())
+    return top + math.log(float(np.exp(logs - top).sum()))
+
+
 def gumbel_below(top: float, location: float, u: float) -> float:
     """A Gumbel variable at a location given that it is below top."""
     return -float(np.logaddexp(-top, -(location - math.log(-math.log(u)))))
@@ -238,7 +246,8 @@ class Lattices:
             many = first[low + 1 : high + 1] - first[low:high]
             m = top + np.log(np.add.reduceat(np.exp(w - np.repeat(top, many)), begin))
             mass[low:high] = m
-            total[e0:e1] = w - np.repeat(m, many)
+            # an edge with others beside it is never quite certain, however little mass they have
+            total[e0:e1] = np.minimum(w - np.repeat(m, many), np.repeat(np.where(many > 1, -1e-300, 0.0), many))
         many = np.diff(first)
         run = np.cumsum(np.exp(total))
         run -= np.repeat(run[first[:-1]] - np.exp(total[first[:-1]]), many)
@@ -360,7 +369,8 @@ class Search:
 
     def _popped(self, d: int, found: list, heap: list, edges: np.ndarray, ids: np.ndarray, log: np.ndarray, unit: np.ndarray, top: float, fresh: int, rest: tuple | None) -> None:
         """Takes up a path; what else its prefixes lead to becomes sets, from edge `fresh` on. rest is
-        what stays of the set that the path came from: (log mass before, state, excluded)."""
+        what stays of the set that the path came from: (place, log mass of its edges, log mass before, excluded).
+        Masses are logs, so that no set is lost to underflow; a set is empty if it has no edge."""
         before = np.zeros(len(log) + 1)
         np.cumsum(log, out=before[1:])
         s = len(found)
@@ -376,6 +386,8 @@ class Search:
             part = slice(low, min(low + 128, len(edges)))
             with np.errstate(divide="ignore"):
                 location = before[part] + np.log(np.maximum(-np.expm1(log[part]), 0))
+            for k in np.flatnonzero((log[part] > -1e-9) & (log[part] < 0)).tolist():  # 1 - p has no digits left
+                location[k] = before[low + k] + self._others(int(edges[low + k]))
             u = _steps01(self.aside[s][0][d], np.arange(part.start, part.stop, dtype=_U64))
             g = -np.logaddexp(-top, -(location - np.log(-np.log(u))))
             top_few = range(len(g)) if len(g) <= need else np.argpartition(-g, need - 1)[:need].tolist()
@@ -385,9 +397,9 @@ class Search:
                 heapq.heappush(heap, (-g, s, k, int(unit[k]), (int(edges[k]),)))
         if rest is not None:
             at, mass, prefix, out = rest
-            if mass > 1e-15:
+            if mass > -math.inf:
                 v = _one01(int(self.aside[s][1][d]), at)
-                heapq.heappush(heap, (-gumbel_below(top, prefix + math.log(mass), v), s, at, int(unit[at]), out))
+                heapq.heappush(heap, (-gumbel_below(top, prefix + mass, v), s, at, int(unit[at]), out))
 
     def _next(self, s: int, found: list, heaps: list) -> None:
         """The next path of each text: an edge that the best set doesn't exclude, then a fresh walk."""
@@ -399,7 +411,8 @@ class Search:
             old = found[d][parent].edges
             first, last = self._edges_of(int(old[at]))
             options = [e for e in range(first, last) if e not in out]
-            q = [math.exp(t.a_log[e]) for e in options]
+            logs = t.a_log[options]
+            q = np.exp(logs - logs.max()).tolist()
             u = _one01(int(self.aside[s][2][d]), at) * sum(q)
             pick, run = options[-1], 0.0
             for e, w in zip(options, q, strict=True):
@@ -408,7 +421,7 @@ class Search:
                     pick = e
                     break
             out = (*out, pick)
-            left = sum(w for e, w in zip(options, q, strict=True) if e != pick)
+            left = _log_sum(logs[np.array(options) != pick])
             low, high = int(self.bounds[d]), int(self.bounds[d + 1])
             parents.append(parent)
             chosen.append((d, -g, old[:at], pick, at, unit, out, left, low + unit))
@@ -429,6 +442,11 @@ class Search:
             before = float(old.logs[:at].sum())
             self._popped(d, found[d], heaps[d], path, its_ids, its_logs, names, top, at + 1, (at, left, before, out))
 
+    def _others(self, edge: int) -> float:
+        """Log mass of the other edges of an edge's state."""
+        first, last = self._edges_of(edge)
+        return _log_sum(np.delete(self.t.a_log[first:last], edge - first))
+
     def _edges_of(self, edge: int) -> tuple[int, int]:
         state = int(np.searchsorted(self.t.a_first, edge, "right")) - 1
         return int(self.t.a_first[state]), int(self.t.a_first[state + 1])
@@ -499,5 +517,5 @@ def sampled_pieces(docs: DataFrame, path: str, p: Sampling = Sampling(), id_col:
                 fields = [id_col, *[x.split(" ")[0] for x in SAMPLE.split(", ")]] + ["ids"] * with_ids
                 yield pa.RecordBatch.from_arrays([pa.array(c, kind) for c, kind in zip(columns, types, strict=True)], fields)
 
-    rows = docs.select(F.col(f"`{id_col}`").cast("long").alias(id_col), F.col(f"`{text_col}`"))
+    rows = docs.select(long_id(id_col).alias(id_col), F.col(f"`{text_col}`"))
     return in_small_batches(rows).mapInArrow(run, kinds)
