@@ -21,20 +21,23 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import stored
+from .common import forget, hot_keys, long_id, salted_join, stored
 from .components import components
 
 
 @dataclass(frozen=True)
 class RangeJoin:
     """cosine: least similarity of a link. sample: vectors that pivots are drawn from at most. cell: vectors
-    of a label for each of its pivots; pivots: of a label at most. block: vectors of a side of a block."""
+    of a label for each of its pivots at least. pivots: of a label; None for as many as make the work
+    least, by an estimate on the sample. block: vectors of a side of a block. copy_cost: what a copy of
+    a vector in a further cell costs, in compared pairs."""
 
     cosine: float = 0.93
     sample: int = 4096
     cell: int = 2048
-    pivots: int = 64
+    pivots: int | None = None
     block: int = 1024
+    copy_cost: float = 250.0
     slack: float = 1e-7
 
 
@@ -57,6 +60,35 @@ def _forest(linked: np.ndarray) -> np.ndarray:
         label = least
 
 
+def best_pivots(unit: np.ndarray, n: float, reach: float, join: RangeJoin) -> int:
+    """How many of a label's sampled vectors to take as pivots, for n vectors in all.
+
+    The first half of the sample are pivots in trial, the others stand for all vectors: their shares at home
+    and as guests give the pairs that cells compare and the copies that are made, for one, two, four...
+    pivots. Where vectors stand in clusters, many pivots win; where nearly all stand at right angles,
+    copies outweigh what cells save. Any number is exact.
+    """
+    half, most = len(unit) // 2, max(1, math.ceil(n / join.cell))
+    if half < 1:
+        return 1
+    every = np.arccos(np.clip(unit[half:] @ unit[:half].T, -1, 1))
+    best, least = 1, math.inf
+    p = 1
+    while p <= min(half, most):
+        angle = every[:, :p]
+        home, far = angle.argmin(axis=1), angle.min(axis=1)
+        share = np.bincount(home, minlength=p) / len(angle)
+        radius = np.full(p, -math.inf)
+        np.maximum.at(radius, home, far)
+        near = (np.arange(p)[None, :] < home[:, None]) & (angle - far[:, None] <= 2 * reach) & (angle <= radius[None, :] + reach)
+        guests = near.mean(axis=0)
+        cost = n * n * float((share * (share / 2 + guests)).sum()) + n * (p + join.copy_cost * float(guests.sum()))
+        if cost < least:
+            best, least = p, cost
+        p *= 2
+    return best
+
+
 def _join_block(key: tuple, table: pa.Table, cosine: float) -> pa.Table:
     """Rows of a block: is_left, class, rep, copies, vector. On the diagonal the right is the left."""
     column = table.column("vector").combine_chunks()
@@ -96,11 +128,12 @@ def near_embeddings(vectors: DataFrame, join: RangeJoin = RangeJoin(), id_col: s
     null, empty, zero or has a null or non-finite component links with nothing. Copies of a vector are
     one class, compared once, and each other copy counts as a link. Rows with the same id share a
     component. A null id counts as a link to others, but connects
-    nothing, has a null component and is kept.
+    nothing, has a null component and is kept; an id that is no number is a null one. An empty table
+    gives an empty one.
     """
     spark = vectors.sparkSession
     v = F.col("vector")
-    rows = vectors.select(F.col(f"`{id_col}`").cast("long").alias("id"), F.col(f"`{label_col}`").cast("string").alias("label"), F.col(f"`{vector_col}`").cast("array<double>").alias("vector"))
+    rows = vectors.select(long_id(id_col).alias("id"), F.col(f"`{label_col}`").cast("string").alias("label"), F.col(f"`{vector_col}`").cast("array<double>").alias("vector"))
     finite = F.forall(v, lambda x: x.isNotNull() & ~F.isnan(x) & (F.abs(x) < float("inf")))
     usable = F.coalesce(F.col("label").isNotNull() & (F.size(v) > 0) & finite & F.exists(v, lambda x: x != 0), F.lit(False))
     rows = rows.withColumn("usable", usable).withColumn("group", F.concat_ws("/", F.size(v).cast("string"), "label"))
@@ -109,6 +142,7 @@ def near_embeddings(vectors: DataFrame, join: RangeJoin = RangeJoin(), id_col: s
     classes = stored(by_class.withColumn("class", F.concat_ws("/", "class", "class2")).drop("class2"), "classes")
 
     # pivots: of a bounded sample, for each label in proportion to its vectors in the sample
+    reach = math.acos(join.cosine) + join.slack
     total = classes.count()
     drawn = defaultdict(list)
     for r in classes.orderBy(F.xxhash64(F.lit(3), "class"), "class").limit(join.sample).select("group", "vector").collect():
@@ -117,10 +151,10 @@ def near_embeddings(vectors: DataFrame, join: RangeJoin = RangeJoin(), id_col: s
     pivots: dict[str, np.ndarray] = {}
     for group, of in drawn.items():
         x = np.array(of, float)
-        n = min(join.pivots, len(of), max(1, math.ceil(len(of) * share / join.cell)))
-        pivots[group] = x[:n] / np.linalg.norm(x[:n], axis=1)[:, None]
+        x /= np.linalg.norm(x, axis=1)[:, None]
+        n = best_pivots(x, len(of) * share, reach, join) if join.pivots is None else min(join.pivots, max(1, math.ceil(len(of) * share / join.cell)))
+        pivots[group] = x[:n]
     known = spark.sparkContext.broadcast(pivots)  # join.sample vectors at most
-    reach = math.acos(join.cosine) + join.slack
 
     def angles(groups: np.ndarray, unit: np.ndarray) -> Iterator[tuple[np.ndarray, np.ndarray]]:
         for g in np.unique(groups):
@@ -179,9 +213,13 @@ def near_embeddings(vectors: DataFrame, join: RangeJoin = RangeJoin(), id_col: s
     links = found.groupBy("class").agg(F.sum("links").alias("links"))
     named = rows.select("id", F.concat_ws("/", F.col("class"), F.col("class2")).alias("class"), "usable")
     known_classes = classes.select("class", "copies", "rep").join(links, "class", "left")
-    counted = stored(named.where("usable").join(known_classes, "class").select("id", "rep", (F.coalesce("links", F.lit(0)) + F.col("copies") - 1).alias("n_links")), "counted")
+    # labels may hold a third of all rows as copies of one vector
+    hot = hot_keys(classes.select("class", F.col("copies").alias("n")), rows.count())
+    met = salted_join(named.where("usable").select("id", "class"), known_classes, "class", "id", hot)
+    counted = stored(met.select("id", "rep", (F.coalesce("links", F.lit(0)) + F.col("copies") - 1).alias("n_links")), "counted")
     copies = counted.where("id <> rep").select(F.col("id").alias("a"), F.col("rep").alias("b"))
     group = components(found.select("a", "b").union(copies)).withColumnRenamed("node", "id")
     every = counted.select("id", "n_links").union(named.where("not usable").select("id", F.lit(0).cast("long")))
+    forget(classes, housed, everyone, found)
     component = F.coalesce("component", "id")
     return every.join(group, "id", "left").select(F.col("id").alias(id_col), "n_links", component.alias("component_id"), F.coalesce(F.col("id") == component, F.lit(True)).alias("kept"))
