@@ -15,6 +15,12 @@ import xxhash
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from .common import FEW, HOT
+
+
+#: A hot place is cut by so many bits of the order inside it.
+CHUNK_BITS = 10
+
 
 @dataclass(frozen=True)
 class Ring:
@@ -38,10 +44,10 @@ class Ring:
         return [at[places[bisect.bisect_left(places, p) % len(places)]][1] for p in range(size)]
 
 
-def place_of(key: Column, ring: Ring) -> tuple[Column, Column]:
-    """(place, order inside the place) of a key; a null key has a place too."""
+def place_of(key: Column, ring: Ring) -> Column:
+    """The ring place of a key; a null key has a place too."""
     h = F.xxhash64(F.lit(ring.seed), F.coalesce(key.cast("string"), F.lit("")))
-    return F.shiftrightunsigned(h, 64 - ring.place_bits).cast("int"), h
+    return F.shiftrightunsigned(h, 64 - ring.place_bits).cast("int")
 
 
 def settle(loads: list[int], owners: list[int], room: list[int]) -> list[list[tuple[int, int, int]]]:
@@ -81,43 +87,60 @@ def sharded(docs: DataFrame, ring: Ring = Ring(), law: str = "rows", key_col: st
 
     law 'rows': the load is rows and rooms differ by one at most, so counts do too.
     law 'bytes': the load is `size` and each room is (1 + slack) times the mean; a row belongs to the
-    shard where its bytes begin; a row without bytes counts as one, as it would meet no cut. law 'key': loads aren't bounded, so the key and the ring decide
-    alone, and grown_shard is the shard when there is one more. Rows with equal keys are neighbours
-    on the ring and are told apart by their columns shard them in a stable order; a null key is
-    a key like others. An empty table gives an empty one. Columns of docs named like the new ones
-    or starting with _ring_ are replaced.
+    shard where its bytes begin; a row without bytes counts as one, as it would meet no cut. law 'key':
+    loads aren't bounded, so the key and the ring decide alone, and grown_shard is the shard when there
+    is one more.
+
+    Rows of a place stand in the order of a hash of the key and of all plain columns, which doesn't
+    depend on the shards. A place with a large share of all rows, such as that of a key that a third of
+    them have, is cut into 2**CHUNK_BITS parts of that order, so that no task gets all of its rows; rows
+    that are equal in all columns stay together. A null key is a key like others. An empty table
+    gives an empty one. Columns of docs named like the new ones or starting with _ring_ are replaced.
     """
     if law not in ("rows", "bytes", "key"):
         raise ValueError(law)
     spark, own = docs.sparkSession, [c for c in docs.columns if c not in ("shard", "slot", "grown_shard") and not c.startswith("_ring_")]
-    place, order = place_of(F.col(f"`{key_col}`"), ring)
+    plain = [F.col(f"`{c}`") for c in own if dict(docs.dtypes)[c] in ("bigint", "int", "string", "double")]
+    place, order = place_of(F.col(f"`{key_col}`"), ring), F.xxhash64(F.lit(ring.seed + 1), F.col(f"`{key_col}`").cast("string"), *plain)
     load = F.lit(1).cast("long") if law == "rows" or size is None else F.greatest(F.coalesce(size, F.lit(0)), F.lit(1))
     df = docs.select(*[F.col(f"`{c}`") for c in own], place.alias("_ring_place"), order.alias("_ring_order"), load.alias("_ring_load"))
     owners = ring.owners()
-    ties = [F.col("_ring_order")] + [F.col(f"`{c}`") for c in own if dict(docs.dtypes)[c] in ("bigint", "int", "string", "double")]
+    ties = [F.col("_ring_order"), *plain]
+    totals = {r["_ring_place"]: r for r in df.groupBy("_ring_place").agg(F.sum("_ring_load").alias("load"), F.count("*").alias("n")).collect()}  # one row for each place of the ring at most
+    most = max(FEW, sum(r["n"] for r in totals.values()) // HOT)
+    hot = [p for p, r in totals.items() if r["n"] > most]  # HOT places at most
+    # the order of a signed hash: its first bits, from the least hash on
+    chunk = F.shiftright("_ring_order", 64 - CHUNK_BITS).cast("int") if hot else F.lit(0)
+    df = df.withColumn("_ring_chunk", F.when(F.col("_ring_place").isin(hot), chunk).otherwise(F.lit(0)) if hot else chunk)
     if law == "key":
         more = Ring(ring.shards + 1, ring.nodes, ring.place_bits, ring.seed).owners()
         cuts = [(p, 0, 1, owners[p], more[p]) for p in range(len(owners))]
         inside = F.lit(True)
     else:
-        sums = {r["_ring_place"]: r["n"] for r in df.groupBy("_ring_place").agg(F.sum("_ring_load").alias("n")).collect()}  # one row for each place of the ring at most
-        loads = [sums.get(p, 0) for p in range(len(owners))]
+        loads = [totals[p]["load"] if p in totals else 0 for p in range(len(owners))]
         total = sum(loads)
         if law == "rows":
             room = [total // ring.shards + (s < total % ring.shards) for s in range(ring.shards)]
         else:
             room = [int(total * (1 + slack) / ring.shards) + 1] * ring.shards
         cuts = [(p, low, high, shard, None) for p, of in enumerate(settle(loads, owners, room)) for low, high, shard in of]
-        before = Window.partitionBy("_ring_place").orderBy(*ties).rowsBetween(Window.unboundedPreceding, -1)
+        before = Window.partitionBy("_ring_place", "_ring_chunk").orderBy(*ties).rowsBetween(Window.unboundedPreceding, -1)
         df = df.withColumn("_ring_before", F.coalesce(F.sum("_ring_load").over(before), F.lit(0)))
+        if hot:
+            parts = df.where(F.col("_ring_place").isin(hot)).groupBy("_ring_place", "_ring_chunk").agg(F.sum("_ring_load").alias("_ring_sum"))
+            upto = Window.partitionBy("_ring_place").orderBy("_ring_chunk").rowsBetween(Window.unboundedPreceding, -1)
+            parts = parts.select("_ring_place", "_ring_chunk", F.coalesce(F.sum("_ring_sum").over(upto), F.lit(0)).alias("_ring_upto"))
+            df = df.join(F.broadcast(parts), ["_ring_place", "_ring_chunk"], "left")  # HOT * 2**CHUNK_BITS rows at most
+            df = df.withColumn("_ring_before", F.col("_ring_before") + F.coalesce("_ring_upto", F.lit(0))).drop("_ring_upto")
         inside = F.col("_ring_before").between(F.col("_ring_from"), F.col("_ring_to") - 1)
     known = spark.createDataFrame(cuts or [(0, 0, 1, 0, None)], "_ring_place int, _ring_from long, _ring_to long, shard int, grown_shard int")
     df = df.join(F.broadcast(known.withColumnRenamed("_ring_place", "_ring_at")), (F.col("_ring_place") == F.col("_ring_at")) & inside)
-    # slots: rows of a shard in ring order; counted by (shard, place) first, then inside each place
-    counts = df.groupBy("shard", "_ring_place").agg(F.count("*").alias("n"))
-    earlier = Window.partitionBy("shard").orderBy("_ring_place").rowsBetween(Window.unboundedPreceding, -1)
-    base = counts.select(F.col("shard").alias("_ring_shard"), F.col("_ring_place").alias("_ring_at2"), F.coalesce(F.sum("n").over(earlier), F.lit(0)).alias("_ring_base"))
-    inner = Window.partitionBy("_ring_place", "shard").orderBy(*ties)
+    # slots: rows of a shard in ring order; counted by (shard, place, chunk) first, then inside each of these
+    where = ["_ring_place", "_ring_chunk", "shard"]
+    counts = df.groupBy(*where).agg(F.count("*").alias("n"))
+    earlier = Window.partitionBy("shard").orderBy("_ring_place", "_ring_chunk").rowsBetween(Window.unboundedPreceding, -1)
+    base = counts.select(*where, F.coalesce(F.sum("n").over(earlier), F.lit(0)).alias("_ring_base"))
+    inner = Window.partitionBy(*where).orderBy(*ties)
     df = df.withColumn("_ring_row", F.row_number().over(inner) - 1)
-    df = df.join(base, (F.col("shard") == F.col("_ring_shard")) & (F.col("_ring_place") == F.col("_ring_at2")))
+    df = df.join(base, where)
     return df.select(*[F.col(f"`{c}`") for c in own], "shard", (F.col("_ring_base") + F.col("_ring_row")).alias("slot"), "grown_shard")
