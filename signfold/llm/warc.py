@@ -20,7 +20,7 @@ import zstandard
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import commit_file, fresh_path, in_small_batches, open_shared, stored
+from .common import commit_file, fresh_path, hot_keys, in_small_batches, long_id, open_shared, pointed_at, salted_join, stored
 
 #: The skippable frame that marks a dictionary, the frame that a compressed one starts with,
 #: and the profile of revisits to an identical payload.
@@ -33,7 +33,8 @@ SAME_PAYLOAD = "http://netpreserve.org/warc/1.1/revisit/identical-payload-digest
 class Archive:
     """sample_records, sample_bytes: what of a file's first records is held back to build its dictionary.
     file_bytes: payload after which the next file begins. least_revisit: payloads with fewer bytes are
-    never revisits. date: of every record, so that reruns agree."""
+    never revisits. filter_bits: payloads that occur twice are told by a map of 2**filter_bits bits (8 MB).
+    date: of every record, so that reruns agree."""
 
     level: int = 3
     dictionary_bytes: int = 64 << 10
@@ -41,6 +42,7 @@ class Archive:
     sample_bytes: int = 8 << 20
     file_bytes: int = 256 << 20
     least_revisit: int = 0
+    filter_bits: int = 26
     date: str = "2024-01-01T00:00:00Z"
 
 
@@ -135,18 +137,25 @@ def parsed(record: bytes) -> dict:
 def with_revisits(pages: DataFrame, a: Archive = Archive(), id_col: str = "page_id", url_col: str = "url", html_col: str = "html") -> DataFrame:
     """(id, url, payload, original, revisit) of each row: which record it revisits, if any.
 
-    The greatest id of each payload is found with partial maxima; only payloads that occur twice go on
-    to the join, whose hot payloads Spark may split. Null html is an empty payload. A null id is
-    a response always. Of rows with the same id and payload, all are responses if that is the greatest.
+    The greatest id of each payload is found with partial maxima over ids and digests alone. Digests that occur
+    twice set bits of a broadcast map of fixed size; only rows that it points at are shuffled to
+    meet their original, those of a hot payload dealt to salts, and all others stay where they are. Null
+    html is an empty payload. A null id is a response always; an id that is no number is null. Of rows
+    with the same id and payload, all are responses if that is the greatest.
     """
     payload = F.encode(F.coalesce(F.col(f"`{html_col}`"), F.lit("")), "utf-8")
-    rows = pages.select(F.col(f"`{id_col}`").cast("long").alias("id"), F.col(f"`{url_col}`").alias("url"), payload.alias("payload"))
+    rows = pages.select(long_id(id_col).alias("id"), F.col(f"`{url_col}`").alias("url"), payload.alias("payload"))
     rows = rows.withColumn("digest", F.unhex(F.sha1("payload")))
     wide = F.octet_length("payload") >= a.least_revisit
-    greatest = rows.where(wide & F.col("id").isNotNull()).groupBy("digest").agg(F.max("id").alias("original"), F.count("*").alias("n")).where("n > 1").drop("n")
-    joined = rows.join(greatest, "digest", "left")
-    revisit = F.coalesce(wide & (F.col("original") > F.col("id")), F.lit(False))
-    return joined.select("id", "url", "payload", F.when(revisit, F.col("original")).alias("original"), revisit.alias("revisit"))
+    greatest = rows.where(wide & F.col("id").isNotNull()).groupBy("digest").agg(F.max("id").alias("original"), F.count("*").alias("n")).where("n > 1")
+    greatest = stored(greatest, "originals")
+    hot = hot_keys(greatest.select("digest", "n"), greatest.agg(F.sum("n")).first()[0] or 0)
+    pointed = pointed_at(rows, F.col("digest"), greatest.select("digest"), a.filter_bits)
+    alone = pointed.where("not _hit").select("id", "url", "payload", F.lit(None).cast("long").alias("original"))
+    copied = salted_join(pointed.where("_hit").select("id", "url", "payload", "digest"), greatest.select("digest", "original"), "digest", "id", hot, "left")
+    every = alone.union(copied.select("id", "url", "payload", "original"))
+    revisit = F.coalesce(F.octet_length("payload") >= a.least_revisit, F.lit(False)) & F.coalesce(F.col("original") > F.col("id"), F.lit(False))
+    return every.select("id", "url", "payload", F.when(revisit, F.col("original")).alias("original"), revisit.alias("revisit"))
 
 
 def write_warc(rows: DataFrame, path: str | None = None, a: Archive = Archive()) -> DataFrame:
