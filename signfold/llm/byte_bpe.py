@@ -16,7 +16,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import in_small_batches, per_process
+from .common import in_small_batches, long_id, per_process
 
 #: Fixed value: the pre-token pattern of byte-level BPE with contractions.
 PATTERN = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
@@ -29,6 +29,10 @@ _LETTER, _NUMBER, _WHITE = "A-Za-z\xaa\xb5\xba\xc0-\xd6\xd8-\xf6\xf8-\xff", "0-9
 LATIN = re.compile(f"'s|'t|'re|'ve|'m|'ll|'d| ?[{_LETTER}]+| ?[{_NUMBER}]+| ?[^{_WHITE}{_LETTER}{_NUMBER}]+|[{_WHITE}]+(?![^{_WHITE}])|[{_WHITE}]+")
 
 
+#: Characters beyond which a pre-token isn't kept.
+LONG = 256
+
+
 def byte_letters() -> list[str]:
     """The letter of each byte: printable bytes are their own, the others follow from 256 on."""
     own = [*range(33, 127), *range(161, 173), *range(174, 256)]
@@ -40,9 +44,11 @@ def byte_letters() -> list[str]:
 
 
 class _Merged(dict):
-    """Pre-token to whatever `of` makes of its ids; whole ones are there from the start."""
+    """Pre-token to whatever `of` makes of its ids; whole ones are there from the start. Others are kept until
+    they hold `most` characters; those of over LONG characters are merged each time."""
 
     def __init__(self, whole: dict[str, int], tokenizer, of, most: int):
+        self.held = 0
         letters = byte_letters()
         self.whole, self.of, self.most = {k: of([v]) for k, v in whole.items()}, of, most
         self.letters = {b: letters[b] for b in range(256)}
@@ -50,11 +56,15 @@ class _Merged(dict):
         super().__init__(self.whole)
 
     def __missing__(self, pre: str):
-        if len(self) > self.most:
-            self.clear()
-            self.update(self.whole)
         said = pre.encode("utf-8", "surrogatepass").decode("latin-1").translate(self.letters)
-        value = self[pre] = self.of([t.id for t in self.model.tokenize(said)])
+        value = self.of([t.id for t in self.model.tokenize(said)])
+        if len(pre) <= LONG:
+            self.held += len(pre) + 16
+            if self.held > self.most:
+                self.clear()
+                self.update(self.whole)
+                self.held = 0
+            self[pre] = value
         return value
 
 
@@ -79,7 +89,7 @@ class Encoder:
     """Encodes texts as the library does without added special tokens. `of` turns a list of ids of one
     pre-token into what is kept of it; encode() gives these in order."""
 
-    def __init__(self, path: str, whole: dict[str, int], of, most: int = 1_000_000):
+    def __init__(self, path: str, whole: dict[str, int], of, most: int = 32_000_000):
         import regex
         from tokenizers import Tokenizer
 
@@ -118,9 +128,10 @@ class Encoder:
 
 
 def token_counts(docs: DataFrame, path: str, limit: int = 1024, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """id, n_bytes, n_tokens, over_limit and n_whole (pre-tokens that took the shortcut) of each row.
+    """id, n_bytes, n_tokens and over_limit of each row.
 
-    A null text counts as an empty one. Repeated rows each give a row.
+    A null text counts as an empty one. Repeated rows each give a row; an id that is no number is null; an
+    empty table gives an empty one.
     """
     whole = docs.sparkSession.sparkContext.broadcast(whole_tokens(path))  # at most the vocabulary
 
@@ -134,14 +145,17 @@ def token_counts(docs: DataFrame, path: str, limit: int = 1024, id_col: str = "d
                 counts.append(sum(encoder.encode(text)))
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(sizes, pa.int64()), pa.array(counts, pa.int64())], [id_col, "n_bytes", "n_tokens"])
 
-    rows = docs.select(F.col(f"`{id_col}`").cast("long").alias(id_col), F.col(f"`{text_col}`"))
+    rows = docs.select(long_id(id_col).alias(id_col), F.col(f"`{text_col}`"))
     out = in_small_batches(rows).mapInArrow(run, f"`{id_col}` long, n_bytes long, n_tokens long")
     return out.withColumn("over_limit", F.col("n_tokens") > limit)
 
 
 def token_ids(docs: DataFrame, path: str, end_id: int | None = None, id_bytes: int = 4, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """id, n_tokens, ids (binary, little-endian unsigned ints of id_bytes 2 or 4) and tie (a hash of ids)
-    of each row, end_id appended. Two bytes hold the ids of a vocabulary of up to 65536."""
+    of each row, end_id appended. Two bytes hold the ids of a vocabulary of up to 65536.
+
+    A null text counts as an empty one and has end_id alone. Repeated rows each give a row; an id that is no
+    number is null; an empty table gives an empty one."""
     whole = docs.sparkSession.sparkContext.broadcast(whole_tokens(path))
     letter = {2: "H", 4: "I"}[id_bytes]
 
@@ -154,5 +168,5 @@ def token_ids(docs: DataFrame, path: str, end_id: int | None = None, id_bytes: i
                 ids = [b"".join(encoder.encode(value.as_py() or "")) + end for value in part.column(1)]
                 yield pa.RecordBatch.from_arrays([part.column(0), pa.array([len(x) // id_bytes for x in ids], pa.int64()), pa.array(ids, pa.binary())], [id_col, "n_tokens", "ids"])
 
-    rows = docs.select(F.col(f"`{id_col}`").cast("long").alias(id_col), F.col(f"`{text_col}`"))
+    rows = docs.select(long_id(id_col).alias(id_col), F.col(f"`{text_col}`"))
     return in_small_batches(rows).mapInArrow(run, f"`{id_col}` long, n_tokens long, ids binary").withColumn("tie", F.xxhash64("ids"))

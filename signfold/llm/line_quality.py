@@ -83,10 +83,11 @@ def repeated_words(words: Column, hashes: Column, width: int) -> Column:
     return F.when(F.size(F.array_distinct(hashes)) < F.size(hashes), covered).otherwise(F.lit(0).cast("long"))
 
 
-def _measured(df: DataFrame, text_col: str, r: LineRules) -> DataFrame:
-    """df with columns _lq_*: the measures, the cleaned text and the verdict."""
+def _measured(df: DataFrame, r: LineRules) -> DataFrame:
+    """df (text and columns that don't begin with _lq_) with columns _lq_*: the measures, the cleaned text and
+    the verdict."""
     w = r.repeat_window
-    text = F.coalesce(F.col(f"`{text_col}`"), F.lit(""))
+    text = F.coalesce(F.col("text"), F.lit(""))
     df = df.withColumns({"_lq_text": text, "_lq_words": F.regexp_extract_all(text, F.lit(WORD), F.lit(0)), "_lq_lines": F.split(text, "\n")})
     words, lines = F.col("_lq_words"), F.col("_lq_lines")
     windows = F.when(F.size(words) > w, F.transform(F.sequence(F.lit(1), F.size(words) - (w - 1)), lambda i: F.xxhash64(F.slice(words, i, F.lit(w))))).otherwise(F.array().cast("array<bigint>"))
@@ -119,17 +120,21 @@ def line_quality(docs: DataFrame, rules: LineRules = LineRules(), id_col: str =
 
     A null text counts as an empty one: no words, base_failed. Repeated rows each give a row.
     """
-    out = _measured(docs.select(F.col(f"`{id_col}`"), F.col(f"`{text_col}`")), text_col, rules)
+    out = _measured(docs.select(F.col(f"`{id_col}`").alias("id"), F.col(f"`{text_col}`").alias("text")), rules)
     names = MEASURES + ["cleaned"] * with_text
-    return out.select(F.col(f"`{id_col}`"), *[F.col(f"_lq_{n}").alias(n) for n in names])
+    return out.select(F.col("id").alias(id_col), *[F.col(f"_lq_{n}").alias(n) for n in names])
 
 
 def clean_documents(docs: DataFrame, rules: LineRules = LineRules(), text_col: str = "text", length_col: str | None = "n_chars") -> DataFrame:
-    """docs without the rejected rows, each text without its failed lines; every other column
-    stays, and length_col, if docs has it, follows the text."""
+    """docs without the rejected rows, each text without its failed lines; every other column stays, whatever
+    its name, and length_col, if docs has it, follows the text.
+
+    Null and wordless texts are rejected; repeated rows stay or go together; an empty table gives an empty one.
+    """
+    rows = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("row"), F.col(f"`{text_col}`").alias("text"))
     # the row number keeps Catalyst from moving the filter, with all that it rests on, into the expressions below
-    out = _measured(docs, text_col, rules).withColumn("_lq_row", F.monotonically_increasing_id()).where("_lq_kept and _lq_row >= 0")
+    out = _measured(rows, rules).withColumn("_lq_row", F.monotonically_increasing_id()).where("_lq_kept and _lq_row >= 0")
     new = {text_col: F.col("_lq_cleaned")}
     if length_col in docs.columns:
         new[length_col] = F.length("_lq_cleaned").cast(docs.schema[length_col].dataType)
-    return out.select(*[(new[c].alias(c) if c in new else F.col(f"`{c}`")) for c in docs.columns])
+    return out.select(*[(new[c].alias(c) if c in new else F.col("row")[c].alias(c)) for c in docs.columns])

@@ -100,11 +100,13 @@ def mix_plan(docs: DataFrame, mix: Mix = Mix(), id_col: str = "doc_id", text_col
     A source's order is that of a keyed digest of the id. Pass k takes the words of the source's order
     that lie below the target less k sizes, so that all words taken are the target's whole part and
     the last document of a pass may be cut. Null or wordless texts have size 0 and are never
-    taken; null sources are one source; a null id sorts as an empty one; rows with equal ids are told
-    apart by size. An empty table gives an empty one. Sums come from (source, bucket) first, so no
+    taken; null sources are one source; rows with a null id are placed by their text; rows with equal
+    ids are told apart by size. An empty table gives an empty one. Sums come from (source, bucket) first, so no
     task gathers a source.
     """
-    digest = F.md5(F.concat(F.lit(mix.seed + ":"), F.coalesce(F.col(f"`{id_col}`").cast("string"), F.lit(""))))
+    # rows without an id are told apart by their texts, so that they don't all fall into one bucket
+    named = F.coalesce(F.col(f"`{id_col}`").cast("string"), F.concat(F.lit("null "), F.md5(F.coalesce(F.col(f"`{text_col}`"), F.lit("")).cast("binary"))))
+    digest = F.md5(F.concat(F.lit(mix.seed + ":"), named))
     first = docs.select(F.col(f"`{id_col}`").alias("id"), F.col(f"`{source_col}`").alias("source"), words_in(F.col(f"`{text_col}`")).alias("size"), digest.alias("digest"), *[F.col(f"`{c}`") for c in carry])
     bucket = F.floor(F.conv(F.substring("digest", 1, 8), 16, 10).cast("long") * mix.buckets / 2.0**32).cast("int")
     sized = stored(first.withColumn("bucket", bucket), "sized")
@@ -136,6 +138,9 @@ def mixed(docs: DataFrame, mix: Mix = Mix(), id_col: str = "doc_id", text_col: s
     The plan is made without the texts. It finds them again by two hashes of the whole row; equal rows
     stand for each other, so one of them is kept for all their places. Texts are shuffled to meet the
     plan, and once more into range order.
+
+    Null texts and wordless ones are never taken; null sources are one source; repeated rows are each taken
+    as the plan says; an empty table gives an empty one; other columns stay, whatever their names.
     """
     names = docs.columns
     key = [F.xxhash64(F.lit(k), *[F.struct(F.col(f"`{c}`").isNull(), F.col(f"`{c}`")) for c in names]).alias(f"_mix_key{k}") for k in (1, 2)]
