@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from signfold.llm.common import stored, table
+from signfold.llm.common import forget, stored, table
 from signfold.llm.compress_quality import Fit, fit_quality, keep_good
 from signfold.llm.line_quality import LineRules, clean_documents
 from signfold.llm.minhash_dedup import SketchParams, without_near_duplicates
@@ -39,7 +39,13 @@ def sample_pieces(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFram
     return sampled_pieces(docs, tokenizer_path("piece_bpe_32k.model"), Sampling(k=2))
 
 
-STAGES = [("quality rules", quality_rules), ("quality classifier", quality_classifier), ("MinHash near-dedup", near_dedup), ("mixing sources to target weights", mix_sources), ("SentencePiece encoding and decoding", sample_pieces)]
+STAGES = [
+    ("quality rules", quality_rules),
+    ("quality classifier", quality_classifier),
+    ("MinHash near-dedup", near_dedup),
+    ("mixing sources to target weights", mix_sources),
+    ("SentencePiece encoding and decoding", sample_pieces),
+]
 
 #: SQL can express neither the classifier nor the samples; the stages are tested against brute force.
 ORACLE_SQL = None
@@ -48,7 +54,9 @@ ORACLE_SQL = None
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents")
     for k, (_, stage) in enumerate(STAGES):
-        docs = stage(spark, docs, sf_dir)
+        before, docs = docs, stage(spark, docs, sf_dir)
         if k < len(STAGES) - 1:
             docs = stored(docs, f"stage-{k}")
+            if k:
+                forget(before)  # a stage's rows are those of the next one now
     return docs
