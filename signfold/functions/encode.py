@@ -23,12 +23,24 @@ def grid(col: str | Column, low: float, step: float) -> Column:
     return F.floor((c - F.lit(low)) / F.lit(step)).cast("bigint")
 
 
-def valid_points(df: DataFrame, key: str, n: int) -> DataFrame:
-    return df.where(F.col(key).isNotNull() & F.col(key).between(0, (1 << n) - 1))
+def _kept(df: DataFrame, present: Column, inside: Column, outside: str, what: str) -> DataFrame:
+    if outside == "leave":
+        return df.where(present & inside)
+    if outside == "refuse":
+        return df.where(present).where(F.when(inside, True).otherwise(F.raise_error(F.lit(f"{what} outside the domain"))))
+    raise ValueError(outside)
 
 
-def valid_intervals(df: DataFrame, lo: str, hi: str, n: int) -> DataFrame:
-    return df.where(F.col(lo).isNotNull() & F.col(hi).isNotNull() & (F.col(lo) >= 0) & (F.col(lo) <= F.col(hi)) & (F.col(hi) < 1 << n))
+def valid_points(df: DataFrame, key: str, n: int, outside: str = "leave") -> DataFrame:
+    """Rows whose key isn't null. Keys outside the domain: 'leave' leaves them out (rejected_points() counts
+    them), 'refuse' fails the job."""
+    return _kept(df, F.col(key).isNotNull(), F.col(key).between(0, (1 << n) - 1), outside, f"a key {key}")
+
+
+def valid_intervals(df: DataFrame, lo: str, hi: str, n: int, outside: str = "leave") -> DataFrame:
+    """Rows with both ends; those that are crossed or reach outside the domain are treated as above."""
+    a, b = F.col(lo), F.col(hi)
+    return _kept(df, a.isNotNull() & b.isNotNull(), (a >= 0) & (a <= b) & (b < 1 << n), outside, f"an interval {lo}, {hi}")
 
 
 def rejected_points(df: DataFrame, key: str, n: int) -> DataFrame:

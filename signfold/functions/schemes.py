@@ -70,9 +70,15 @@ class Scheme:
         return f"(1 - 2 * (({self.bits(key, seed, d)}) & 1))"
 
     def with_terms(self, df, key: str):
+        """df with the terms that bits() wants; what only leads to them is dropped."""
+        names, wanted = list(df.columns), self.wanted()
         for layer in self.terms(key):
             df = df.withColumns({k: F.expr(v) for k, v in layer.items()})
-        return df
+        return df if wanted is None else df.select(*names, *wanted)
+
+    def wanted(self) -> list[str] | None:
+        """Names of terms that bits() uses, where they aren't all."""
+        return None
 
     def sign(self, key: str, seed: str = "") -> Column:
         return F.expr(self.sign_sql(key, seed))
@@ -156,36 +162,65 @@ class Power(Scheme):
     def seed_words(self) -> int:
         return max(0, self.k - 2)
 
-    def _multiply(self, x: str, y: str, d: Dialect, name: str) -> list[dict[str, str]]:
-        """Layers that leave the product as `name`: for each bit of y from the highest on, the sum so far is
-        doubled, reduced by the field's polynomial, and x is added if the bit is set."""
-        def step(acc: str, k: str) -> str:
-            doubled = d.shl(acc, 1)
-            reduced = d.xor(doubled, f"({d.long(FIELD[self.n])} * ({d.shr(acc, self.n - 1)} & 1))")
-            return d.xor(reduced, f"({x} * ({d.shr(y, k)} & 1))")
-
-        if d.name == "spark":  # one expression; as columns, each step would be copied into the next
-            return [{name: f"aggregate(sequence({self.n - 1}, 0, -1), {d.long(0)}, (acc, k) -> {step('acc', 'k')})"}]
-        layers, before = [], d.long(0)
-        for k in range(self.n - 1, -1, -1):
-            now = name if k == 0 else f"{name}_{k}"
-            layers.append({now: step(before, k)})
-            before = now
+    def _lanes(self, x: str, name: str, d: Dialect) -> dict[str, str]:
+        """x split into every fourth bit, from bit 0, 1, 2 and 3 on."""
+        every = int("0001" * 8, 2)
+        return {f"{name}_{k}": f"({x} & {d.long((every << k) & self.mask)})" for k in range(4)}
+
+    def _reduced(self, raw: str, name: str, d: Dialect) -> list[dict[str, str]]:
+        """Layers that fold a product's bits beyond the field's onto the low ones until none is left."""
+        rest, layers, top = FIELD[self.n] & self.mask, [], 2 * self.n - 2
+        while top >= self.n:
+            high = d.shr(raw, self.n)
+            said = f"({raw} & {d.long(self.mask)})"
+            for k in range(self.n):
+                if rest >> k & 1:
+                    said = d.xor(said, d.shl(high, k) if k else high)
+            top = top - self.n + rest.bit_length() - 1
+            raw = name if top < self.n else f"{name}_r{len(layers)}"
+            layers.append({raw: said})
         return layers
 
+    def _squared(self, x: str, name: str, d: Dialect) -> list[dict[str, str]]:
+        """The square of a column, whose lanes are there: products of different lanes cancel in pairs."""
+        every = int("0001" * 16, 2) & (1 << 2 * self.n) - 1
+        even = f"({d.xor(f'{x}_0 * {x}_0', f'{x}_2 * {x}_2')} & {d.long(every)})"
+        odd = f"({d.xor(f'{x}_1 * {x}_1', f'{x}_3 * {x}_3')} & {d.long(every << 2 & (1 << 2 * self.n) - 1)})"
+        return [{f"{name}_raw": f"({even} | {odd})"}, *self._reduced(f"{name}_raw", name, d)]
+
+    def _times(self, x: str, y: str, name: str, d: Dialect) -> list[dict[str, str]]:
+        """The product of two columns, whose lanes are there. Bits of a lane are four apart and at most eight in
+        number, so that a product's sums never reach the next lane and their lowest bits are the
+        sums over two elements."""
+        parts = []
+        for r in range(4):
+            said = f"{x}_0 * {y}_{r}"
+            for k in range(1, 4):
+                said = d.xor(said, f"{x}_{k} * {y}_{(r - k) % 4}")
+            parts.append(f"({said} & {d.long(int('0001' * 16, 2) << r & (1 << 2 * self.n) - 1)})")
+        return [{f"{name}_raw": "(" + " | ".join(parts) + ")"}, *self._reduced(f"{name}_raw", name, d)]
+
     def terms(self, key: str, d: Dialect = SPARK) -> list[dict[str, str]]:
+        """Odd powers p3, p5... of the key; a layer's names are used several times by the next, so that engines
+        keep layers apart and evaluate each once for a key."""
         if self.cube == "int":
             layers, before = [{"p2": f"({key} * {key}) & {d.long(self.mask)}"}], key
             for j in range(1, self.k):
                 layers.append({f"p{2 * j + 1}": f"({before} * p2) & {d.long(self.mask)}"})
                 before = f"p{2 * j + 1}"
             return layers
-        layers, before = self._multiply(key, key, d, "p2"), key
+        if self.n > 30:
+            raise ValueError("products of more than 30 bits don't fit a long")
+        layers = [self._lanes(key, "p1", d), *self._squared("p1", "p2", d), self._lanes("p2", "p2", d)]
         for j in range(1, self.k):
-            layers += self._multiply(before, "p2", d, f"p{2 * j + 1}")
-            before = f"p{2 * j + 1}"
+            layers += self._times(f"p{2 * j - 1}", "p2", f"p{2 * j + 1}", d)
+            if j < self.k - 1:
+                layers.append(self._lanes(f"p{2 * j + 1}", f"p{2 * j + 1}", d))
         return layers
 
+    def wanted(self) -> list[str]:
+        return [f"p{2 * j + 1}" for j in range(1, self.k)]
+
     def bits(self, key: str, seed: str, d: Dialect = SPARK) -> str:
         out = f"{d.pop(f'({key} & {seed}a)')} + {seed}s0"
         for j in range(1, self.k):

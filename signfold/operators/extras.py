@@ -46,6 +46,21 @@ def count_sketch_join(r: DataFrame, s: DataFrame) -> DataFrame:
     return p.agg(F.median("p").alias("estimate"))
 
 
+def count_min(df: DataFrame, key: str, n: int, rows: int, bucket_bits: int) -> DataFrame:
+    """(copy, bucket, x): count_sketch() without signs, the comparison of unsigned buckets; for weights that
+    aren't negative, a bucket is never below the frequency of a key in it."""
+    t = Toeplitz2(n, bucket_bits)
+    hashes = seeds_frame(df.sparkSession, make_seeds(t, rows, 1, seed=31))
+    vector = frequencies(df, key).crossJoin(F.broadcast(hashes))
+    return vector.groupBy("copy", F.expr(t.value_sql("key", "")).cast("bigint").alias("bucket")).agg(F.sum("w").cast("bigint").alias("x"))
+
+
+def count_min_join(r: DataFrame, s: DataFrame) -> DataFrame:
+    """Least over rows of the sum of products of buckets: an upper bound of the size."""
+    p = r.join(s.withColumnRenamed("x", "y"), ["copy", "bucket"]).groupBy("copy").agg(F.sum((F.col("x").cast("decimal(19,0)") * F.col("y")).cast(WIDE)).cast("double").alias("p"))
+    return p.agg(F.min("p").alias("estimate"))
+
+
 def window_changes(deltas: DataFrame, order: str) -> DataFrame:
     """Estimated second moment of what changed from pane to pane: the mean squared change of counters."""
     squared = (F.col("change").cast("decimal(19,0)") * F.col("change")).cast(WIDE)

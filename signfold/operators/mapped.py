@@ -30,14 +30,15 @@ def map_intervals(df: DataFrame, lo: str, hi: str, n: int, carry: Sequence[str]
     return rows.select(*carry, heap_id(F.col("level"), F.col("q"), n).alias("id"))
 
 
-def point_vector(df: DataFrame, key: str, n: int) -> DataFrame:
+def point_vector(df: DataFrame, key: str, n: int, weight: str | None = None) -> DataFrame:
     """Frequencies of mapped points; points are summed before they multiply."""
-    f = frequencies(valid_points(df, key, n), key)
+    f = frequencies(valid_points(df, key, n), key, weight)
     return map_points(f, "key", n, ["w"]).groupBy(F.col("id").alias("key")).agg(F.sum("w").alias("w"))
 
 
-def interval_vector(df: DataFrame, lo: str, hi: str, n: int) -> DataFrame:
-    f = valid_intervals(df, lo, hi, n).groupBy(F.col(lo).alias("lo"), F.col(hi).alias("hi")).agg(F.count("*").alias("w"))
+def interval_vector(df: DataFrame, lo: str, hi: str, n: int, weight: str | None = None) -> DataFrame:
+    total = F.count("*") if weight is None else F.sum(weight).cast("bigint")
+    f = valid_intervals(df, lo, hi, n).groupBy(F.col(lo).alias("lo"), F.col(hi).alias("hi")).agg(total.alias("w"))
     return map_intervals(f, "lo", "hi", n, ["w"]).groupBy(F.col("id").alias("key")).agg(F.sum("w").alias("w"))
 
 

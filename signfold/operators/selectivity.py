@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import re
 from collections.abc import Callable, Sequence
 
 from pyspark.sql import DataFrame
@@ -11,7 +12,7 @@ from ..functions.dyadic import ancestors, dyadic_cover, heap_id
 from ..functions.rangesum import range_sum
 from ..functions.schemes import Scheme
 from ..functions.seeds import seeds_frame
-from .sketch import WIDE, estimate
+from .sketch import estimate, sketch_points
 
 
 def _pair_seeds(df: DataFrame, first: Sequence[dict], second: Sequence[dict]) -> DataFrame:
@@ -23,13 +24,26 @@ def _pair_seeds(df: DataFrame, first: Sequence[dict], second: Sequence[dict]) ->
 def sketch_points_2d(df: DataFrame, x: str, y: str, scheme: Scheme, first: Sequence[dict], second: Sequence[dict], by: Sequence[str] = ()) -> DataFrame:
     """Counters of products of the two coordinates' signs, with seeds of their own for each dimension."""
     inside = F.col(x).between(0, scheme.mask) & F.col(y).between(0, scheme.mask)
-    cells = df.where(inside).groupBy(*by, F.col(x).cast("bigint").alias("kx"), F.col(y).cast("bigint").alias("ky")).agg(F.count("*").alias("w"))
-    for key, p in (("kx", "x_"), ("ky", "y_")):
+    cells = df.where(inside).groupBy(*by, F.col(x).cast("bigint").alias("gx"), F.col(y).cast("bigint").alias("gy")).agg(F.count("*").alias("w"))
+    return sketch_cells(cells, scheme, first, second, by)
+
+
+def sketch_cells(cells: DataFrame, scheme: Scheme, first: Sequence[dict], second: Sequence[dict], by: Sequence[str] = ()) -> DataFrame:
+    """The same of cells (by..., gx, gy, w) that are summed already. A product of signs is the sign of the sum of
+    both bits; each dimension's terms keep names of their own."""
+    bits = []
+    for key, p in (("gx", "x_"), ("gy", "y_")):
+        names = []
         for layer in scheme.terms(key):
             cells = cells.withColumns({p + k: F.expr(v) for k, v in layer.items()})
-    seeds = _pair_seeds(df, first, second)
-    sign = lambda key, p: F.expr(scheme.sign_sql(key, p).replace(" h)", f" {p}h)"))
-    return cells.crossJoin(F.broadcast(seeds)).groupBy(*by, "grp", "copy").agg(F.sum(F.col("w") * sign("kx", "x_") * sign("ky", "y_")).cast("bigint").alias("x"))
+            names += layer
+        said = scheme.bits(key, p)
+        for name in names:
+            said = re.sub(rf"\b{name}\b", p + name, said)
+        bits.append(said)
+    seeds = _pair_seeds(cells, first, second)
+    sign = F.expr(f"(1 - 2 * (({bits[0]} + {bits[1]}) & 1))")
+    return cells.crossJoin(F.broadcast(seeds)).groupBy(*by, "grp", "copy").agg(F.sum(F.col("w") * sign).cast("bigint").alias("x"))
 
 
 def rectangle(df: DataFrame, scheme: Scheme, first: Sequence[dict], second: Sequence[dict], x0: int, x1: int, y0: int, y1: int) -> DataFrame:
@@ -42,12 +56,31 @@ def estimate_rectangle(sketch: DataFrame, scheme: Scheme, first: Sequence[dict],
     return estimate(sketch, rectangle(sketch, scheme, first, second, *box), s1)
 
 
+def rectangles(boxes: DataFrame, name: str, scheme: Scheme, first: Sequence[dict], second: Sequence[dict]) -> DataFrame:
+    """(name, grp, copy, x): the counters of each of boxes (name, x0, x1, y0, y1)."""
+    known = boxes.crossJoin(F.broadcast(_pair_seeds(boxes, first, second)))
+    return known.select(name, "grp", "copy", (range_sum(scheme, "x0", "x1", "x_") * range_sum(scheme, "y0", "y1", "y_")).cast("bigint").alias("x"))
+
+
+def mapped_rectangles(boxes: DataFrame, name: str, n: int, scheme: Scheme, seeds: Sequence[dict]) -> DataFrame:
+    """(name, grp, copy, x): each box as pairs of blocks of its sides' covers, sketched as points."""
+    one = boxes.select(name, "y0", "y1", F.inline(dyadic_cover("x0", "x1", n))).select(name, "y0", "y1", heap_id(F.col("level"), F.col("q"), n).alias("ix"))
+    two = one.select(name, "ix", F.inline(dyadic_cover("y0", "y1", n))).select(name, "ix", heap_id(F.col("level"), F.col("q"), n).alias("iy"))
+    return sketch_points(two.select(name, (F.col("ix") * (1 << (n + 1)) + F.col("iy")).alias("key")), "key", scheme, seeds, by=[name])
+
+
+def map_cells(cells: DataFrame, n: int) -> DataFrame:
+    """(key, w): each of cells (gx, gy, w) becomes the pairs of its coordinates' ancestors; summed by one
+    dimension before the other multiplies."""
+    one = cells.select("gy", "w", F.inline(ancestors("gx", n))).groupBy(heap_id(F.col("level"), F.col("q"), n).alias("ix"), "gy").agg(F.sum("w").alias("w"))
+    two = one.select("ix", "w", F.inline(ancestors("gy", n))).select("ix", "w", heap_id(F.col("level"), F.col("q"), n).alias("iy"))
+    return two.groupBy((F.col("ix") * (1 << (n + 1)) + F.col("iy")).alias("key")).agg(F.sum("w").alias("w"))
+
+
 def map_points_2d(df: DataFrame, x: str, y: str, n: int) -> DataFrame:
     """(id, w): each cell becomes the pairs of its coordinates' ancestors; ids pair up two heap ids."""
-    cells = df.where(F.col(x).between(0, (1 << n) - 1) & F.col(y).between(0, (1 << n) - 1)).groupBy(F.col(x).cast("bigint").alias("kx"), F.col(y).cast("bigint").alias("ky")).agg(F.count("*").alias("w"))
-    one = cells.select("ky", "w", F.inline(ancestors("kx", n))).select("ky", "w", heap_id(F.col("level"), F.col("q"), n).alias("ix"))
-    two = one.select("ix", "w", F.inline(ancestors("ky", n))).select("ix", "w", heap_id(F.col("level"), F.col("q"), n).alias("iy"))
-    return two.groupBy((F.col("ix") * (1 << (n + 1)) + F.col("iy")).alias("key")).agg(F.sum("w").alias("w"))
+    inside = F.col(x).between(0, (1 << n) - 1) & F.col(y).between(0, (1 << n) - 1)
+    return map_cells(df.where(inside).groupBy(F.col(x).cast("bigint").alias("gx"), F.col(y).cast("bigint").alias("gy")).agg(F.count("*").alias("w")), n)
 
 
 def map_rectangle(spark, box: tuple[int, int, int, int], n: int) -> DataFrame:

@@ -3,6 +3,11 @@
 A sketch in long form is (grp, copy, x), one row for each seed. Seeds are a broadcast table of a
 checked size; the rows of a relation are first summed by key, so that work by seed is done once for
 each distinct key, and partial sums keep every shuffle to a row for each seed and task.
+
+Work is distinct keys times seeds, done by one of two engines with the same counters. 'sql' is a cross
+join with the seeds inside generated code; a pair costs as much as a row does. 'arrays' hands keys and
+sums to the kernels in blocks (functions.kernels); a key costs a transfer, a pair a few nanoseconds.
+From MANY seeds on the second is taken, where the scheme has a kernel and there are no groups.
 """
 
 from __future__ import annotations
@@ -16,11 +21,14 @@ from pyspark.sql import functions as F
 
 from ..functions.dyadic import dyadic_cover, quaternary_cover
 from ..functions.encode import valid_intervals, valid_points
+from ..functions.kernels import Counters, has_prefix
 from ..functions.rangesum import NotRangeSummable, block_sum, prefix_sum, prefix_sum_sql, range_sum
 from ..functions.schemes import PairOr3, Scheme
-from ..functions.seeds import seeds_frame
+from ..functions.seeds import MOST_SEEDS, seeds_frame
 
 WIDE = "decimal(38,0)"
+#: Seeds from which on keys go to the kernels.
+MANY = 128
 
 
 def frequencies(df: DataFrame, key: str, weight: str | None = None, by: Sequence[str] = ()) -> DataFrame:
@@ -35,10 +43,49 @@ def accumulate(vector: DataFrame, seeds: Sequence[dict], value, by: Sequence[str
     return vector.crossJoin(F.broadcast(known)).groupBy(*by, "grp", "copy").agg(F.sum(F.col("w") * value).cast("bigint").alias("x"))
 
 
-def sketch_points(df: DataFrame, key: str, scheme: Scheme, seeds: Sequence[dict], weight: str | None = None, by: Sequence[str] = (), preaggregate: bool | str = True) -> DataFrame:
-    """Keys outside the domain and nulls are left out. preaggregate 'auto' sums by key first unless the
-    keys are nearly distinct, by an approximate count."""
-    df = valid_points(df, key, scheme.n)
+def accumulate_arrays(vector: DataFrame, scheme: Scheme, seeds: Sequence[dict], what: str = "sign", parts: int | None = None) -> DataFrame:
+    """accumulate() by kernels, over vector (key, w): signs or prefix sums ('prefix').
+
+    What a task has to do follows from its keys and the seeds, not from its bytes: a small table of keys
+    is dealt over as many tasks as the session shuffles to, or over `parts`; 0 leaves it as it is.
+    """
+    spark = vector.sparkSession
+    if len(seeds) > MOST_SEEDS:
+        raise ValueError(f"{len(seeds)} seeds; at most {MOST_SEEDS} are broadcast")
+    known = spark.sparkContext.broadcast(list(seeds))
+    names = [(s["grp"], s["copy"]) for s in seeds]
+    if parts is None:
+        parts = max(int(spark.conf.get("spark.sql.shuffle.partitions")), spark.sparkContext.defaultParallelism)
+    vector = vector.select(F.col("key").cast("bigint").alias("key"), F.col("w").cast("bigint").alias("w"))
+
+    def run(batches):
+        import pyarrow as pa
+
+        found = None
+        for batch in batches:
+            if batch.num_rows:
+                found = found or Counters(scheme, known.value, what)
+                found.add(*(batch.column(k).to_numpy(zero_copy_only=False) for k in (0, 1)))
+        if found:
+            grp, copy = zip(*names, strict=True)
+            yield pa.RecordBatch.from_arrays([pa.array(grp, pa.int32()), pa.array(copy, pa.int32()), pa.array(found.counters())], ["grp", "copy", "x"])
+
+    done = (vector.repartition(parts, "key") if parts else vector).mapInArrow(run, "grp int, copy int, x bigint")
+    return done.groupBy("grp", "copy").agg(F.sum("x").cast("bigint").alias("x"))
+
+
+def _engine(engine: str | None, seeds: Sequence[dict], by: Sequence[str]) -> str:
+    if engine == "arrays" and by:
+        raise ValueError("kernels sum over whole tables; groups need engine 'sql'")
+    return engine or ("arrays" if len(seeds) >= MANY and not by else "sql")
+
+
+def sketch_points(
+    df: DataFrame, key: str, scheme: Scheme, seeds: Sequence[dict], weight: str | None = None, by: Sequence[str] = (), preaggregate: bool | str = True, engine: str | None = None, outside: str = "leave"
+) -> DataFrame:
+    """Nulls are left out, and so are keys outside the domain, or they fail the job (outside 'refuse').
+    preaggregate 'auto' sums by key first unless the keys are nearly distinct, by an approximate count."""
+    df = valid_points(df, key, scheme.n, outside)
     if preaggregate == "auto":
         row = df.agg(F.approx_count_distinct(key).alias("d"), F.count("*").alias("n")).first()
         preaggregate = row["d"] * 2 < row["n"]
@@ -46,6 +93,8 @@ def sketch_points(df: DataFrame, key: str, scheme: Scheme, seeds: Sequence[dict]
         vector = frequencies(df, key, weight, by)
     else:
         vector = df.select(*by, F.col(key).cast("bigint").alias("key"), (F.lit(1) if weight is None else F.col(weight)).cast("bigint").alias("w"))
+    if _engine(engine, seeds, by) == "arrays":
+        return accumulate_arrays(vector, scheme, seeds)
     return accumulate(scheme.with_terms(vector, "key"), seeds, scheme.sign("key"), by)
 
 
@@ -57,12 +106,15 @@ def signed_ends(df: DataFrame, lo: str, hi: str, weight: str | None = None, by:
     return df.select(*by, F.inline(ends)).groupBy(*by, "key").agg(F.sum("w").alias("w")).where("w <> 0")
 
 
-def sketch_intervals(df: DataFrame, lo: str, hi: str, scheme: Scheme, seeds: Sequence[dict], method: str = "range_sum", weight: str | None = None, by: Sequence[str] = (), allow_enumeration: bool = False) -> DataFrame:
+def sketch_intervals(
+    df: DataFrame, lo: str, hi: str, scheme: Scheme, seeds: Sequence[dict], method: str = "range_sum", weight: str | None = None, by: Sequence[str] = (), allow_enumeration: bool = False,
+    engine: str | None = None, outside: str = "leave",
+) -> DataFrame:
     """method: 'range_sum' (signed ends, then a prefix sum for each), 'prefix_sum' (two for each row),
     'cover_sum' (a row for each block of the cover), 'cover_fused' (blocks summed inside a row),
     'scan' (linear schemes, with early end), 'enumerate' (every point; the slow reference).
     """
-    df = valid_intervals(df, lo, hi, scheme.n)
+    df = valid_intervals(df, lo, hi, scheme.n, outside)
     w = (F.lit(1) if weight is None else F.col(weight)).cast("bigint").alias("w")
     rows = df.select(*by, F.col(lo).cast("bigint").alias("lo"), F.col(hi).cast("bigint").alias("hi"), w)
     if method == "enumerate":
@@ -72,7 +124,10 @@ def sketch_intervals(df: DataFrame, lo: str, hi: str, scheme: Scheme, seeds: Seq
         return sketch_points(points, "key", scheme, seeds, "w", by)
     prefix_sum_sql(scheme, "lo")  # refuses schemes without sums
     if method == "range_sum":
-        return accumulate(signed_ends(rows, "lo", "hi", "w", by), seeds, prefix_sum(scheme, "key"), by)
+        ends = signed_ends(rows, "lo", "hi", "w", by)
+        if has_prefix(scheme) and _engine(engine, seeds, by) == "arrays":
+            return accumulate_arrays(ends, scheme, seeds, "prefix")
+        return accumulate(ends, seeds, prefix_sum(scheme, "key"), by)
     if method == "prefix_sum":
         return accumulate(rows, seeds, range_sum(scheme, "lo", "hi"), by)
     if method in ("cover_fused", "scan"):
@@ -193,25 +248,6 @@ def relative_error(estimate_col, true_col):
 
 
 def arrow_sketch_points(df: DataFrame, key: str, seeds: Sequence[dict], scheme: Scheme) -> DataFrame:
-    """Partial sketches by a numpy kernel over Arrow batches, for linear3 and pairor3: one row for each
-    seed leaves a task."""
-    import numpy as np
-    import pyarrow as pa
-
-    a, s0 = np.array([s["a"] for s in seeds], np.int64), np.array([s["s0"] for s in seeds], np.int64)
-    odd = int("01" * (scheme.n // 2), 2) if isinstance(scheme, PairOr3) else 0
-    names = [(s["grp"], s["copy"]) for s in seeds]
-
-    def run(batches):
-        total = np.zeros(len(a), np.int64)
-        for batch in batches:
-            k = batch.column(0).to_numpy(zero_copy_only=False).astype(np.int64)
-            h = np.bitwise_count((k | k >> 1) & odd).astype(np.int64)
-            for low in range(0, len(k), 4096):
-                part = k[low : low + 4096]
-                bits = (np.bitwise_count(part[:, None] & a[None, :]).astype(np.int64) + s0 + h[low : low + 4096, None]) & 1
-                total += (1 - 2 * bits).sum(axis=0)
-        yield pa.RecordBatch.from_arrays([pa.array([g for g, _ in names], pa.int32()), pa.array([c for _, c in names], pa.int32()), pa.array(total)], ["grp", "copy", "x"])
-
-    parts = valid_points(df, key, scheme.n).select(F.col(key).cast("bigint").alias("key")).mapInArrow(run, "grp int, copy int, x bigint")
-    return parts.groupBy("grp", "copy").agg(F.sum("x").cast("bigint").alias("x"))
+    """Partial sketches of rows as they are, by kernels: no row is shuffled, and one for each seed leaves a task."""
+    rows = valid_points(df, key, scheme.n).select(F.col(key).alias("key"), F.lit(1).alias("w"))
+    return accumulate_arrays(rows, scheme, seeds, parts=0)

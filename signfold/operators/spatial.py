@@ -13,7 +13,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.schemes import Scheme
-from .mapped import sketch_mapped_intervals, sketch_mapped_points
+from .mapped import interval_vector, point_vector
 from .sketch import WIDE, average_groups, estimate_products, exact_join_size, exact_point_interval, frequencies, median_of_averages, prefix_over, sketch_intervals, sketch_points
 
 
@@ -43,13 +43,15 @@ def exact_overlap(a: DataFrame, b: DataFrame) -> DataFrame:
 def half_products(a: DataFrame, b: DataFrame, scheme: Scheme, seeds: Sequence[dict], n: int, method: str = "direct") -> DataFrame:
     """(grp, copy, p): both halves' products added for each seed; p is twice the overlap. n: bits of the
     separated domain. method 'direct' sketches intervals by range sums, 'dyadic_map' moves both sides."""
-    a, b = separate_endpoints(a, b)
+    # a relation is read once: distinct segments with their number, from which both halves are made
+    a, b = (df.groupBy("lo", "hi").agg(F.count("*").alias("n_rows")) for df in separate_endpoints(a, b))
+    ends = lambda df: df.select(F.explode(F.array("lo", "hi")).alias("key"), "n_rows")
     if method == "direct":
-        points = lambda df: sketch_points(endpoints(df), "key", scheme, seeds)
-        spans = lambda df: sketch_intervals(df, "lo", "hi", scheme, seeds)
+        points = lambda df: sketch_points(ends(df), "key", scheme, seeds, "n_rows")
+        spans = lambda df: sketch_intervals(df, "lo", "hi", scheme, seeds, weight="n_rows")
     else:
-        points = lambda df: sketch_mapped_points(endpoints(df), "key", n, scheme, seeds)
-        spans = lambda df: sketch_mapped_intervals(df, "lo", "hi", n, scheme, seeds)
+        points = lambda df: sketch_points(point_vector(ends(df), "key", n, "n_rows"), "key", scheme, seeds, "w")
+        spans = lambda df: sketch_points(interval_vector(df, "lo", "hi", n, "n_rows"), "key", scheme, seeds, "w")
     both = estimate_products(points(a), spans(b)).union(estimate_products(spans(a), points(b)))
     return both.groupBy("grp", "copy").agg(F.sum("p").cast(WIDE).alias("p"))
 

@@ -36,6 +36,8 @@ POINTS = {
     "custkey": (W.order_customers, "SELECT o_custkey AS key FROM orders", W.KEY),
     "customers": (W.customers, "SELECT c_custkey AS key FROM customer", W.KEY),
     "parts": (W.parts, "SELECT p_partkey AS key FROM part", W.KEY),
+    "suppliers": (W.suppliers, "SELECT s_suppkey AS key FROM supplier", W.KEY),
+    "words": (W.text_words, r"SELECT coalesce(len(regexp_extract_all(text, '[^\x20\x09-\x0D]+')), 0)::BIGINT AS key FROM documents", W.LENGTH),
     "user": (W.users, "SELECT user_id AS key FROM events", W.KEY),
     "orderday": (W.order_days, f"SELECT {ODAY} AS key FROM orders", W.DAY),
     "shipday": (W.ship_days, f"SELECT {SDAY} AS key FROM lineitem", W.DAY),
@@ -102,16 +104,9 @@ def scheme_of(name: str, n: int) -> Scheme:
     return SCHEMES[name](n)
 
 
-def fitted(scheme: Scheme, *relations: DataFrame) -> Scheme:
-    """scheme, or the same with the domain of all keys if one of the relations has keys beyond its own. The
-    SQL is written for the smaller domain, in which small tables stay."""
-    beyond = F.col("key") >= 1 << scheme.n
-    return scheme if scheme.n >= W.KEY or all(r.where(beyond).isEmpty() for r in relations) else scheme_of(scheme.name, W.KEY)
-
-
 # ---- exact sizes ----
 
-for _name, (_r, _s) in {"lineitem_orders": ("orderkey", "orders"), "orders_customer": ("custkey", "customers"), "lineitem_part": ("partkey", "parts"), "orderday_shipday": ("orderday", "shipday")}.items():
+for _name, (_r, _s) in {"lineitem_orders": ("orderkey", "orders"), "orders_customer": ("custkey", "customers"), "lineitem_part": ("partkey", "parts"), "lineitem_supplier": ("suppkey", "suppliers"), "orderday_shipday": ("orderday", "shipday")}.items():
     add(f"exact_join_{_name}", lambda spark, d, r=_r, s=_s: sketch.exact_join_size(POINTS[r][0](spark, d), POINTS[s][0](spark, d), "key", "key"), f"SELECT count(*) AS size FROM ({POINTS[_r][1]}) a JOIN ({POINTS[_s][1]}) b USING (key)")
 for _k in ("partkey", "suppkey", "user", "n_chars"):
     add(f"exact_selfjoin_{_k}", lambda spark, d, k=_k: sketch.exact_self_join(POINTS[k][0](spark, d), "key"), f"SELECT sum(w * w)::BIGINT AS size FROM ({freq_sql(POINTS[_k][1])})")
@@ -135,21 +130,20 @@ add("exact_overlap_left_form", lambda spark, d: spatial.exact_left_form(W.ship_w
 
 # ---- generators: the sum of signs of the distinct keys, for each seed ----
 
-GENERATED = {"linear3": ("partkey", 30), "linear2": ("partkey", 30), "pairor3": ("partkey", 30), "cubic5": ("partkey", 20), "cubic5_int": ("partkey", 20), "power3": ("shipday", 12), "quad7": ("shipday", 12), "and3": ("shipday", 12), "poly2": ("partkey", 30), "poly4": ("partkey", 30), "poly5": ("partkey", 30), "toeplitz2": ("partkey", 30), "tab2": ("partkey", 30), "tab2_16": ("shipday", 12), "tab4": ("partkey", 30)}
+GENERATED = {"linear3": ("partkey", 30), "linear2": ("partkey", 30), "pairor3": ("partkey", 30), "cubic5": ("partkey", 30), "cubic5_int": ("partkey", 30), "power3": ("shipday", 12), "quad7": ("shipday", 12), "and3": ("shipday", 12), "poly2": ("partkey", 30), "poly4": ("partkey", 30), "poly5": ("partkey", 30), "toeplitz2": ("partkey", 30), "tab2": ("partkey", 30), "tab2_16": ("shipday", 12), "tab4": ("partkey", 30)}
 
 
 def generated(spark, d, name):
     relation, n = GENERATED[name]
-    points, scheme = POINTS[relation][0](spark, d), scheme_of(name, n)
-    if POINTS[relation][2] > n:
-        scheme = fitted(scheme, points)
-    keys = points.distinct()
-    return sketch.sketch_points(keys, "key", scheme, make_seeds(scheme, 4 if name.startswith("tab") else S1, 2))
+    scheme = scheme_of(name, n)
+    keys = POINTS[relation][0](spark, d).distinct()
+    return sketch.sketch_points(keys, "key", scheme, make_seeds(scheme, 4 if name.startswith("tab") else S1, 2), outside="refuse")
 
 
 for _name, (_r, _n) in GENERATED.items():
     _scheme = scheme_of(_name, _n)
-    add(f"gen_{_name}", partial(generated, name=_name), sketch_sql(f"SELECT DISTINCT key, 1::BIGINT AS w FROM ({POINTS[_r][1]}) WHERE key < {1 << _n}", _scheme, make_seeds(_scheme, 4 if _name.startswith("tab") else S1, 2)))
+    _sd = make_seeds(_scheme, 4 if _name.startswith("tab") else S1, 2)
+    add(f"gen_{_name}", partial(generated, name=_name), sketch_sql(f"SELECT DISTINCT key, 1::BIGINT AS w FROM ({POINTS[_r][1]})", _scheme, _sd))
 
 
 @query("gen_toeplitz_bits", "")
@@ -210,7 +204,7 @@ _L, _L12 = scheme_of("linear3", W.KEY), scheme_of("linear3", W.DAY)
 _T12 = scheme_of("toeplitz2", W.DAY)
 PS, PS12, LS, LS12, TS12 = (make_seeds(s, S1, S2) for s in (_P, _P12, _L, _L12, _T12))
 
-for _k in ("partkey", "orderkey", "user", "json", "n_chars"):
+for _k in ("partkey", "orderkey", "user", "json", "n_chars", "words"):
     add(f"sketch_points_{_k}", lambda spark, d, k=_k: sketch.sketch_points(POINTS[k][0](spark, d), "key", _P, PS), sketch_sql(freq_sql(POINTS[_k][1]), _P, PS))
 _part = sketch_sql(freq_sql(POINTS["partkey"][1]), _P, PS)
 add("sketch_direct", lambda spark, d: sketch.sketch_points(W.supp_keys(spark, d), "key", _P, PS, preaggregate=False), sketch_sql(freq_sql(POINTS["suppkey"][1]), _P, PS))
@@ -303,20 +297,18 @@ add("f_evaluations", f_evaluations, f"""SELECT count(*) AS sums, sum(n)::BIGINT
 
 
 def _estimate(spark, d, r, s, scheme, seeds, s1):
-    points = {k: POINTS[k][0](spark, d) for k in (r, s)}
-    wide = fitted(scheme, *points.values())
-    if wide is not scheme:
-        scheme, seeds = wide, make_seeds(wide, s1, len(seeds) // s1)
-    a = sketch.sketch_points(points[r], "key", scheme, seeds)
-    b = a if r == s else sketch.sketch_points(points[s], "key", scheme, seeds)
+    a = sketch.sketch_points(POINTS[r][0](spark, d), "key", scheme, seeds, outside="refuse")
+    b = a if r == s else sketch.sketch_points(POINTS[s][0](spark, d), "key", scheme, seeds, outside="refuse")
     return sketch.estimate(a, b, s1)
 
 
+JOINS = {"lineitem_orders": ("orderkey", "orders"), "orders_customer": ("custkey", "customers"), "lineitem_part": ("partkey", "parts"), "lineitem_supplier": ("suppkey", "suppliers"), "events_self": ("user", "user")}
 for _sname in ("pairor3", "cubic5", "linear3"):
-    for _name, (_r, _s) in {"lineitem_orders": ("orderkey", "orders"), "orders_customer": ("custkey", "customers"), "lineitem_part": ("partkey", "parts"), "events_self": ("user", "user")}.items():
-        _sch = scheme_of(_sname, 20 if _sname == "cubic5" else W.KEY)
+    for _name, (_r, _s) in JOINS.items():
+        _sch = scheme_of(_sname, W.KEY)
         _sd = make_seeds(_sch, S1, S2)
-        add(f"joinsize_{_sname}_{_name}", lambda spark, d, r=_r, s=_s, c=_sch, k=_sd: _estimate(spark, d, r, s, c, k, S1), estimate_sql(*(sketch_sql(f"{freq_sql(POINTS[k][1])} HAVING key < {1 << _sch.n}", _sch, _sd) for k in (_r, _s)), S1))
+        _sql = estimate_sql(*(sketch_sql(freq_sql(POINTS[k][1]), _sch, _sd) for k in (_r, _s)), S1)
+        add(f"joinsize_{_sname}_{_name}", lambda spark, d, r=_r, s=_s, c=_sch, k=_sd: _estimate(spark, d, r, s, c, k, S1), _sql)
 for _label, (_s1, _s2) in {"mean_only": (48, 1), "median10": (16, 10)}.items():
     _sd = make_seeds(_P, _s1, _s2)
     _one = sketch_sql(freq_sql(POINTS["partkey"][1]), _P, _sd)
@@ -408,30 +400,29 @@ add("cover_partition_check", cover_partition, f"SELECT count(*) AS intervals, su
 add("approx_ratio_curve", lambda spark, d: spark.range(1, 33).select(F.col("id").alias("n"), (F.pow(F.lit(2.0), "id") / (1000.0 * F.col("id") * F.col("id") * (F.col("id") + 1) * (F.col("id") + 1) / 4.0)).alias("ratio")), "SELECT n, pow(2.0, n) / (1000.0::DOUBLE * n * n * (n + 1) * (n + 1) / 4.0::DOUBLE) AS ratio FROM range(1, 33) t(n)")
 
 
-@query("xor_and_degree", "SELECT * FROM (VALUES ('linear3', 1::BIGINT), ('pairor3', 2), ('quad7', 2), ('cubic5', 2), ('cubic5_int', 3), ('poly4', 5)) t(scheme, degree) WHERE scheme IN ('linear3', 'pairor3', 'quad7')")
-def xor_and_degree(spark, d):
-    """Widest term over many seeds, in six bits."""
+def _degrees(names: tuple[str, ...]):
+    """Widest term of the schemes' forms over many seeds, in six bits."""
     from ..functions.rangesum import degree
 
-    names = ("linear3", "pairor3", "quad7")
-    return spark.createDataFrame([(k, max(degree(scheme_of(k, 6), s) for s in make_seeds(scheme_of(k, 6), 8, 1))) for k in names], "scheme string, degree long")
+    return lambda spark, d: spark.createDataFrame([(k, max(degree(scheme_of(k, 6), s) for s in make_seeds(scheme_of(k, 6), 8, 1))) for k in names], "scheme string, degree long")
 
 
-@query("xor_and_degree_all")
-def xor_and_degree_all(spark, d):
-    """The same for every scheme of the comparison, those without fast range sums among them."""
-    from ..functions.rangesum import degree
-
-    names = ("linear3", "pairor3", "quad7", "cubic5", "cubic5_int", "poly4")
-    return spark.createDataFrame([(k, max(degree(scheme_of(k, 6), s) for s in make_seeds(scheme_of(k, 6), 8, 1))) for k in names], "scheme string, degree long")
+def _degrees_sql(names: tuple[str, ...]) -> str:
+    """A term stands in a form if the form's values at all points inside the term's variables sum to 1."""
+    one = []
+    for k in names:
+        scheme = scheme_of(k, 6)
+        layers = "SELECT i AS key FROM range(0, 64) t(i)"
+        for layer in scheme.terms("key", DUCK):
+            layers = f"SELECT *, {', '.join(f'{v} AS {n}' for n, v in layer.items())} FROM ({layers})"
+        bits = f"SELECT copy, key, ({scheme.bits('key', '', DUCK)}) & 1 AS bit FROM ({layers}) v, ({seeds_sql(make_seeds(scheme, 8, 1))}) AS s(grp, copy, s0, a, b, q, low, zmask)"
+        terms = f"SELECT copy, m, sum(bit) % 2 AS coefficient FROM ({bits}), range(0, 64) t(m) WHERE key & m = key GROUP BY copy, m"
+        one.append(f"SELECT '{k}' AS scheme, max(CASE WHEN coefficient = 1 THEN bit_count(m) ELSE 0 END)::BIGINT AS degree FROM ({terms})")
+    return " UNION ALL ".join(one)
 
 
-@query("approx_rangesum")
-def approx_rangesum(spark, d):
-    """Range sums from random points beside the exact ones; wide intervals need very many trials."""
-    s = make_seeds(_Q12, 1, 1)[0]
-    rows = [(lo, hi, float(quad7_range_sum(_Q12, s, lo, hi)), variance.approx_range_sum(_Q12, s, lo, hi, 4000)) for lo, hi in ((0, 4095), (100, 200), (517, 3001))]
-    return spark.createDataFrame(rows, "lo long, hi long, exact double, approximate double")
+for _label, _names in {"xor_and_degree": ("linear3", "pairor3", "quad7"), "xor_and_degree_all": ("linear3", "pairor3", "quad7", "cubic5", "cubic5_int", "poly4")}.items():
+    add(_label, _degrees(_names), _degrees_sql(_names))
 
 
 # ---- variances and other measures ----
@@ -468,31 +459,6 @@ def copies_plan(spark, d):
     return spark.createDataFrame([(e, x, *sketch.plan_copies(e, x, 3.0e6, 1.0e3)) for e, x in ((0.5, 0.1), (0.2, 0.05), (0.1, 0.01))], "eps double, delta double, s1 long, s2 long")
 
 
-@query("table_extremes")
-def table_extremes(spark, d):
-    """Variance of the mapping by that of direct sketches, at the four corners: intervals all of the
-    domain or single points, points all on one value or uniform."""
-    n, rows = 10, []
-    for wide in (True, False):
-        for skewed in (True, False):
-            pts = {0: 1 << n} if skewed else dict.fromkeys(range(1 << n), 1)
-            spans = [(0, (1 << n) - 1)] if wide else [(k, k) for k in range(1 << n)]
-            visited, covered, mapped_pts = {}, {}, {}
-            from ..functions.dyadic import python_cover
-
-            for lo, hi in spans:
-                for k in range(lo, hi + 1):
-                    visited[k] = visited.get(k, 0) + 1
-                for j, q in python_cover(lo, hi, n):
-                    covered[j, q] = covered.get((j, q), 0) + 1
-            for k, w in pts.items():
-                for j in range(n + 1):
-                    mapped_pts[j, k >> j] = mapped_pts.get((j, k >> j), 0) + w
-            sj = lambda v: float(sum(x * x for x in v.values()))
-            rows.append(("large" if wide else "small", "skewed" if skewed else "uniform", sj(mapped_pts) * sj(covered) / (sj(pts) * sj(visited))))
-    return spark.createDataFrame(rows, "intervals string, points string, ratio double")
-
-
 # ---- applications ----
 
 for _a, _b in PAIRS:
@@ -525,26 +491,6 @@ def _histogram_sql() -> str:
 add("histogram_orderday", lambda spark, d: sketch.sketch_histogram(_day_sketch(spark, d), _P12, PS12, selectivity.equi_width(spark, 0, 4095, 8), S1), _histogram_sql())
 
 
-@query("histogram_built")
-def histogram_built(spark, d):
-    """Buckets chosen on estimates by the greedy rule; every count is a read of one small sketch."""
-    from ..functions.rangesum import prefix_sum_sql
-
-    counters = {(r["grp"], r["copy"]): r["x"] for r in _day_sketch(spark, d).collect()}  # one row for each seed
-    grid = [k * 64 for k in range(65)]
-    frame = seeds_frame(spark, PS12).crossJoin(spark.createDataFrame([(g,) for g in grid], "g long"))
-    sums = {(r["grp"], r["copy"], r["g"]): r["s"] for r in frame.select("grp", "copy", "g", F.expr(prefix_sum_sql(_P12, "g")).alias("s")).collect()}
-
-    def count(lo: int, hi: int) -> float:
-        means = []
-        for g in range(S2):
-            means.append(sum(counters[g, c] * (sums[g, c, (hi + 1) * 64] - sums[g, c, lo * 64]) for c in range(S1)) / S1)
-        return sorted(means)[S2 // 2]
-
-    rows = [(lo * 64, hi * 64 + 63, n) for lo, hi, n in selectivity.build_histogram(count, 0, 63, 8)]
-    return spark.createDataFrame(rows, "lo long, hi long, estimate double")
-
-
 _G = scheme_of("pairor3", 10)
 GX, GY = make_seeds(_G, S1, S2, seed=21), make_seeds(_G, S1, S2, seed=22)
 BOXES = {"quarter": (0, 511, 0, 511), "middle": (400, 700, 300, 800), "strip": (500, 531, 0, 1023)}
@@ -572,65 +518,38 @@ def select2d_mapped(spark, d, box):
     return sketch.estimate(a, sketch.sketch_points(selectivity.map_rectangle(spark, box, 10), "key", m, seeds, "w"), S1)
 
 
-for _k, _box in BOXES.items():
-    add(f"select2d_dyadic_map_{_k}", partial(select2d_mapped, box=_box))
-add("select2d_regions", lambda spark, d: W.embedding_grid(spark, d).groupBy("label").agg(F.count("*").alias("rows"), F.min("gx").alias("x0"), F.max("gx").alias("x1"), F.min("gy").alias("y0"), F.max("gy").alias("y1")), f"SELECT label, count(*) AS rows, min(gx) AS x0, max(gx) AS x1, min(gy) AS y0, max(gy) AS y1 FROM ({_GRID}) GROUP BY label")
-
-# ---- Zipf experiments: exact, model and estimates for each skew ----
-
-SKEWS = (0.0, 0.5, 1.0, 2.0, 3.0, 5.0)
-ZSCHEMES = ("linear3", "pairor3", "cubic5")
-
-
-def _zipf_sql(z: float, permuted: bool = False) -> str:
-    return f"SELECT t.key FROM ({W.ZIPF_SQL}) l JOIN (VALUES {', '.join(f'({a}::BIGINT, {b}::BIGINT, {k}::BIGINT)' for a, b, k in W.zipf_table(z, permuted=permuted))}) t(low, high, key) ON l.u >= t.low AND l.u < t.high"
+def mapped_cells_sql(cells: str, n: int) -> str:
+    """Cells (gx, gy, w) as pairs of ancestors."""
+    heap = lambda c, j: f"((1::BIGINT << ({n} - {j})) + ({c} >> {j}))"
+    return f"SELECT {heap('gx', 'i')} * {1 << (n + 1)} + {heap('gy', 'j')} AS key, sum(w)::BIGINT AS w FROM ({cells}), range(0, {n} + 1) t(i), range(0, {n} + 1) u(j) GROUP BY 1"
 
 
-def zipf_selfjoin(spark, d, z, permuted=False):
-    """One row: the exact size, its model variances, and each scheme's estimate from one group of 100."""
-    f = sketch.frequencies(W.zipf_points(spark, d, z, permuted), "key").persist()
-    out = f.agg(F.sum(F.col("w") * F.col("w")).cast("bigint").alias("exact"))
-    out = out.crossJoin(variance.variance_fourwise(f, f).withColumnRenamed("variance", "variance_fourwise")).crossJoin(variance.pairor_model(f, f, 14).withColumnRenamed("variance", "variance_model"))
-    for k in ZSCHEMES:
-        s = scheme_of(k, 14)
-        x = sketch.sketch_points(f, "key", s, make_seeds(s, 100, 1), "w")
-        out = out.crossJoin(sketch.estimate_self_join(x, 100).withColumnRenamed("estimate", k))
-    return out
+def mapped_box_sql(box: tuple[int, int, int, int], n: int) -> str:
+    """A rectangle as pairs of blocks of its sides' covers."""
+    side = lambda lo, hi: mapped_intervals_sql(f"SELECT {lo}::BIGINT AS lo, {hi}::BIGINT AS hi", n)
+    return f"SELECT x.key * {1 << (n + 1)} + y.key AS key, 1::BIGINT AS w FROM ({side(box[0], box[1])}) x, ({side(box[2], box[3])}) y"
 
 
-for _z in SKEWS:
-    add(f"zipf_selfjoin_{_z:g}", partial(zipf_selfjoin, z=_z))
-    add(f"zipf_exact_{_z:g}", lambda spark, d, z=_z: sketch.exact_self_join(W.zipf_points(spark, d, z), "key"), f"SELECT sum(w * w)::BIGINT AS size FROM ({freq_sql(_zipf_sql(_z))})")
-add("zipf_selfjoin_permuted_1", partial(zipf_selfjoin, z=1.0, permuted=True))
+_M22 = scheme_of("cubic5", 22)
+for _k, _box in BOXES.items():
+    _sql = estimate_sql(sketch_sql(mapped_cells_sql(_cells, 10), _M22, make_seeds(_M22, S1, S2)), sketch_sql(mapped_box_sql(_box, 10), _M22, make_seeds(_M22, S1, S2)), S1)
+    add(f"select2d_dyadic_map_{_k}", partial(select2d_mapped, box=_box), _sql)
+add("select2d_regions", lambda spark, d: W.embedding_grid(spark, d).groupBy("label").agg(F.count("*").alias("rows"), F.min("gx").alias("x0"), F.max("gx").alias("x1"), F.min("gy").alias("y0"), F.max("gy").alias("y1")), f"SELECT label, count(*) AS rows, min(gx) AS x0, max(gx) AS x1, min(gy) AS y0, max(gy) AS y1 FROM ({_GRID}) GROUP BY label")
 
+# ---- relational operators ----
 
-def scheme_compare(spark, d):
-    """Relative errors of the three schemes with ten groups, by skew, ranked."""
-    rows = None
-    for z in (0.0, 1.0, 3.0):
-        f = sketch.frequencies(W.zipf_points(spark, d, z), "key")
-        exact = f.agg(F.sum(F.col("w") * F.col("w")).cast("double").alias("exact"))
-        for k in ZSCHEMES:
-            s = scheme_of(k, 14)
-            e = sketch.estimate_self_join(sketch.sketch_points(f, "key", s, make_seeds(s, 20, 10), "w"), 20)
-            one = e.crossJoin(exact).select(F.lit(z).alias("z"), F.lit(k).alias("scheme"), sketch.relative_error(F.col("estimate"), F.col("exact")).alias("error"))
-            rows = one if rows is None else rows.union(one)
-    return relops.rank_errors(rows, "z", "error", "scheme")
+# every span; the order days are summed first, so that pairs are spans by days
+_all_sql = f"SELECT lo, hi, sum(w)::BIGINT AS rows FROM (SELECT DISTINCT lo, hi FROM ({INTERVALS['span'][1]})) i JOIN ({freq_sql(POINTS['orderday'][1])}) p ON p.key BETWEEN i.lo AND i.hi GROUP BY lo, hi"
 
 
-add("scheme_compare", scheme_compare)
+def _interval_join(spark, d, strategy):
+    days, spans = sketch.frequencies(W.order_days(spark, d), "key"), W.customer_spans(spark, d).distinct()
+    return relops.interval_join(days, spans, "key", "lo", "hi", strategy, n=W.DAY).groupBy("lo", "hi").agg(F.sum("w").cast("bigint").alias("rows"))
 
-# ---- relational operators ----
 
-_few = lambda spark, d: W.customer_spans(spark, d).distinct().where("lo % 50 = 0")
-_few_sql = f"SELECT DISTINCT lo, hi FROM ({INTERVALS['span'][1]}) WHERE lo % 50 = 0"
-_ij = f"SELECT lo, hi, count(*) AS rows FROM ({_few_sql}) i JOIN ({POINTS['orderday'][1]}) p ON p.key BETWEEN i.lo AND i.hi GROUP BY lo, hi"
 for _strategy in ("dyadic", "bins", "loop"):
-    add(f"interval_join_{_strategy}", lambda spark, d, s=_strategy: relops.interval_join(W.order_days(spark, d), _few(spark, d), "key", "lo", "hi", s, n=W.DAY).groupBy("lo", "hi").agg(F.count("*").alias("rows")), _ij)
-# the same joins with every span; the order days are summed first, so that pairs are spans by days
-_all_sql = f"SELECT lo, hi, sum(w)::BIGINT AS rows FROM (SELECT DISTINCT lo, hi FROM ({INTERVALS['span'][1]})) i JOIN ({freq_sql(POINTS['orderday'][1])}) p ON p.key BETWEEN i.lo AND i.hi GROUP BY lo, hi"
-for _strategy in ("dyadic", "bins", "loop"):
-    add(f"interval_join_all_{_strategy}", lambda spark, d, s=_strategy: relops.interval_join(sketch.frequencies(W.order_days(spark, d), "key"), W.customer_spans(spark, d).distinct(), "key", "lo", "hi", s, n=W.DAY).groupBy("lo", "hi").agg(F.sum("w").cast("bigint").alias("rows")), _all_sql)
+    add(f"interval_join_{_strategy}", partial(_interval_join, strategy=_strategy), _all_sql)
+    add(f"interval_join_all_{_strategy}", partial(_interval_join, strategy=_strategy), _all_sql)
 add("semi_anti_keys", lambda spark, d: relops.semi_join(W.read(spark, d, "orders", "o_orderkey"), W.read(spark, d, "lineitem", "l_orderkey"), F.expr("o_orderkey = l_orderkey")).agg(F.count("*").alias("n")).select(F.lit("with lines").alias("what"), "n").union(relops.anti_join(W.read(spark, d, "orders", "o_orderkey"), W.read(spark, d, "lineitem", "l_orderkey"), F.expr("o_orderkey = l_orderkey")).agg(F.count("*").alias("n")).select(F.lit("without").alias("what"), "n")), "SELECT 'with lines' AS what, count(*) AS n FROM orders WHERE o_orderkey IN (SELECT l_orderkey FROM lineitem) UNION ALL SELECT 'without', count(*) FROM orders WHERE o_orderkey NOT IN (SELECT l_orderkey FROM lineitem)")
 for _how in ("left", "full"):
     add(f"outer_join_{_how}", lambda spark, d, h=_how: relops.join(W.read(spark, d, "customer", "c_custkey"), W.read(spark, d, "orders", "o_custkey"), F.expr("c_custkey = o_custkey"), h, "merge").agg(F.count("*").alias("rows"), F.count("o_custkey").alias("met")), f"SELECT count(*) AS rows, count(o_custkey) AS met FROM customer {_how.upper()} JOIN orders ON c_custkey = o_custkey")
@@ -849,3 +768,5 @@ def change_detection(spark, d):
 
 
 add("change_detection", change_detection, f"SELECT week, sum(c::HUGEINT * c)::HUGEINT::DOUBLE / count(*) AS change FROM (SELECT week, x - coalesce(lag(x) OVER (PARTITION BY grp, copy ORDER BY week), 0) AS c FROM ({_pane_sql})) GROUP BY week")
+
+from . import experiments  # noqa: E402, F401  (registers the experiments' queries; needs what stands above)

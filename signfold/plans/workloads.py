@@ -6,6 +6,7 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from ..functions.encode import days, grid, seconds
+from ..functions.seeds import mixed
 
 #: Bits of the domains: any key of the tables, days, seconds in a month, characters of a text.
 KEY, DAY, SECOND, LENGTH = 30, 12, 22, 26
@@ -44,6 +45,16 @@ def parts(spark, d):
     return read(spark, d, "part", "p_partkey").withColumnRenamed("p_partkey", "key")
 
 
+def suppliers(spark, d):
+    return read(spark, d, "supplier", "s_suppkey").withColumnRenamed("s_suppkey", "key")
+
+
+def text_words(spark, d):
+    """Words of each document."""
+    words = F.size(F.regexp_extract_all("text", F.lit(r"[^\x20\x09-\x0D]+"), F.lit(0)))
+    return read(spark, d, "documents", "text").select(F.coalesce(words, F.lit(0)).cast("bigint").alias("key"))
+
+
 def users(spark, d):
     return read(spark, d, "events", "user_id").withColumnRenamed("user_id", "key")
 
@@ -134,20 +145,57 @@ def zipf_table(z: float, bits: int = 14, permuted: bool = False) -> list[tuple[i
     return out
 
 
+#: Regions of the two-dimensional workload: (region, x0, x1, y0, y1), squares of 2^(REGION_BITS / 2) cells a
+#: side, placed by the seeds' mixer on a grid of 1024 x 1024.
+REGION_BITS = 12
+REGIONS = [
+    (k, x, x + (1 << REGION_BITS // 2) - 1, y, y + (1 << REGION_BITS // 2) - 1)
+    for k, (x, y) in enumerate((mixed(500 + 2 * k) % (1025 - (1 << REGION_BITS // 2)), mixed(501 + 2 * k) % (1025 - (1 << REGION_BITS // 2))) for k in range(10))
+]
+
+
+def region_shares(regions: int = 10, z: float = 1.0) -> list[tuple[int, int, int]]:
+    """(from, to, region): shares of 2^31 - 1 in proportion to rank^-z."""
+    weights = [(k + 1) ** -z for k in range(regions)]
+    edges = [0, *(round(sum(weights[: k + 1]) / sum(weights) * (2**31 - 1)) for k in range(regions))]
+    return [(edges[k], edges[k + 1], k) for k in range(regions)]
+
+
+def region_points(spark: SparkSession, d: str, z: float) -> DataFrame:
+    """(gx, gy) of all lines: one number of a line draws its region, by a Zipf law over ten, another its cell inside
+    the region, by a Zipf law of coefficient z over the region's cells in row order."""
+    side = 1 << REGION_BITS // 2
+    mix = lambda k, c: F.pmod(F.pmod(line_mix(), F.lit(2147483647)) * k + c, F.lit(2147483647))
+    lines = read(spark, d, "lineitem", "l_orderkey", "l_partkey", "l_suppkey", "l_linenumber").select(mix(48271, 0).alias("u"), mix(69621, 12345).alias("v"))
+    cells = drawn(spark, lines, zipf_table(z, REGION_BITS))
+    shares = spark.createDataFrame([(low, high, *REGIONS[k]) for low, high, k in region_shares()], "from long, to long, region long, x0 long, x1 long, y0 long, y1 long")
+    placed = cells.join(F.broadcast(shares), (F.col("v") >= F.col("from")) & (F.col("v") < F.col("to")))
+    return placed.select((F.col("x0") + F.col("key") % side).alias("gx"), (F.col("y0") + F.floor(F.col("key") / side)).alias("gy"))
+
+
+def line_mix():
+    """A number of a line's columns."""
+    return F.col("l_orderkey") * 1000003 + F.col("l_partkey") * 10007 + F.col("l_suppkey") * 101 + F.col("l_linenumber")
+
+
+def drawn(spark: SparkSession, lines: DataFrame, table: list[tuple[int, int, int]]) -> DataFrame:
+    """lines (u, ...) with the key whose share holds u; the table's size is that of the law."""
+    law = spark.createDataFrame(table, "low long, high long, key long")
+    # a bucket of the unit interval narrows the search to a few rows of the law
+    part = lambda c: F.call_function("shiftright", c, F.lit(17))
+    law = law.withColumn("part", F.explode(F.sequence(part(F.col("low")), part(F.col("high") - 1))))
+    return lines.withColumn("part", part(F.col("u"))).join(F.broadcast(law), "part").where("low <= u and u < high").drop("part", "low", "high")
+
+
 def zipf_points(spark: SparkSession, d: str, z: float, permuted: bool = False) -> DataFrame:
     """All lines, by a mix of their columns, drawn onto a Zipf law over 2^14 keys. The law's table has 2^14
     rows."""
-    a = F.col("l_orderkey") * 1000003 + F.col("l_partkey") * 10007 + F.col("l_suppkey") * 101 + F.col("l_linenumber")
-    u = F.pmod(F.pmod(a, F.lit(2147483647)) * 48271, F.lit(2147483647))
+    u = F.pmod(F.pmod(line_mix(), F.lit(2147483647)) * 48271, F.lit(2147483647))
     lines = read(spark, d, "lineitem", "l_orderkey", "l_partkey", "l_suppkey", "l_linenumber").select(u.alias("u"))
-    law = spark.createDataFrame(zipf_table(z, permuted=permuted), "low long, high long, key long")
-    # a bucket of the unit interval narrows the search to a few rows of the law
-    part = lambda c: F.call_function("shiftright", c, F.lit(17))
-    law = law.withColumn("part", F.explode(F.sequence(part(F.col("low")), part(F.col("high") - 1))))
-    return lines.withColumn("part", part(F.col("u"))).join(F.broadcast(law), "part").where("low <= u and u < high").select("key")
+    return drawn(spark, lines, zipf_table(z, permuted=permuted)).select("key")
 
 
 ZIPF_SQL = """
 SELECT ((({a} % 2147483647) * 48271) % 2147483647) AS u FROM
-  (SELECT l_orderkey * 1000003 + l_partkey * 10007 + l_suppkey * 101 + l_linenumber AS a FROM lineitem) ORDER BY u LIMIT 100000
+  (SELECT l_orderkey * 1000003 + l_partkey * 10007 + l_suppkey * 101 + l_linenumber AS a FROM lineitem)
 """.format(a="a")
