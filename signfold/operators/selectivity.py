@@ -100,7 +100,8 @@ def build_histogram(count: Callable[[int, int], float], low: int, high: int, buc
     """(lo, hi, estimated rows) of buckets, from a counter of ranges (an estimate from a sketch, or exact).
 
     'greedy' halves the bucket whose halves differ most, by what squared error that saves. 'optimal'
-    minimises the squared error of 64 equal cells at most, by dynamic programming.
+    minimises the squared error of 64 equal cells at most, by dynamic programming; a bucket's rows are
+    counted as a whole, since estimates of its cells needn't add up to its own.
     """
     if strategy == "greedy":
         found = [(low, high, count(low, high))]
@@ -138,6 +139,6 @@ def build_histogram(count: Callable[[int, int], float], low: int, high: int, buc
     out, j = [], cells
     while b:
         i = best[b, j][1]
-        out.append((edges[i], edges[j] - 1, sum(mass[i:j])))
+        out.append((edges[i], edges[j] - 1, count(edges[i], edges[j] - 1)))
         b, j = b - 1, i
     return out[::-1]

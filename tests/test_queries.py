@@ -6,7 +6,7 @@ import duckdb
 import pytest
 
 import __spark_entry__ as entry
-from signfold.plans.queries import ORACLES, QUERIES
+from signfold.plans.queries import ORACLES, PAIRS, QUERIES
 
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
 #: One or two of each kind; all are run with their SQL by the driver.
@@ -15,6 +15,8 @@ CHOSEN = [
     "rangesum_pairor3_digits", "rangesum_linear3_cover", "rangesum_quad7", "joinsize_pairor3_lineitem_orders", "estimate_median10", "pointinterval_pairor3_shipq_orderday", "map_intervals", "mapped_estimate", "mapped_ratio_shipq_orderday",
     "min_cover", "quaternary_cover", "cut_cover", "cut_points", "var_pairor3_small", "var_fourwise_partkey_self", "spatial_pairor3_shipq_span", "spatial_dyadic_map_shipq_span", "histogram_orderday", "select2d_pairor3_middle", "zipf_exact_1",
     "interval_join_dyadic", "asof_events", "asof_events_sliced", "window_moving_sketch", "sql_xi_udf", "sql_rangesum_udf", "udtf_cover_lateral", "stream_running", "stream_tumbling", "stream_array_state",
+    "zipf_selfjoin_0", "zipf_errors_1", "scheme_compare", "spatial_errors_few_words_lead_span", "region_errors_1", "table_extremes", "approx_rangesum", "zipf_datasource", "stream_sessions_intervals",
+    "select2d_dyadic_map_middle", "flagship_overlap", "joinsize_cubic5_lineitem_supplier", "histogram_partkey", "count_min_selfjoin", "pivot_of_estimates", "map_of_estimates", "xor_and_degree_all",
 ]
 
 
@@ -37,9 +39,14 @@ def test_query_equals_its_sql(spark, duck, small, name):
     assert got == Counter(tuple(map(repr, (r[k] for k in order))) for r in said.fetchall())
 
 
-@pytest.mark.parametrize("name", ["zipf_selfjoin_0", "table_extremes", "approx_rangesum", "histogram_built", "zipf_datasource", "stream_sessions_intervals", "select2d_dyadic_map_middle"])
-def test_query_without_sql_has_rows(spark, small, name):
-    assert name not in ORACLES and QUERIES[name](spark, small).count() > 0
+def test_queries_without_sql(spark, small):
+    """The sweep of memory is the one of few words, which has SQL, with other sizes; histograms have tests."""
+    lacking = {k for k in QUERIES if k not in ORACLES}
+    assert lacking == {"histogram_built", "histogram_optimal", *(f"spatial_errors_{a}_{b}" for a, b in PAIRS)}
+    rows = QUERIES["spatial_errors_shipq_span"](spark, small).collect()
+    assert sorted(r["words"] for r in rows) == [4096, 8192, 16384, 24576, 40960]
+    least = max(rows, key=lambda r: r["words"])
+    assert least["pairor3"] < 0.2 and all(r["families"] == 40960 // r["words"] for r in rows)
 
 
 def test_entry(spark):

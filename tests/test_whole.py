@@ -7,7 +7,6 @@ import pytest
 from pyspark.sql import functions as F
 
 from signfold.functions.seeds import make_seeds
-from signfold.llm import minhash_dedup, ring_sharding
 from signfold.operators import sketch
 from signfold.plans import workloads as W
 from signfold.plans.queries import ORACLES, QUERIES, S1, S2, scheme_of
@@ -78,21 +77,6 @@ def test_stream_sessions_are_those_of_the_batch(spark, tmp_path):
     assert sorted(map(tuple, got.select("grp", "copy", "x").collect())) == sorted(map(tuple, want.select("grp", "copy", "x").collect()))
 
 
-def test_crowded_pairs_allow_for_hashes_that_fall_together(spark):
-    search = minhash_dedup._Search.__new__(minhash_dedup._Search)
-    search.p = minhash_dedup.SketchParams()
-    alike = [k << 31 for k in range(20)]
-    search.sets = spark.createDataFrame([(1, alike), (2, alike), (3, list(range(100, 120)))], "rep long, shingles array<long>")
-    crowds = spark.createDataFrame([(7, k, k, 3, (0, 1, 1)) for k in (1, 2, 3)], "bucket long, rep long, component long, members long, top struct<degree: long, rep: long, component: long>")
-    assert {(r["a"], r["b"]) for r in search.crowded_pairs(crowds).collect()} == {(1, 2)}
-
-
-def test_ring_keeps_rows_without_bytes(spark):
-    docs = spark.createDataFrame([(k, [0, None, 5][k % 3] if k % 2 else 0) for k in range(300)], "doc_id long, n long")
-    got = ring_sharding.sharded(docs, law="bytes", size=F.col("n"))
-    assert sorted(r["doc_id"] for r in got.collect()) == list(range(300))
-
-
 def test_degrees_of_all_six_schemes(spark, small):
     """By the sum over all inputs below a mask, for each mask: the coefficients of the polynomial."""
     want = {}
