@@ -12,7 +12,7 @@ from collections.abc import Callable, Sequence
 
 import numpy as np
 
-from .rangesum import PAIR_SUMS
+from .rangesum import PAIR_SUMS, quadratic_form
 from .schemes import FIELD, PRIME, WORD_BITS, AndOrder, Linear2, Linear3, PairOr3, Poly, Power, Scheme, Tab, Toeplitz2
 
 #: Keys and seeds of a block: two arrays of it fit a second-level cache.
@@ -117,6 +117,74 @@ def sign_bits(scheme: Scheme, seeds: Sequence[dict]) -> Callable[[np.ndarray, li
     return masked
 
 
+class _Form:
+    """Sums of (-1)^form over blocks of one seed's quadratic form, for many blocks of a size at once.
+
+    Which variables are taken together in a block of 2^j points follows from the form's pairs alone; the linear
+    part, in which blocks differ, only decides signs. So the steps are found once for each size.
+    """
+
+    def __init__(self, constant: int, linear: int, rows: list[int], n: int):
+        self.constant, self.linear, self.n = constant, linear, n
+        pair = [0] * n
+        for u in range(n):
+            for v in range(u + 1, n):
+                if rows[u] >> v & 1:
+                    pair[u] |= 1 << v
+                    pair[v] |= 1 << u
+        self.pair, self.upper = pair, rows
+        self.steps = [self._steps(j) for j in range(n + 1)]
+
+    def _steps(self, j: int) -> tuple[list[tuple[int, int, int, int]], int]:
+        low = (1 << j) - 1
+        pair, free, out = [p & low for p in self.pair[:j]], low, []
+        for u in range(j):
+            if not free >> u & 1 or not pair[u] & free:
+                continue
+            v = (pair[u] & free).bit_length() - 1
+            free &= ~(1 << u | 1 << v)
+            x, y = pair[u] & free, pair[v] & free
+            out.append((u, v, x, y))
+            for k in range(j):
+                if x >> k & 1:
+                    pair[k] ^= y & ~(1 << k)
+                if y >> k & 1:
+                    pair[k] ^= x & ~(1 << k)
+        return out, free
+
+    def block_sums(self, base: np.ndarray, j: int) -> np.ndarray:
+        """The sum over the block of 2^j points from each base on."""
+        value = self.constant ^ np.bitwise_count(base & self.linear).astype(np.int64) & 1
+        for u in range(j, self.n):
+            value ^= base >> u & np.bitwise_count(base & self.upper[u]) & 1
+        part = np.full(len(base), self.linear & (1 << j) - 1, np.int64)
+        for u in range(j):
+            part ^= (np.bitwise_count(base & self.pair[u]).astype(np.int64) & 1) << u
+        steps, free = self.steps[j]
+        for u, v, x, y in steps:
+            cu, cv = part >> u & 1, part >> v & 1
+            value ^= cu & cv
+            part ^= y * cu ^ x * cv ^ (x & y)
+        size = 1 << len(steps) + free.bit_count()
+        return np.where(part & free, 0, size * (1 - 2 * value))
+
+
+def _quadratic_prefix(scheme: Scheme, seeds: Sequence[dict]) -> Callable[[np.ndarray], np.ndarray]:
+    forms = [_Form(*quadratic_form(scheme, s), scheme.n) for s in seeds]
+
+    def sums(ends):
+        out = np.zeros((len(ends), len(forms)), np.int64)
+        for j in range(scheme.n + 1):
+            at = np.flatnonzero(ends >> j & 1)
+            if len(at):
+                base = ends[at] >> j + 1 << j + 1
+                for k, form in enumerate(forms):
+                    out[at, k] += form.block_sums(base, j)
+        return out
+
+    return sums
+
+
 def prefix_values(scheme: Scheme, seeds: Sequence[dict]) -> Callable[[np.ndarray], np.ndarray]:
     """f(ends): the sum over [0, end) of each end (rows) and seed (columns)."""
     if isinstance(scheme, PairOr3):
@@ -150,11 +218,13 @@ def prefix_values(scheme: Scheme, seeds: Sequence[dict]) -> Callable[[np.ndarray
             return sign * ((ends[:, None] & block - 1) - block * (ends[:, None] >> low & 1))
 
         return closed
+    if isinstance(scheme, AndOrder) and scheme.t <= 2:
+        return _quadratic_prefix(scheme, seeds)
     raise ValueError(scheme.name)
 
 
 def has_prefix(scheme: Scheme) -> bool:
-    return isinstance(scheme, (Linear3, Toeplitz2, PairOr3))
+    return isinstance(scheme, (Linear3, Toeplitz2, PairOr3)) or isinstance(scheme, AndOrder) and scheme.t <= 2
 
 
 class Counters:

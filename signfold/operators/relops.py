@@ -10,6 +10,10 @@ from pyspark.sql import functions as F
 from .mapped import map_intervals, map_points
 
 
+#: Intervals that a nested loop broadcasts at most; bins that an interval is copied to at most.
+LOOP_ROWS, MOST_BINS = 100_000, 64
+
+
 def contains(lo: str, hi: str, x: str) -> Column:
     return F.col(x).between(F.col(lo), F.col(hi))
 
@@ -27,23 +31,31 @@ def interval_join(points: DataFrame, intervals: DataFrame, key: str, lo: str, hi
     """All pairs of a point row and an interval row that holds it; column names must differ.
 
     'dyadic': equi-join of ancestors with covers, exact without a further test; blocks of high levels
-    are met by every point, so ids are salted by the point's low bits on those levels.
-    'bins': equi-join on fixed bins of `width`, then the test; an interval goes to each bin it meets.
-    'loop': a nested loop over a broadcast side, for a few intervals only.
+    are met by every point, so ids are salted by the point's low bits on those levels. Only distinct
+    keys are multiplied by their ancestors; the points' other columns meet the pairs afterwards.
+    'bins': equi-join on fixed bins of `width`, then the test; an interval goes to each bin it meets, if
+    these are MOST_BINS at most, and longer ones take the dyadic way.
+    'loop': a nested loop over a broadcast side of LOOP_ROWS intervals at most; more take the dyadic way.
     """
     if strategy == "loop":
+        if intervals.limit(LOOP_ROWS + 1).count() > LOOP_ROWS:
+            return interval_join(points, intervals, key, lo, hi, "dyadic", n, width, salt)
         return points.join(F.broadcast(intervals), contains(lo, hi, key))
     if strategy == "bins":
         bin_of = lambda c: F.floor(F.col(c) / F.lit(width)).cast("bigint")
+        short = bin_of(hi) - bin_of(lo) < MOST_BINS
         left = points.withColumn("_bin", bin_of(key))
-        right = intervals.withColumn("_bin", F.explode(F.sequence(bin_of(lo), bin_of(hi))))
-        return left.join(right, "_bin").where(contains(lo, hi, key)).drop("_bin")
+        right = intervals.where(short).withColumn("_bin", F.explode(F.sequence(bin_of(lo), bin_of(hi))))
+        near = left.join(right, "_bin").where(contains(lo, hi, key)).drop("_bin")
+        return near.union(interval_join(points, intervals.where(~short), key, lo, hi, "dyadic", n, width, salt))
     if strategy == "dyadic":
-        left = map_points(points, key, n, points.columns).withColumn("_salt", F.when(F.col("id") < 1 << 10, F.pmod(F.xxhash64(key), F.lit(salt)).cast("int")).otherwise(0))
-        right = map_intervals(intervals, lo, hi, n, intervals.columns)
-        salts = F.when(F.col("id") < 1 << 10, F.sequence(F.lit(0), F.lit(salt - 1))).otherwise(F.array(F.lit(0)))
-        right = right.withColumn("_salt", F.explode(salts))
-        return left.join(right, ["id", "_salt"]).drop("id", "_salt")
+        high = F.col("id") < 1 << 10
+        keys = points.select(F.col(key).alias("_key")).distinct()
+        left = map_points(keys, "_key", n, ["_key"]).withColumn("_salt", F.when(high, F.pmod(F.xxhash64("_key"), F.lit(salt)).cast("int")).otherwise(0))
+        salts = F.when(high, F.sequence(F.lit(0), F.lit(salt - 1))).otherwise(F.array(F.lit(0)))
+        right = map_intervals(intervals, lo, hi, n, intervals.columns).withColumn("_salt", F.explode(salts))
+        pairs = left.join(right, ["id", "_salt"]).drop("id", "_salt")
+        return points.join(pairs, F.col(key) == F.col("_key")).select(*points.columns, *intervals.columns)
     raise ValueError(strategy)
 
 

@@ -23,7 +23,7 @@ from ..functions.dyadic import dyadic_cover, quaternary_cover
 from ..functions.encode import valid_intervals, valid_points
 from ..functions.kernels import Counters, has_prefix
 from ..functions.rangesum import NotRangeSummable, block_sum, prefix_sum, prefix_sum_sql, range_sum
-from ..functions.schemes import PairOr3, Scheme
+from ..functions.schemes import AndOrder, PairOr3, Scheme
 from ..functions.seeds import MOST_SEEDS, seeds_frame
 
 WIDE = "decimal(38,0)"
@@ -122,6 +122,8 @@ def sketch_intervals(
             raise NotRangeSummable(f"{scheme.name}: only by visiting every point; pass allow_enumeration=True")
         points = rows.select(*by, F.explode(F.sequence("lo", "hi")).alias("key"), "w")
         return sketch_points(points, "key", scheme, seeds, "w", by)
+    if method == "range_sum" and isinstance(scheme, AndOrder) and has_prefix(scheme):
+        return accumulate_arrays(signed_ends(rows, "lo", "hi", "w", by), scheme, seeds, "prefix")
     prefix_sum_sql(scheme, "lo")  # refuses schemes without sums
     if method == "range_sum":
         ends = signed_ends(rows, "lo", "hi", "w", by)

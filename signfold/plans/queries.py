@@ -14,7 +14,7 @@ from pyspark.sql import functions as F
 
 from ..functions.dialect import DUCK
 from ..functions.dyadic import ancestors, cut_cover, cut_point, dyadic_cover, heap_id, prefix_cover, quaternary_cover
-from ..functions.rangesum import quad7_range_sum, scan_prefix
+from ..functions.rangesum import scan_prefix
 from ..functions.schemes import SCHEMES, Scheme
 from ..functions.seeds import make_seeds, seeds_frame, seeds_sql
 from ..operators import mapped, relops, selectivity, sketch, spatial, variance
@@ -266,18 +266,8 @@ QS12 = make_seeds(_Q12, 2, 1)
 
 
 def rangesum_quad7(spark, d):
-    """Quadratic-form sums for the distinct day spans of customers; a span and seed is one sum."""
-    seeds = QS12
-
-    @F.pandas_udf("array<long>")
-    def sums(lo, hi):
-        import pandas as pd
-
-        return pd.Series([[quad7_range_sum(_Q12, s, int(x), int(y)) for s in seeds] for x, y in zip(lo, hi, strict=True)])
-
-    spans = W.customer_spans(spark, d).groupBy("lo", "hi").agg(F.count("*").alias("w"))
-    rows = spans.select("w", F.posexplode(sums("lo", "hi")).alias("copy", "g"))
-    return rows.groupBy(F.lit(0).alias("grp"), "copy").agg(F.sum(F.col("w") * F.col("g")).cast("bigint").alias("x"))
+    """Sums of quadratic forms over customers' spans, from signed ends, blocks of a size together."""
+    return sketch.accumulate_arrays(sketch.signed_ends(W.customer_spans(spark, d), "lo", "hi"), _Q12, QS12, "prefix")
 
 
 add("rangesum_quad7", rangesum_quad7, sketch_sql(visited_sql(INTERVALS["span"][1]), _Q12, QS12))

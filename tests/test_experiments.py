@@ -13,7 +13,7 @@ from signfold.functions.encode import valid_intervals, valid_points
 from signfold.functions.rangesum import NotRangeSummable
 from signfold.functions.schemes import FIELD, SCHEMES, Power, field_multiply
 from signfold.functions.seeds import make_seeds
-from signfold.operators import extras, mapped, selectivity, sketch
+from signfold.operators import extras, mapped, relops, selectivity, sketch
 from signfold.plans import experiments as E
 from signfold.plans import workloads as W
 from signfold.plans.queries import QUERIES
@@ -37,7 +37,7 @@ def test_kernels_equal_plain_integers(name, n):
     c.add(keys[:9], w[:9])
     want = [sum(int(v) * (1 - 2 * (scheme.python_bit(int(k), s) & 1)) for k, v in [*zip(keys, w), *zip(keys[:9], w[:9])]) for s in seeds]
     assert c.counters().tolist() == want
-    if not kernels.has_prefix(scheme):
+    if not kernels.has_prefix(scheme):  # "and3" and all schemes without a closed form
         with pytest.raises(ValueError):
             kernels.prefix_values(scheme, seeds)
         return
@@ -198,3 +198,25 @@ def test_bench_signs_every_key_for_every_seed(spark, engine):
     assert len(seen[0]) == 500 and not seen[0] & seen[1]
     built = []
     assert len(bench.timed(lambda run: built.append(run) or spark.range(1), runs=2)) == 2 and built == [0, 1, 2]
+
+
+def test_quadratic_sums_equal_the_reduction(spark):
+    from signfold.functions.rangesum import quad7_range_sum
+
+    scheme = SCHEMES["quad7"](20)
+    seeds = make_seeds(scheme, 3, 1)
+    spans = [tuple(sorted((random.randrange(1 << 20), random.randrange(1 << 20)))) for _ in range(12)] + [(0, (1 << 20) - 1), (7, 7)]
+    got = as_map(sketch.sketch_intervals(spark.createDataFrame(spans, "lo long, hi long"), "lo", "hi", scheme, seeds))
+    assert got == {(s["grp"], s["copy"]): sum(quad7_range_sum(scheme, s, lo, hi) for lo, hi in spans) for s in seeds}
+
+
+def test_range_joins_beyond_their_bounds(spark, monkeypatch):
+    """More intervals than a loop broadcasts, and longer ones than bins are made for, are joined all the same."""
+    points = spark.createDataFrame([(k * 37 % 4096, f"p{k}") for k in range(300)], "key long, name string")
+    spans = [(k * 11 % 4000, min(4095, k * 11 % 4000 + (k * k) % 3900)) for k in range(60)]
+    intervals = spark.createDataFrame([(lo, hi, f"i{k}") for k, (lo, hi) in enumerate(spans)], "lo long, hi long, what string")
+    want = sorted((k * 37 % 4096, f"p{k}", lo, hi, f"i{j}") for k in range(300) for j, (lo, hi) in enumerate(spans) if lo <= k * 37 % 4096 <= hi)
+    monkeypatch.setattr(relops, "LOOP_ROWS", 5)
+    monkeypatch.setattr(relops, "MOST_BINS", 3)
+    for strategy in ("loop", "bins", "dyadic"):
+        assert sorted(map(tuple, relops.interval_join(points, intervals, "key", "lo", "hi", strategy, n=12).collect())) == want
