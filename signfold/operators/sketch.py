@@ -28,7 +28,7 @@ from ..functions.seeds import MOST_SEEDS, seeds_frame
 
 WIDE = "decimal(38,0)"
 #: Seeds from which on keys go to the kernels.
-MANY = 128
+MANY = 32
 
 
 def frequencies(df: DataFrame, key: str, weight: str | None = None, by: Sequence[str] = ()) -> DataFrame:
