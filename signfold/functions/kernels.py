@@ -83,8 +83,10 @@ def sign_bits(scheme: Scheme, seeds: Sequence[dict]) -> Callable[[np.ndarray, li
 
         return poly
     if isinstance(scheme, Tab):
-        places, sizes = scheme._places(), [most for _, most in scheme.lookups]
-        bits = [np.array([[s["q"][p + v // WORD_BITS] >> v % WORD_BITS & 1 for s in seeds] for v in range(most + 1)], np.uint8) for p, most in zip(places, sizes, strict=False)]
+        words = np.array([s["q"] for s in seeds], np.int64)
+        values = [np.arange(most + 1) for _, most in scheme.lookups]
+        # a row for each value of a lookup, a column for each seed
+        bits = [np.ascontiguousarray((words[:, p + v // WORD_BITS] >> v % WORD_BITS & 1).T.astype(np.uint8)) for p, v in zip(scheme._places(), values, strict=False)]
 
         def tab(keys, terms):
             out = bits[0][terms[0]].copy()
@@ -207,17 +209,6 @@ def prefix_values(scheme: Scheme, seeds: Sequence[dict]) -> Callable[[np.ndarray
             return out
 
         return digits
-    if isinstance(scheme, (Linear3, Toeplitz2)):
-        bits = sign_bits(scheme, seeds)
-        masks = _words(seeds, 0) & scheme.mask if isinstance(scheme, Toeplitz2) else _column(seeds, "a")
-        low = np.where(masks == 0, scheme.n + 1, np.bitwise_count((masks & -masks) - 1)).astype(np.int64)
-        block = np.int64(1) << low + 1
-
-        def closed(ends):
-            sign = 1 - 2 * (bits(ends, []) & 1).astype(np.int64)
-            return sign * ((ends[:, None] & block - 1) - block * (ends[:, None] >> low & 1))
-
-        return closed
     if isinstance(scheme, AndOrder) and scheme.t <= 2:
         return _quadratic_prefix(scheme, seeds)
     raise ValueError(scheme.name)
@@ -227,31 +218,53 @@ def has_prefix(scheme: Scheme) -> bool:
     return isinstance(scheme, (Linear3, Toeplitz2, PairOr3)) or isinstance(scheme, AndOrder) and scheme.t <= 2
 
 
+def _trailing_zeros(scheme: Scheme, seeds: Sequence[dict]) -> np.ndarray:
+    """Of each seed's mask; n + 1 for no bit at all, which no end reaches."""
+    masks = _words(seeds, 0) & scheme.mask if isinstance(scheme, Toeplitz2) else _column(seeds, "a")
+    return np.where(masks == 0, scheme.n + 1, np.bitwise_count((masks & -masks) - 1)).astype(np.int64)
+
+
 class Counters:
-    """Sums over keys of w times a sign ('sign') or a prefix sum ('prefix'), for every seed."""
+    """Sums over keys of w times a sign ('sign') or a prefix sum ('prefix'), for every seed.
+
+    A linear scheme's prefix sum is the sign at the end times a number that depends on the end and on the
+    mask's trailing zeros alone. So seeds with as many zeros go together, and their sums are those
+    of signs with other weights.
+    """
 
     def __init__(self, scheme: Scheme, seeds: Sequence[dict], what: str):
-        self.scheme, self.what = scheme, what
-        make = sign_bits if what == "sign" else prefix_values
-        self.parts = [(k, make(scheme, seeds[k : k + SEEDS])) for k in range(0, len(seeds), SEEDS)]
-        self.total, self.weight = np.zeros(len(seeds), np.int64), 0
+        self.scheme, self.total = scheme, np.zeros(len(seeds), np.int64)
+        self.signs: list[tuple[int | None, np.ndarray, Callable]] = []
+        self.values: list[tuple[slice, Callable]] = []
+        if what == "prefix" and isinstance(scheme, (Linear3, Toeplitz2)):
+            low = _trailing_zeros(scheme, seeds)
+            classes = [(int(z), np.flatnonzero(low == z)) for z in np.unique(low)]
+        else:
+            classes = [(None, np.arange(len(seeds)))]
+        for z, of in classes:
+            for k in range(0, len(of), SEEDS):
+                some = of[k : k + SEEDS]
+                if what == "sign" or z is not None:
+                    self.signs.append((z, some, sign_bits(scheme, [seeds[i] for i in some])))
+                else:
+                    self.values.append((slice(k, k + len(some)), prefix_values(scheme, [seeds[i] for i in some])))
 
     def add(self, keys: np.ndarray, w: np.ndarray) -> None:
         for low in range(0, len(keys), ROWS):
             part, weight = keys[low : low + ROWS], w[low : low + ROWS]
-            # sums of a block stay exact in doubles, whose products run on vector units, while weights are small
-            small = int(np.abs(weight).max(initial=0)) < 1 << 40
-            if self.what == "sign":
-                self.weight += int(weight.sum())
-                terms = _terms(self.scheme, part)
-                for k, f in self.parts:
-                    bits = f(part, terms) & 1
-                    odd = np.rint(weight.astype(np.float64) @ bits.astype(np.float64)).astype(np.int64) if small else weight @ bits.astype(np.int64)
-                    self.total[k : k + len(odd)] -= 2 * odd
-            else:
-                for k, f in self.parts:
-                    sums = weight @ f(part)
-                    self.total[k : k + len(sums)] += sums
+            for at, f in self.values:
+                self.total[at] += weight @ f(part)
+            terms = _terms(self.scheme, part) if self.signs and self.signs[0][0] is None else []
+            last, v = None, weight
+            for z, at, f in self.signs:
+                if z is not None and z != last:
+                    block = 1 << z + 1
+                    last, v = z, weight * ((part & block - 1) - block * (part >> z & 1))
+                # sums of a block stay exact in doubles, whose products run on vector units, while weights are small
+                small = int(np.abs(v).max(initial=0)) < 1 << 40
+                bits = f(part, terms) & 1
+                odd = np.rint(v.astype(np.float64) @ bits.astype(np.float64)).astype(np.int64) if small else v @ bits.astype(np.int64)
+                self.total[at] += int(v.sum()) - 2 * odd
 
     def counters(self) -> np.ndarray:
-        return self.total + self.weight
+        return self.total
