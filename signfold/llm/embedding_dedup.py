@@ -30,7 +30,8 @@ class RangeJoin:
     """cosine: least similarity of a link. sample: vectors that pivots are drawn from at most. cell: vectors
     of a label for each of its pivots at least. pivots: of a label; None for as many as make the work
     least, by an estimate on the sample. block: vectors of a side of a block. copy_cost: what a copy of
-    a vector in a further cell costs, in compared pairs."""
+    a vector in a further cell costs, in compared pairs. copies: of a vector in further cells, on average by
+    the estimate, at most."""
 
     cosine: float = 0.93
     sample: int = 4096
@@ -38,6 +39,7 @@ class RangeJoin:
     pivots: int | None = None
     block: int = 1024
     copy_cost: float = 250.0
+    copies: float = 2.0
     slack: float = 1e-7
 
 
@@ -66,7 +68,7 @@ def best_pivots(unit: np.ndarray, n: float, reach: float, join: RangeJoin) -> in
     The first half of the sample are pivots in trial, the others stand for all vectors: their shares at home
     and as guests give the pairs that cells compare and the copies that are made, for one, two, four...
     pivots. Where vectors stand in clusters, many pivots win; where nearly all stand at right angles,
-    copies outweigh what cells save. Any number is exact.
+    copies would fill the disks for little. Any number is exact.
     """
     half, most = len(unit) // 2, max(1, math.ceil(n / join.cell))
     if half < 1:
@@ -83,7 +85,7 @@ def best_pivots(unit: np.ndarray, n: float, reach: float, join: RangeJoin) -> in
         near = (np.arange(p)[None, :] < home[:, None]) & (angle - far[:, None] <= 2 * reach) & (angle <= radius[None, :] + reach)
         guests = near.mean(axis=0)
         cost = n * n * float((share * (share / 2 + guests)).sum()) + n * (p + join.copy_cost * float(guests.sum()))
-        if cost < least:
+        if cost < least and float(guests.sum()) <= join.copies:
             best, least = p, cost
         p *= 2
     return best
