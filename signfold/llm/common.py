@@ -27,7 +27,7 @@ _written: set[str] = set()
 
 def _clear() -> None:
     for path in _written:
-        with contextlib.suppress(OSError):  # deleted by hand, or the store is gone
+        with contextlib.suppress(OSError, ValueError):  # deleted by hand, or the store is gone
             filesystem, place = open_shared(path)
             filesystem.delete_dir(place)
 
@@ -129,19 +129,30 @@ def in_small_batches(df: DataFrame) -> DataFrame:
     return df
 
 
+_KEPT = "signfold_worker_cache"
+
+
 def per_process(key, make):
-    """make()'s value, kept as long as the worker process, which serves one task after the other. For
+    """make()'s value, kept by the worker process, which serves one task after the other, until another key is
+    asked for or drop_kept() is called: a stage's caches don't lie beside those of the next. For
     caches that change no result.
 
     Functions travel to workers by value, their module's globals with them, so that a global would be new
     in each task; a module of its own name stays.
     """
-    kept = sys.modules.setdefault("signfold_worker_cache", types.ModuleType("signfold_worker_cache")).__dict__
+    kept = sys.modules.setdefault(_KEPT, types.ModuleType(_KEPT)).__dict__
     if key not in kept:
+        drop_kept()
         kept[key] = make()
     return kept[key]
 
 
+def drop_kept() -> None:
+    """Frees what per_process() keeps; for tasks that need the room themselves."""
+    if _KEPT in sys.modules:
+        sys.modules[_KEPT].__dict__.clear()
+
+
 def open_shared(uri: str):
     """(pyarrow file system, path) for a URI in the shared folder; works for any store that
     pyarrow knows (local, HDFS, S3, GCS)."""

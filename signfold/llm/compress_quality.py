@@ -21,7 +21,7 @@ import zstandard
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import forget, in_small_batches, long_id, stored
+from .common import drop_kept, forget, in_small_batches, long_id, stored
 
 
 @dataclass(frozen=True)
@@ -202,6 +202,7 @@ def quality_scores(docs: DataFrame, model: Model, id_col: str = "doc_id", text_c
     Null texts count as empty and have a score like others. Repeated rows each give a row; an id that is
     no number is null, and a null id is not held out. An empty table gives an empty one."""
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        drop_kept()
         m = model  # travels with the function: two dictionaries and a few weights
         compressors = Compressors(m) if m.good and m.bad else None
         for batch in batches:
@@ -220,6 +221,7 @@ def keep_good(docs: DataFrame, model: Model, text_col: str = "text") -> DataFram
     """The rows of docs whose score reaches the threshold, columns as they are, whatever their names. Null texts
     count as empty; repeated rows stay or go together; an empty table gives an empty one."""
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        drop_kept()
         m = model  # travels with the function: two dictionaries and a few weights
         compressors = Compressors(m) if m.good and m.bad else None
         for batch in batches:

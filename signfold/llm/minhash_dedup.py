@@ -28,7 +28,7 @@ import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import forget, hot_keys, in_small_batches, long_id, pointed_at, salted_join, stored
+from .common import drop_kept, forget, hot_keys, in_small_batches, long_id, pointed_at, salted_join, stored
 from .components import components
 
 _LOWER = bytes.maketrans(b"ABCDEFGHIJKLMNOPQRSTUVWXYZ", b"abcdefghijklmnopqrstuvwxyz")
@@ -170,6 +170,7 @@ def sketched(docs: DataFrame, p: SketchParams, id_col: str = "doc_id", text_col:
     that is no number is null; an empty table gives an empty one."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        drop_kept()
         hashes, registers = _WordHash(), Registers(p)
         for batch in batches:
             sizes, keys, regs, marks = [], [], [], []
@@ -190,6 +191,7 @@ def shingle_sets(docs: DataFrame, p: SketchParams, id_col: str = "doc_id", text_
     """(id, shingles array<long>) of each row; none for null and wordless texts. Repeated rows each give a row."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        drop_kept()
         hashes = _WordHash()
         for batch in batches:
             for k in range(0, batch.num_rows, 256):
