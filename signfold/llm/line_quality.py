@@ -131,10 +131,12 @@ def clean_documents(docs: DataFrame, rules: LineRules = LineRules(), text_col: s
 
     Null and wordless texts are rejected; repeated rows stay or go together; an empty table gives an empty one.
     """
-    rows = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("row"), F.col(f"`{text_col}`").alias("text"))
+    # columns get names that clash with none; the text is the only one that the rules read
+    own = ["text" if c == text_col else f"own_{k}" for k, c in enumerate(docs.columns)]
+    rows = docs.toDF(*own)
     # the row number keeps Catalyst from moving the filter, with all that it rests on, into the expressions below
     out = _measured(rows, rules).withColumn("_lq_row", F.monotonically_increasing_id()).where("_lq_kept and _lq_row >= 0")
     new = {text_col: F.col("_lq_cleaned")}
     if length_col in docs.columns:
         new[length_col] = F.length("_lq_cleaned").cast(docs.schema[length_col].dataType)
-    return out.select(*[(new[c].alias(c) if c in new else F.col("row")[c].alias(c)) for c in docs.columns])
+    return out.select(*[(new[c] if c in new else F.col(n)).alias(c) for c, n in zip(docs.columns, own, strict=True)])
