@@ -356,9 +356,10 @@ class Search:
         found: list[list[Found]] = [[] for _ in range(n)]
         heaps: list[list] = [[] for _ in range(n)]
         tops = -np.log(-np.log(_hash01(self.keys, np.array([1 << 40]))))
-        for d in range(n):
-            own = slice(cut[d], cut[d + 1])
-            self._popped(d, found[d], heaps[d], edges[own], ids[own], logs[own], unit[own], float(tops[d]), 0, None)
+        own = [slice(low, high) for low, high in zip(cut[:-1].tolist(), cut[1:].tolist(), strict=True)]
+        best = self._best(0, np.arange(n), [edges[x] for x in own], [logs[x] for x in own], np.zeros(n, np.int64), tops)
+        for d, x in enumerate(own):
+            self._popped(d, found[d], heaps[d], edges[x], ids[x], logs[x], unit[x], float(tops[d]), best[d], None)
         for s in range(1, self.k):
             self._next(s, found, heaps)
         for d in range(n):
@@ -367,31 +368,41 @@ class Search:
                 f.inclusion = -math.expm1(-math.exp(min(f.log - bound, 700.0))) if bound > -math.inf else 1.0
         return found
 
-    def _popped(self, d: int, found: list, heap: list, edges: np.ndarray, ids: np.ndarray, log: np.ndarray, unit: np.ndarray, top: float, fresh: int, rest: tuple | None) -> None:
-        """Takes up a path; what else its prefixes lead to becomes sets, from edge `fresh` on. rest is
-        what stays of the set that the path came from: (place, log mass of its edges, log mass before, excluded).
-        Masses are logs, so that no set is lost to underflow; a set is empty if it has no edge."""
-        before = np.zeros(len(log) + 1)
-        np.cumsum(log, out=before[1:])
+    def _best(self, s: int, texts: np.ndarray, edges: list[np.ndarray], logs: list[np.ndarray], fresh: np.ndarray, tops: np.ndarray) -> list[list[tuple[float, int]]]:
+        """For each text's path, the s-th one, the sets beside its prefixes that may still be popped, and the one above
+        which nothing is: (Gumbel variable, edge), from edge `fresh` on. Masses are logs, so that no set
+        is lost to underflow; a set is empty if it has no edge. All paths' numbers are made together."""
+        need = self.k - s
+        before = [np.zeros(len(x) + 1) for x in logs]
+        for x, b in zip(logs, before, strict=True):
+            np.cumsum(x, out=b[1:])
+        start = fresh.tolist()
+        many = np.array([len(x) - f for x, f in zip(logs, start, strict=True)], np.int64)
+        cut = np.concatenate([[0], np.cumsum(many)])
+        log = np.concatenate([x[f:] for x, f in zip(logs, start, strict=True)])
+        ahead = np.concatenate([b[f:-1] for b, f in zip(before, start, strict=True)])
+        with np.errstate(divide="ignore"):
+            location = ahead + np.log(np.maximum(-np.expm1(log), 0))
+        certain = np.flatnonzero((log > -1e-9) & (log < 0))  # 1 - p has no digits left
+        if len(certain):
+            edge = np.concatenate([x[f:] for x, f in zip(edges, start, strict=True)])
+            for k in certain.tolist():
+                location[k] = ahead[k] + self._others(int(edge[k]))
+        place = np.arange(len(log)) - np.repeat(cut[:-1] - fresh, many)
+        u = _steps01(np.repeat(self.aside[s][0][texts], many), place.astype(_U64))
+        g = -np.logaddexp(-np.repeat(tops, many), -(location - np.log(-np.log(u))))
+        out = []
+        for low, high, f in zip(cut[:-1].tolist(), cut[1:].tolist(), start, strict=True):
+            part = g[low:high]
+            few = range(len(part)) if len(part) <= need else np.argpartition(-part, need - 1)[:need].tolist()
+            out.append(sorted(((float(part[k]), f + k) for k in few), reverse=True))
+        return out
+
+    def _popped(self, d: int, found: list, heap: list, edges: np.ndarray, ids: np.ndarray, log: np.ndarray, unit: np.ndarray, top: float, best: list[tuple[float, int]], rest: tuple | None) -> None:
+        """Takes up a path; the best of what else its prefixes lead to becomes sets. rest is what stays of
+        the set that the path came from: (place, log mass of its edges, log mass before, excluded)."""
         s = len(found)
-        found.append(Found(edges, ids, log, float(before[-1]), top))
-        need = self.k - s  # sets that can still be popped, and the one above which nothing is
-        if need < 1:
-            return
-        best: list[tuple[float, int]] = []
-        for low in range(fresh, len(edges), 128):
-            # a Gumbel variable of these numbers is at most 38 above its location, which falls along the path
-            if len(best) == need and before[low] + 38 < best[-1][0]:
-                break
-            part = slice(low, min(low + 128, len(edges)))
-            with np.errstate(divide="ignore"):
-                location = before[part] + np.log(np.maximum(-np.expm1(log[part]), 0))
-            for k in np.flatnonzero((log[part] > -1e-9) & (log[part] < 0)).tolist():  # 1 - p has no digits left
-                location[k] = before[low + k] + self._others(int(edges[low + k]))
-            u = _steps01(self.aside[s][0][d], np.arange(part.start, part.stop, dtype=_U64))
-            g = -np.logaddexp(-top, -(location - np.log(-np.log(u))))
-            top_few = range(len(g)) if len(g) <= need else np.argpartition(-g, need - 1)[:need].tolist()
-            best = sorted(best + [(float(g[k]), low + k) for k in top_few], reverse=True)[:need]
+        found.append(Found(edges, ids, log, float(np.cumsum(log)[-1]) if len(log) else 0.0, top))
         for g, k in best:
             if g > -math.inf:
                 heapq.heappush(heap, (-g, s, k, int(unit[k]), (int(edges[k]),)))
@@ -433,14 +444,18 @@ class Search:
         who, edges = walk(t, np.concatenate(starts), np.concatenate(seeds), s)
         ids, logs = t.a_id[edges], t.a_log[edges]
         cut = np.searchsorted(who, sizes)
-        for k, (d, top, prefix, pick, at, unit, out, left, _) in enumerate(chosen):
+        paths = []
+        for k, (d, _, prefix, pick, at, unit, _, _, _) in enumerate(chosen):
             own, old = slice(cut[k], cut[k + 1]), found[d][parents[k]]
             path = np.concatenate([prefix, [pick], edges[own]]).astype(np.int64)
             its_ids = np.concatenate([old.ids[:at], [t.a_id[pick]], ids[own]])
             its_logs = np.concatenate([old.logs[:at], [t.a_log[pick]], logs[own]])
             names = np.concatenate([self._units_of(d, prefix), [unit], who[own] - sizes[k] + unit]).astype(np.int64)
-            before = float(old.logs[:at].sum())
-            self._popped(d, found[d], heaps[d], path, its_ids, its_logs, names, top, at + 1, (at, left, before, out))
+            paths.append((path, its_ids, its_logs, names, float(old.logs[:at].sum())))
+        which, tops, fresh = np.array([x[0] for x in chosen]), np.array([x[1] for x in chosen]), np.array([x[4] + 1 for x in chosen], np.int64)
+        best = self._best(s, which, [x[0] for x in paths], [x[2] for x in paths], fresh, tops)
+        for (d, top, _, _, at, _, out, left, _), (path, its_ids, its_logs, names, before), few in zip(chosen, paths, best, strict=True):
+            self._popped(d, found[d], heaps[d], path, its_ids, its_logs, names, top, few, (at, left, before, out))
 
     def _others(self, edge: int) -> float:
         """Log mass of the other edges of an edge's state."""
